@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from trailcube.llm import line_dedup, sharding
+from trailcube.llm import bpe, line_dedup, packing, sharding
 
 
 def queries() -> dict:
     return {
         "op4_sharding": sharding.op4_sharding,
         "op6_line_dedup": line_dedup.op6_line_dedup,
+        "op9_bpe_automaton": bpe.op9_bpe_automaton,
+        "op10_best_fit_packing": packing.op10_best_fit_packing,
     }
 
 
