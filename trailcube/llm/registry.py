@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from trailcube.llm import bpe, line_dedup, packing, sharding
+from trailcube.llm import bpe, line_dedup, ngram_join, packing, sharding
 
 
 def queries() -> dict:
     return {
+        "op2_ngram_join": ngram_join.op2_ngram_join,
         "op4_sharding": sharding.op4_sharding,
         "op6_line_dedup": line_dedup.op6_line_dedup,
         "op9_bpe_automaton": bpe.op9_bpe_automaton,
