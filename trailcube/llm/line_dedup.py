@@ -98,7 +98,7 @@ class LineRuns:
 
 def common_positions(spark: SparkSession, docs: DataFrame, scratch: Scratch, min_docs: int, n_batches: int) -> DataFrame:
     """(doc_id, mark, drops): positions of the lines whose key at least min_docs documents hold."""
-    lines = scratch.put(keyed_lines(docs, n_batches), "lines")
+    lines = scratch.put(keyed_lines(docs, n_batches), "lines", rebalance=True)
     runs = LineRuns(spark, scratch)
     for b in range(n_batches):
         runs.add(lines.filter(F.col("batch") == b))

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
-from trailcube.llm import bpe, line_dedup, ngram_join, packing, sharding
+from trailcube.llm import bpe, line_dedup, ngram_join, packing, pii, sharding, toxicity
 
 
 def queries() -> dict:
     return {
         "op2_ngram_join": ngram_join.op2_ngram_join,
+        "op3_pii_surrogates": pii.op3_pii_surrogates,
         "op4_sharding": sharding.op4_sharding,
+        "op5_toxicity": toxicity.op5_toxicity,
         "op6_line_dedup": line_dedup.op6_line_dedup,
         "op9_bpe_automaton": bpe.op9_bpe_automaton,
         "op10_best_fit_packing": packing.op10_best_fit_packing,

@@ -38,12 +38,12 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _POWERS["up"][:n], _POWERS["down"][:n]
 
 
-def slices(offsets: np.ndarray, limit: int = 2_000_000) -> Iterator[tuple[int, int]]:
-    """Ranges of documents of about ``limit`` bytes together; a longer document comes alone."""
+def slices(offsets: np.ndarray, limit: int = 2_000_000, most: int = 1 << 14) -> Iterator[tuple[int, int]]:
+    """Ranges of documents of about ``limit`` bytes together, ``most`` of them; a longer document comes alone."""
     lo, n = 0, len(offsets) - 1
     while lo < n:
         hi = int(np.searchsorted(offsets, offsets[lo] + limit, side="right")) - 1
-        hi = min(max(hi, lo + 1), n)
+        hi = min(max(hi, lo + 1), lo + most, n)
         yield lo, hi
         lo = hi
 
@@ -66,8 +66,12 @@ def text_buffers(column) -> tuple[np.ndarray, np.ndarray]:
     return raw[at[0] : at[-1]], at - at[0]
 
 
+_LOWER = np.arange(256, dtype=np.uint8)
+_LOWER[65:91] += 32
+
+
 def lower_ascii(raw: np.ndarray) -> np.ndarray:
-    return np.where((raw >= 65) & (raw <= 90), raw + np.uint8(32), raw)
+    return _LOWER[raw]
 
 
 def blanks(raw: np.ndarray) -> np.ndarray:
@@ -98,31 +102,35 @@ def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
     return mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64) * U(0xC2B2AE3D27D4EB4F))
 
 
+GRAM_BITS = 48
+GRAM_MASK = U((1 << GRAM_BITS) - 1)
+
+
 def shingle_sets(raw: np.ndarray, offsets: np.ndarray, width: int = 5) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct word shingles of each document, as sorted hashes (uint64), and the offsets of the documents' sets. A
-    document of fewer words has one shingle, all of them; one without words has none."""
-    starts, ends, first = word_spans(lower_ascii(raw), offsets)
-    words = span_hashes(lower_ascii(raw), starts, ends)
+    """Distinct word shingles of each document (at most 2**15 of them), as sorted hashes of GRAM_BITS bits, and the
+    offsets of the documents' sets. A document of fewer words has one shingle, all of them; one without words has
+    none."""
+    raw = lower_ascii(raw)
+    starts, ends, first = word_spans(raw, offsets)
+    words = span_hashes(raw, starts, ends)
     n_words = np.diff(first)
     n_grams = np.where(n_words >= width, n_words - width + 1, np.minimum(n_words, 1))
     total = int(n_grams.sum())
     doc = np.repeat(np.arange(len(n_words)), n_grams)
-    at = np.arange(total) - np.repeat(np.cumsum(n_grams) - n_grams, n_grams) + first[:-1][doc]
-    length = np.minimum(n_words, width)[doc]
-    grams = np.zeros(total, np.uint64)
+    at = np.arange(total) - np.repeat(np.cumsum(n_grams) - n_grams - first[:-1], n_grams)
+    grams = np.minimum(n_words, width).astype(np.uint64)[doc]
+    short = bool(total) and int(n_words[n_words > 0].min()) < width
     for k in range(width):
-        on = length > k
-        if on.all():
-            grams = mix(grams * BASE + words[at + k]) if total else grams
+        if short:
+            on = n_words[doc] > k
+            grams[on] += words[at[on] + k] * U(0x9FB21C651E98DF25 + 2 * k * 0x100000001B3)
         else:
-            grams[on] = mix(grams[on] * BASE + words[at[on] + k])
-    grams = mix(grams + length.astype(np.uint64))
-    order = np.lexsort((grams, doc)) if total else np.zeros(0, np.int64)
-    grams = grams[order]
+            grams += words[at + k] * U(0x9FB21C651E98DF25 + 2 * k * 0x100000001B3)
+    keyed = np.sort(doc.astype(np.uint64) << U(GRAM_BITS) | mix(grams) >> U(64 - GRAM_BITS))
     new = np.ones(total, bool)
-    new[1:] = (grams[1:] != grams[:-1]) | (doc[1:] != doc[:-1])
-    sizes = np.bincount(doc[new], minlength=len(n_words)) if total else np.zeros(len(n_words), np.int64)
-    return grams[new], np.concatenate(([0], np.cumsum(sizes)))
+    new[1:] = keyed[1:] != keyed[:-1]
+    keyed = keyed[new]
+    return keyed & GRAM_MASK, np.searchsorted(keyed, np.arange(len(n_words) + 1).astype(np.uint64) << U(GRAM_BITS))
 
 
 def set_marks(grams: np.ndarray, offsets: np.ndarray) -> np.ndarray:
