@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trailcube.llm import bpe, line_dedup, ngram_join, packing, pii, sharding, toxicity
+from trailcube.llm import bpe, line_dedup, ngram_join, packing, pii, quality, sharding, toxicity
 
 
 def queries() -> dict:
@@ -12,6 +12,7 @@ def queries() -> dict:
         "op4_sharding": sharding.op4_sharding,
         "op5_toxicity": toxicity.op5_toxicity,
         "op6_line_dedup": line_dedup.op6_line_dedup,
+        "op8_quality": quality.op8_quality,
         "op9_bpe_automaton": bpe.op9_bpe_automaton,
         "op10_best_fit_packing": packing.op10_best_fit_packing,
     }

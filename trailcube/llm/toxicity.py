@@ -268,22 +268,24 @@ def newton_svm(x: np.ndarray, y: np.ndarray, weight: np.ndarray, c: float = 4.0,
     return w
 
 
-def logistic(margin: np.ndarray, y: np.ndarray, rounds: int = 50) -> tuple[float, float]:
-    """Slope and shift of a sigmoid, with smoothed targets."""
+def logistic(margin: np.ndarray, y: np.ndarray, rounds: int = 200) -> tuple[float, float]:
+    """Slope (not negative) and shift of a sigmoid with smoothed targets, by damped Newton steps on standardised
+    margins."""
+    middle, width = float(np.median(margin)), max(float(margin.std()), 1e-9)
+    m = (margin - middle) / width
     pos, neg = y.sum(), (1 - y).sum()
     target = np.where(y == 1, (pos + 1) / (pos + 2), 1 / (neg + 2))
-    a, b = 2.0, 0.0
+    a, b = 1.0, 0.0
     for _ in range(rounds):
-        p = 1 / (1 + np.exp(-(a * margin + b)))
-        g = p - target
-        h = p * (1 - p) + 1e-6
-        grad = np.array([(g * margin).sum() + 1e-3 * a, g.sum()])
-        hess = np.array([[(h * margin * margin).sum() + 1e-3, (h * margin).sum()], [(h * margin).sum(), h.sum()]])
-        step = np.linalg.solve(hess + 1e-9 * np.eye(2), grad)
-        a, b = a - step[0], b - step[1]
-        if np.abs(step).max() < 1e-8:
+        p = 1 / (1 + np.exp(-np.clip(a * m + b, -500, 500)))
+        g, h = p - target, p * (1 - p) + 1e-6
+        grad = np.array([(g * m).sum() + 1e-2 * a, g.sum()])
+        hess = np.array([[(h * m * m).sum() + 1e-2, (h * m).sum()], [(h * m).sum(), h.sum()]])
+        step = np.clip(np.linalg.solve(hess + 1e-9 * np.eye(2), grad), -0.5, 0.5)
+        a, b = max(a - step[0], 1e-3), b - step[1]
+        if np.abs(step).max() < 1e-7:
             break
-    return float(max(a, 1e-3)), float(b)
+    return float(a / width), float(b - a * middle / width)
 
 
 @dataclass
