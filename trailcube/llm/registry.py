@@ -2,11 +2,12 @@
 
 from __future__ import annotations
 
-from trailcube.llm import bpe, line_dedup, ngram_join, packing, pii, quality, sharding, toxicity
+from trailcube.llm import bpe, embedding_dedup, line_dedup, ngram_join, packing, pii, quality, sharding, toxicity
 
 
 def queries() -> dict:
     return {
+        "op1_embedding_dedup": embedding_dedup.op1_embedding_dedup,
         "op2_ngram_join": ngram_join.op2_ngram_join,
         "op3_pii_surrogates": pii.op3_pii_surrogates,
         "op4_sharding": sharding.op4_sharding,
