@@ -113,3 +113,27 @@ def components(spark: SparkSession, edges: DataFrame, scratch: Scratch, name: st
     else:
         raise RuntimeError("components did not settle")
     return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
+
+
+def with_text(docs: DataFrame, change) -> DataFrame:
+    """All columns of the documents, batch by batch: change(text column) gives (rows to keep or None, new text column
+    or None). Only the text column is looked at; n_chars, where there is one, follows a new text."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    names = docs.columns
+    at, chars = names.index("text"), names.index("n_chars") if "n_chars" in names else -1
+
+    def run(batches):
+        for batch in batches:
+            keep, text = change(batch.column(at))
+            cols = list(batch.columns)
+            if text is not None:
+                cols[at] = text
+                if chars >= 0:
+                    cols[chars] = pc.utf8_length(text).cast(cols[chars].type)
+            out = pa.RecordBatch.from_arrays(cols, names=names)
+            yield out.filter(pa.array(keep)) if keep is not None else out
+
+    arrow_rows(docs.sparkSession)
+    return docs.mapInArrow(run, docs.schema)

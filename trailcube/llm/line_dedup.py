@@ -112,23 +112,27 @@ def common_positions(spark: SparkSession, docs: DataFrame, scratch: Scratch, min
 
 
 def strip_common(docs: DataFrame, min_docs: int = MIN_DOCS, n_batches: int = 4) -> DataFrame:
-    """Rows (doc_id, text, n_lines, n_dropped): every text without the lines that min_docs documents or more hold."""
+    """The documents with every column, text without the lines that min_docs documents or more hold (null texts stay
+    null), and two columns more: __n_lines and __n_dropped."""
     spark = docs.sparkSession
-    drops = common_positions(spark, docs, Scratch(spark, "line-dedup"), min_docs, n_batches).select(F.col("doc_id").alias("drop_id"), F.col("mark").alias("drop_mark"), "drops")
-    rows = docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("mark"), split_lines(F.col("text")).alias("lines"))
-    found = rows.join(drops, F.col("doc_id").eqNullSafe(F.col("drop_id")) & (F.col("mark") == F.col("drop_mark")), "left")
-    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size("lines") - 1), "drops"), lambda p: F.element_at("lines", p + 1))
+    own = docs.columns
+    drops = common_positions(spark, docs.select("doc_id", "text"), Scratch(spark, "line-dedup"), min_docs, n_batches)
+    drops = drops.select(F.col("doc_id").alias("__id"), F.col("mark").alias("__mark2"), F.col("drops").alias("__drops"))
+    rows = docs.withColumns({"__mark": F.xxhash64(F.coalesce("text", F.lit(""))), "__lines": split_lines(F.col("text")), "__null": F.col("text").isNull()}).drop("text")
+    found = rows.join(drops, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__mark") == F.col("__mark2")), "left")
+    kept = F.transform(F.array_except(F.sequence(F.lit(0), F.size("__lines") - 1), "__drops"), lambda p: F.element_at("__lines", p + 1))
+    text = F.when(~F.col("__null"), F.when(F.col("__drops").isNull(), F.array_join("__lines", "\n")).otherwise(F.array_join(kept, "\n")))
     return found.select(
-        "doc_id",
-        F.when(F.col("drops").isNull(), F.array_join("lines", "\n")).otherwise(F.array_join(kept, "\n")).alias("text"),
-        F.size("lines").cast("long").alias("n_lines"),
-        F.coalesce(F.size("drops"), F.lit(0)).cast("long").alias("n_dropped"),
+        *(text.alias("text") if c == "text" else F.col(f"`{c}`") for c in own),
+        F.size("__lines").cast("long").alias("__n_lines"),
+        F.coalesce(F.size("__drops"), F.lit(0)).cast("long").alias("__n_dropped"),
     )
 
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = strip_common(table(spark, sf_dir, "documents"))
-    return out.select("doc_id", "n_lines", "n_dropped", F.sha2(F.encode("text", "UTF-8"), 256).alias("kept_sha256"))
+    out = strip_common(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    kept = F.sha2(F.encode(F.coalesce("text", F.lit("")), "UTF-8"), 256)
+    return out.select("doc_id", F.col("__n_lines").alias("n_lines"), F.col("__n_dropped").alias("n_dropped"), kept.alias("kept_sha256"))
 
 
 #: Line-dedup rows in SQL: the same rule by plain counting.

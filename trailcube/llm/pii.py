@@ -25,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import arrow_rows, table
+from trailcube.llm.common import arrow_rows, table, with_text
 from trailcube.llm.textscan import text_buffers
 
 KEY = b"surrogate key of this corpus; production keys come from a secret store"
@@ -262,6 +262,21 @@ def surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, schema)
 
 
+def replace_entities(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+    """The documents with all their columns and surrogates in their texts."""
+
+    def change(column):
+        import pyarrow as pa
+
+        raw, offsets = text_buffers(column)
+        texts = column.to_pylist()
+        for k in np.flatnonzero(suspects(raw, offsets)).tolist():
+            texts[k] = rewrite(texts[k], key)[0]
+        return None, pa.array(texts, pa.string())
+
+    return with_text(docs, change)
+
+
 def collisions(rewritten: DataFrame) -> DataFrame:
     """(kind, surrogate, n_originals) wherever one surrogate stands for two or more originals, or for itself."""
     pairs = rewritten.select(F.explode("entities").alias("e")).select("e.kind", "e.original", "e.surrogate").distinct()

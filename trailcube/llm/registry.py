@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from trailcube.llm import bpe, embedding_dedup, line_dedup, ngram_join, packing, pii, quality, sharding, toxicity
+from trailcube.llm import additive_ann, bpe, embedding_dedup, line_dedup, ngram_join, packing, pii, quality, sharding, toxicity
 
 
 def queries() -> dict:
@@ -13,6 +13,7 @@ def queries() -> dict:
         "op4_sharding": sharding.op4_sharding,
         "op5_toxicity": toxicity.op5_toxicity,
         "op6_line_dedup": line_dedup.op6_line_dedup,
+        "op7_additive_ann": additive_ann.op7_additive_ann,
         "op8_quality": quality.op8_quality,
         "op9_bpe_automaton": bpe.op9_bpe_automaton,
         "op10_best_fit_packing": packing.op10_best_fit_packing,

@@ -102,6 +102,18 @@ def span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
     return mix((sums[ends] - sums[starts]) * down[starts] + (ends - starts).astype(np.uint64) * U(0xC2B2AE3D27D4EB4F))
 
 
+def long_span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step: int = 1 << 20) -> np.ndarray:
+    """span_hashes of a long buffer in bounded memory; starts ascend."""
+    out = np.empty(len(starts), np.uint64)
+    lo = 0
+    while lo < len(starts):
+        hi = max(lo + 1, int(np.searchsorted(starts, starts[lo] + step)))
+        a, b = int(starts[lo]), int(ends[lo:hi].max())
+        out[lo:hi] = span_hashes(raw[a:b], starts[lo:hi] - a, ends[lo:hi] - a)
+        lo = hi
+    return out
+
+
 GRAM_BITS = 48
 GRAM_MASK = U((1 << GRAM_BITS) - 1)
 

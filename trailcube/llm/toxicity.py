@@ -27,12 +27,12 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import arrow_rows, table
-from trailcube.llm.textscan import HashRows, lower_ascii, mix, slices, span_hashes, text_buffers, word_spans
+from trailcube.llm.common import arrow_rows, table, with_text
+from trailcube.llm.textscan import HashRows, long_span_hashes, lower_ascii, slices, span_hashes, text_buffers, word_spans
 
 WINDOW, DECAY = 6, 0.6
 LANDMARKS = 96
-MOST_TRAIN, MOST_BYTES = 3000, 100_000
+MOST_TRAIN, MOST_BYTES = 1500, 50_000
 #: Words below this similarity to every landmark count as unrelated.
 FLOOR = 0.2
 MARK = 0x5E
@@ -126,18 +126,34 @@ class Landmarks:
         hit, at = hit[real], at[real]
         if not len(hit):
             return out
-        touched = np.unique(word[hit])
-        mine = np.zeros(len(starts), bool)
-        mine[touched] = True
-        on = mine[word]
-        key = word[on].astype(np.uint64) << np.uint64(32) | gram[on]
-        seen, back = np.unique(key, return_inverse=True)
-        value = np.bincount(back, weight[on])
-        norm = np.sqrt(np.bincount((seen >> np.uint64(32)).astype(np.int64), value * value, minlength=len(starts)))
-        for lo in range(0, len(hit), 200_000):
-            part = slice(lo, lo + 200_000)
-            np.add.at(out, word[hit[part]], weight[hit[part], None] * self.matrix[at[part]])
-        out[touched] /= norm[touched, None]
+        order = np.argsort(word[hit], kind="stable")
+        hit, at = hit[order], at[order]
+        # a word's similarity is at most the weight of its hits, times the largest entries, over its own norm
+        lo = np.flatnonzero(np.concatenate(([True], word[hit][1:] != word[hit][:-1])))
+        touched = word[hit[lo]]
+        own = np.zeros(len(starts))
+        own[touched] = 1
+        on = own[word] > 0
+        key = np.sort(word[on].astype(np.uint64) << np.uint64(32) | gram[on])
+        # the norm without merging repeated grams is a lower bound, and exact for most words
+        square = np.bincount(word[on], np.square(weight[on]), minlength=len(starts))
+        if (key[1:] == key[:-1]).any():
+            key = word[on].astype(np.uint64) << np.uint64(32) | gram[on]
+            seen, back = np.unique(key, return_inverse=True)
+            value = np.bincount(back, weight[on])
+            square = np.bincount((seen >> np.uint64(32)).astype(np.int64), value * value, minlength=len(starts))
+        norm = np.sqrt(square)
+        bound = np.add.reduceat(weight[hit] * self.matrix.max(axis=1)[at], lo) / norm[touched]
+        good = np.repeat(bound >= FLOOR, np.diff(np.append(lo, len(hit))))
+        hit, at = hit[good], at[good]
+        if not len(hit):
+            return out
+        lo = np.flatnonzero(np.concatenate(([True], word[hit][1:] != word[hit][:-1])))
+        cuts = np.append(lo, len(hit))
+        for k in range(0, len(lo), 20_000):
+            part = slice(cuts[k], cuts[min(k + 20_000, len(lo))])
+            who = word[hit[lo[k : k + 20_000]]]
+            out[who] = np.add.reduceat(weight[hit[part], None] * self.matrix[at[part]], lo[k : k + 20_000] - cuts[k], axis=0) / norm[who, None]
         return out
 
     def rows_of(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
@@ -190,33 +206,38 @@ def choose_landmarks(raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray, co
     times; a string that clean documents hold counts against itself."""
     starts, ends, first = word_spans(raw, offsets)
     doc = np.repeat(np.arange(len(toxic)), np.diff(first))
-    spans = []
+    n_pos, n_neg = max(1, int((toxic == 1).sum())), max(1, int((toxic == 0).sum()))
+    strings: list[bytes] = []
+    members: list[np.ndarray] = []
+    spoiled: list[float] = []
     for size in (4, 5, 6, 7, 8, 10, 0):
         on = np.flatnonzero(ends - starts >= max(size, 4))
-        spans.append((starts[on], starts[on] + size if size else ends[on], doc[on]))
-    starts, ends, doc = (np.concatenate(x) for x in zip(*spans, strict=True))
-    hashes = span_hashes(raw, starts, ends)
-    pair = np.unique(np.stack((hashes, doc.astype(np.uint64))), axis=1, return_index=True)
-    which, at = pair[0], pair[1]
-    strings, first_at, back = np.unique(which[0], return_index=True, return_inverse=True)
-    docs = which[1].astype(np.int64)
-    pos = np.bincount(back, toxic[docs] == 1, minlength=len(strings))
-    neg = np.bincount(back, toxic[docs] == 0, minlength=len(strings))
-    n_pos, n_neg = max(1, int((toxic == 1).sum())), max(1, int((toxic == 0).sum()))
-    good = np.flatnonzero((pos >= 3) & (pos / n_pos > 20 * (neg + 0.3) / n_neg))
-    if not len(good):
-        good = np.argsort(-(pos / n_pos - neg / n_neg))[:count]
-    length = (ends - starts)[at[first_at[good]]]
-    order = np.lexsort((np.arange(len(back)), back))
-    lists = np.split(docs[order], np.cumsum(np.bincount(back, minlength=len(strings)))[:-1])
-    members = [lists[g][toxic[lists[g]] == 1] for g in good]
+        a, b = starts[on], starts[on] + size if size else ends[on]
+        hashes = long_span_hashes(raw, a, b)
+        order = np.lexsort((doc[on], hashes))
+        hashes, docs = hashes[order], doc[on][order]
+        new = np.ones(len(hashes), bool)
+        new[1:] = (hashes[1:] != hashes[:-1]) | (docs[1:] != docs[:-1])
+        hashes, docs, at = hashes[new], docs[new], order[new]
+        lo = np.flatnonzero(np.concatenate(([True], hashes[1:] != hashes[:-1])))
+        cuts = np.append(lo, len(hashes))
+        bad = np.concatenate(([0], np.cumsum(toxic[docs] == 1)))
+        pos = bad[cuts[1:]] - bad[cuts[:-1]]
+        neg = np.diff(cuts) - pos
+        for k in np.flatnonzero((pos >= 3) & (pos / n_pos > 20 * (neg + 0.3) / n_neg)).tolist():
+            mine = docs[cuts[k] : cuts[k + 1]]
+            strings.append(raw[a[at[cuts[k]]] : b[at[cuts[k]]]].tobytes())
+            members.append(mine[toxic[mine] == 1])
+            spoiled.append(float(neg[k]))
+    length = np.array([len(s) for s in strings])
     want = np.where(toxic == 1, 3, 0)
     chosen: list[int] = []
-    gain = np.array([want[m].sum() for m in members], float) - 3 * neg[good] * n_pos / n_neg
-    while len(chosen) < count and len(good):
+    loss = 3 * np.array(spoiled) * n_pos / n_neg
+    gain = np.array([len(m) for m in members], float) - loss
+    while len(chosen) < count and len(strings):
         # lazy greedy: gains only fall
         k = int(np.lexsort((-length, -gain))[0])
-        now = float((want[members[k]] > 0).sum()) - 3 * neg[good[k]] * n_pos / n_neg
+        now = float((want[members[k]] > 0).sum()) - loss[k]
         if now < gain[k] - 1e-9:
             gain[k] = now
             continue
@@ -225,8 +246,7 @@ def choose_landmarks(raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray, co
         chosen.append(k)
         want[members[k]] = np.maximum(want[members[k]] - 1, 0)
         gain[k] = -np.inf
-    data = raw.tobytes()
-    return [data[starts[at[first_at[good[k]]]] : ends[at[first_at[good[k]]]]] for k in chosen]
+    return [strings[k] for k in chosen]
 
 
 def bent_similarities(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray) -> np.ndarray:
@@ -234,12 +254,12 @@ def bent_similarities(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, to
     character inserted at every inner place: examples of how insults are disguised."""
     starts, ends, first = word_spans(raw, offsets)
     doc = np.repeat(np.arange(len(toxic)), np.diff(first))
-    hashes, at, back = np.unique(span_hashes(raw, starts, ends), return_index=True, return_inverse=True)
+    hashes, at, back = np.unique(long_span_hashes(raw, starts, ends), return_index=True, return_inverse=True)
     pos = np.bincount(back, toxic[doc] == 1, minlength=len(hashes))
     neg = np.bincount(back, toxic[doc] == 0, minlength=len(hashes))
-    data, bent = raw.tobytes(), []
+    bent = []
     for k in np.flatnonzero((pos >= max(5, BENT_SHARE * (toxic == 1).sum())) & (neg == 0)).tolist():
-        word = data[starts[at[k]] : ends[at[k]]]
+        word = raw[starts[at[k]] : ends[at[k]]].tobytes()
         if len(word) >= 5:
             bent += [word[:j] + c + word[j:] for j in range(2, len(word)) for c in (b"-", b"x")]
     if not bent:
@@ -387,6 +407,19 @@ def toxicity_scores(docs: DataFrame, model: ToxicModel) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double")
 
 
+def drop_toxic(docs: DataFrame, model: ToxicModel, threshold: float = 0.5) -> DataFrame:
+    """The documents that score below the threshold, with all their columns."""
+    state: dict[str, Landmarks] = {}
+
+    def change(column):
+        marks = state.setdefault("marks", model.scorer()) if "marks" not in state else state["marks"]
+        raw, offsets = text_buffers(column)
+        parts = [model.scores(marks, raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]) for lo, hi in slices(offsets)]
+        return (np.concatenate(parts) if parts else np.zeros(0)) < threshold, None
+
+    return with_text(docs, change)
+
+
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     scored = toxicity_scores(docs, train(docs, table(spark, sf_dir, "labels")))
