@@ -15,6 +15,7 @@ text are read.
 
 from __future__ import annotations
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -98,7 +99,7 @@ class LineRuns:
 
 def common_positions(spark: SparkSession, docs: DataFrame, scratch: Scratch, min_docs: int, n_batches: int) -> DataFrame:
     """(doc_id, mark, drops): positions of the lines whose key at least min_docs documents hold."""
-    lines = scratch.put(keyed_lines(docs, n_batches), "lines", rebalance=True)
+    lines = keyed_lines(docs, n_batches).persist(StorageLevel.DISK_ONLY)  # read once a batch; lost blocks are made anew
     runs = LineRuns(spark, scratch)
     for b in range(n_batches):
         runs.add(lines.filter(F.col("batch") == b))
@@ -108,10 +109,12 @@ def common_positions(spark: SparkSession, docs: DataFrame, scratch: Scratch, min
     where = ["doc_id", "mark", "pos"]
     by_hot = lines.join(F.broadcast(hot), ["h1", "h2"], "left_semi").select(*where)
     by_merge = lines.join(F.broadcast(hot), ["h1", "h2"], "left_anti").join(rest.hint("merge"), ["h1", "h2"], "left_semi").select(*where)
-    return by_hot.unionAll(by_merge).groupBy("doc_id", "mark").agg(F.collect_set("pos").alias("drops"))
+    drops = scratch.put(by_hot.unionAll(by_merge).groupBy("doc_id", "mark").agg(F.collect_set("pos").alias("drops")), "drops")
+    lines.unpersist()
+    return drops
 
 
-def strip_common(docs: DataFrame, min_docs: int = MIN_DOCS, n_batches: int = 4) -> DataFrame:
+def strip_common(docs: DataFrame, min_docs: int = MIN_DOCS, n_batches: int = 3) -> DataFrame:
     """The documents with every column, text without the lines that min_docs documents or more hold (null texts stay
     null), and two columns more: __n_lines and __n_dropped."""
     spark = docs.sparkSession

@@ -25,7 +25,7 @@ from pyspark.sql import functions as F
 
 from trailcube.llm.common import arrow_rows, table
 from trailcube.llm.textscan import slices, span_hashes, text_buffers, word_spans
-from trailcube.llm.toxicity import fold, logistic, training_rows
+from trailcube.llm.toxicity import fit_in_task, fold, logistic, training_rows
 
 MOST_TRAIN, MOST_BYTES = 4000, 100_000
 
@@ -191,8 +191,8 @@ def all_statistics(texts: list[bytes]) -> np.ndarray:
 
 def train(docs: DataFrame, labels: DataFrame) -> QualityModel:
     """A model from the rows that are not held out (crc32 of doc_id mod 4 is not 2)."""
-    texts, y = training_rows(docs, labels, "quality", fold(4) != 2, MOST_TRAIN, MOST_BYTES)
-    return fit(all_statistics(texts), y)
+    rows = training_rows(docs, labels, "quality", fold(4) != 2, MOST_TRAIN, MOST_BYTES)
+    return fit_in_task(rows, lambda texts, y: fit(all_statistics(texts), y))
 
 
 def quality_scores(docs: DataFrame, model: QualityModel) -> DataFrame:

@@ -20,7 +20,8 @@ empty result. Only doc_id and text enter a score.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import pickle
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -372,8 +373,8 @@ def fold(modulus: int) -> Column:
     return F.pmod(F.crc32(F.encode(F.col("doc_id").cast("string"), "UTF-8")), F.lit(modulus))
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, label: str, usable: Column, most: int, most_bytes: int) -> tuple[list[bytes], np.ndarray]:
-    """Texts and labels of a bounded sample: of each class the ``most`` usable labelled documents that hash first."""
+def training_rows(docs: DataFrame, labels: DataFrame, label: str, usable: Column, most: int, most_bytes: int) -> DataFrame:
+    """(doc_id, text, y) of a bounded sample: of each class the ``most`` usable labelled documents that hash first."""
     known = labels.filter(usable & F.col(label).isNotNull()).select(F.col("doc_id").alias("label_id"), F.col(label).cast("int").alias("y")).dropDuplicates(["label_id"])
     rank = F.xxhash64(F.lit(5), "label_id")
     picked = None
@@ -381,14 +382,29 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, usable: Column
         some = known.filter(F.col("y") == y).orderBy(rank, "label_id").limit(most)
         picked = some if picked is None else picked.unionAll(some)
     short = docs.select("doc_id", "text").filter(F.octet_length("text") <= most_bytes)
-    rows = short.join(F.broadcast(picked), F.col("doc_id") == F.col("label_id")).select("doc_id", "text", "y").toPandas()
-    rows = rows.drop_duplicates("doc_id").sort_values("doc_id")
-    return [t.encode() for t in rows["text"]], rows["y"].to_numpy(np.int64)
+    return short.join(F.broadcast(picked), F.col("doc_id") == F.col("label_id")).select("doc_id", "text", "y")
+
+
+def fit_in_task(rows: DataFrame, fit_on: Callable[[list[bytes], np.ndarray], object]) -> object:
+    """Fit a model on a bounded sample inside one task, so that the driver holds the model only."""
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: dict[int, tuple[bytes, int]] = {}
+        for batch in batches:
+            for d, t, y in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
+                seen[d] = (t.encode(), y)
+        ordered = [seen[d] for d in sorted(seen)]
+        model = fit_on([t for t, _ in ordered], np.array([y for _, y in ordered], np.int64))
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], names=["model"])
+
+    arrow_rows(rows.sparkSession)
+    return pickle.loads(rows.repartition(1).mapInArrow(run, "model binary").first().model)
 
 
 def train(docs: DataFrame, labels: DataFrame) -> ToxicModel:
     """A model from the rows that are not held out (crc32 of doc_id mod 5 is not 0)."""
-    return fit(*training_rows(docs, labels, "toxic", fold(5) != 0, MOST_TRAIN, MOST_BYTES))
+    return fit_in_task(training_rows(docs, labels, "toxic", fold(5) != 0, MOST_TRAIN, MOST_BYTES), fit)
 
 
 def toxicity_scores(docs: DataFrame, model: ToxicModel) -> DataFrame:
