@@ -142,3 +142,34 @@ def test_empty_windows_and_trips(spark):
     b = registry.built(spark, SF)
     assert search.window_query(b.ix, b.windows([3]).limit(0)).count() == 0
     assert compress.compress_trips(b.steps.limit(0), b.h).count() == 0
+
+
+def test_shadows_by_level_equal_those_in_a_task(spark):
+    b = registry.built(spark, SF)
+    from trailcube.operators.index import _shadows_by_level, _shadows_in_task
+    from trailcube.store import Store
+
+    a, c = _shadows_in_task(b.ix.arcs, b.h.nodes), _shadows_by_level(b.ix.arcs, b.h.nodes, Store(spark, "t"))
+    assert a.count() == c.count() > 0 and a.exceptAll(c.select(*a.columns)).count() == 0
+
+
+def test_stream_equals_batch(spark, tmp_path):
+    """Events fed in file by file give the answers of the whole table."""
+    from trailcube.sources.tables import load_table
+    from trailcube.streaming import ingest
+
+    b = registry.built(spark, SF)
+    events = load_table(spark, SF, "events").orderBy("ts")
+    days = events.withColumn("part", F.floor(F.dayofmonth("ts") / 11)).persist()
+    for k in range(3):
+        days.filter(F.col("part") == k).drop("part").coalesce(1).write.mode("append").parquet(str(tmp_path / "feed"))
+    blank = index.TripIndex.build(b.h, b.compressed.limit(0))
+    query, sink = ingest.start_ingest(ingest.event_stream(spark, str(tmp_path / "feed"), files=1), blank, b.net[2], str(tmp_path / "cp"), gap="9 days")
+    query.awaitTermination()
+    assert query.exception() is None
+    w = b.windows([3])
+    got, want = search.window_query(sink.index, w), search.window_query(b.ix, w)
+    assert want.exceptAll(got).count() == 0 and got.exceptAll(want).count() == 0
+    before = sink.index
+    sink(spark.createDataFrame([], ingest.LEGS), 0)
+    assert sink.index is before

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from trailcube.functions.geometry import size_class, z_key
 from trailcube.functions.temporal import SLOTS, slots_of
 from trailcube.operators.hierarchy import Hierarchy, top_nodes, top_tree
-from trailcube.store import Store
+from trailcube.store import Store, ship_package
 
 VERSION = 1
 
@@ -35,25 +35,59 @@ def mark_keepers(arcs: DataFrame, activity: DataFrame, levels: DataFrame) -> Dat
     return rows.withColumn("obsolete", ~used & ~F.col("tree"))
 
 
+#: Networks up to so many nodes get their shadows from one task; larger ones from a join and a grouping a level.
+SHADOW_NODES = 2_000_000
+
+
 def node_shadows(marked: DataFrame, nodes: DataFrame, store: Store) -> DataFrame:
-    """Nodes with the union of times and slots over all arcs on paths downwards; null where nothing below is used. One
-    join and one grouping a level, from the bottom up."""
+    """Nodes with the union of times and slots over all arcs on paths downwards; null where nothing below is used."""
+    shadow = _shadows_in_task(marked, nodes) if nodes.count() <= SHADOW_NODES else _shadows_by_level(marked, nodes, store)
+    return nodes.join(shadow, "node_id", "left")
+
+
+def _shadows_in_task(marked: DataFrame, nodes: DataFrame) -> DataFrame:
+    ship_package(marked.sparkSession)
+    rank = nodes.select(F.col("node_id").alias("hi_node"), "level")
+    rows = marked.join(rank, "hi_node").select("level", "hi_node", "lo_node", F.unix_micros("a_t0").alias("t0"), F.unix_micros("a_t1").alias("t1"), "a_slots")
+
+    def run(table):
+        import numpy as np
+        import pyarrow as pa
+
+        hi, lo, level = (table.column(c).to_numpy() for c in ("hi_node", "lo_node", "level"))
+        names, place = np.unique(np.concatenate((hi, lo)), return_inverse=True)
+        hi, lo = place[: len(hi)], place[len(hi) :]
+        used = table.column("t0").is_valid().to_numpy()
+        t0, t1, mask = (table.column(c).fill_null(0).to_numpy() for c in ("t0", "t1", "a_slots"))
+        top, low = np.iinfo(np.int64).max, np.iinfo(np.int64).min
+        s0, s1, sm = np.full(len(names), top), np.full(len(names), low), np.zeros(len(names), np.int64)
+        order = np.argsort(level, kind="stable")
+        for part in np.split(order, np.flatnonzero(np.diff(level[order])) + 1):  # from the bottom up
+            h, d, u = hi[part], lo[part], used[part]
+            np.minimum.at(s0, h, np.minimum(np.where(u, t0[part], top), s0[d]))
+            np.maximum.at(s1, h, np.maximum(np.where(u, t1[part], low), s1[d]))
+            np.bitwise_or.at(sm, h, np.where(u, mask[part], 0) | sm[d])
+        some = s1 >= s0
+        when = pa.timestamp("us", tz="UTC")
+        return pa.table({"node_id": names[some], "s_t0": pa.array(s0[some]).cast(when), "s_t1": pa.array(s1[some]).cast(when), "s_slots": sm[some]})
+
+    return rows.groupBy().applyInArrow(run, "node_id long, s_t0 timestamp, s_t1 timestamp, s_slots long")
+
+
+def _shadows_by_level(marked: DataFrame, nodes: DataFrame, store: Store) -> DataFrame:
     levels = [r.level for r in nodes.select("level").distinct().orderBy("level").collect()]  # at most a few hundred
     own = marked.select("arc_id", "lo_node", "hi_node", "a_t0", "a_t1", "a_slots")
     rank = nodes.select(F.col("node_id").alias("hi_node"), "level")
     down = store.put(own.join(rank, "hi_node"), "down", ["level"])
     shadow = marked.sparkSession.createDataFrame([], "node_id long, s_t0 timestamp, s_t1 timestamp, s_slots long")
-    parts = []
     for level in levels:
         here = down.filter(F.col("level") == level)
         below = here.join(shadow.withColumnRenamed("node_id", "lo_node"), "lo_node", "left")
         both = below.select("hi_node", F.least("a_t0", "s_t0").alias("t0"), F.greatest("a_t1", "s_t1").alias("t1"), F.coalesce("a_slots", F.lit(0)).bitwiseOR(F.coalesce("s_slots", F.lit(0))).alias("m"))
-        found = both.groupBy("hi_node").agg(F.min("t0").alias("s_t0"), F.max("t1").alias("s_t1"), F.bit_or("m").alias("s_slots")).select(F.col("hi_node").alias("node_id"), "s_t0", "s_t1", "s_slots")
-        parts.append(store.put(found, f"shadow/level-{level}"))
-        shadow = parts[0]
-        for p in parts[1:]:
-            shadow = shadow.unionAll(p)
-    return nodes.join(shadow, "node_id", "left")
+        found = both.groupBy("hi_node").agg(F.min("t0").alias("s_t0"), F.max("t1").alias("s_t1"), F.bit_or("m").alias("s_slots")).filter("s_t0 is not null").select(F.col("hi_node").alias("node_id"), "s_t0", "s_t1", "s_slots")
+        store.put(found, f"shadow/level={level}")
+        shadow = store.spark.read.schema(shadow.schema).parquet(store.path("shadow"))
+    return shadow
 
 
 @dataclass
