@@ -17,6 +17,7 @@ result. Only vec_id and embedding are read.
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -106,6 +107,17 @@ def unit_rows(column) -> np.ndarray:
     return flat / np.sqrt(np.square(flat).sum(axis=1, keepdims=True))
 
 
+def fit_in_task(sample: DataFrame) -> Codebooks:
+    """Codebooks of a bounded sample (vector), fitted inside one task; the driver gets the codebooks only."""
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        books = fit(np.concatenate([unit_rows(b.column(0)) for b in batches if len(b)]))
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(books)], pa.binary())], names=["books"])
+
+    return pickle.loads(sample.repartition(1).mapInArrow(run, "books binary").first().books)
+
+
 def build_index(vectors: DataFrame, books: Codebooks) -> DataFrame:
     """(chunk, ids, codes, norms): packed chunks of coded rows. vectors: (vec_id, vector: array<double>)."""
     import pyarrow as pa
@@ -216,8 +228,7 @@ def nearest(vectors: DataFrame, is_query: F.Column, k: int = 5, n_candidates: in
     n_queries = asked.count()
     if not n_queries:
         return none
-    sample = rows.orderBy(F.xxhash64(F.lit(1), "vec_id"), "vec_id").limit(SAMPLE).select("vector").toArrow()
-    books = fit(unit_rows(sample.column("vector").combine_chunks()))
+    books = fit_in_task(rows.orderBy(F.xxhash64(F.lit(1), "vec_id"), "vec_id").limit(SAMPLE).select("vector"))
     index = scratch.put(build_index(rows, books), "index")
     n_blocks, n_groups = -(-n_queries // BLOCK), -(-sizes.n // TASK_ROWS)
     blocks = scratch.put(pack_queries(asked, n_blocks), "queries")
