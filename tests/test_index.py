@@ -173,3 +173,16 @@ def test_stream_equals_batch(spark, tmp_path):
     before = sink.index
     sink(spark.createDataFrame([], ingest.LEGS), 0)
     assert sink.index is before
+
+
+def test_sql_functions(spark):
+    from trailcube.functions import sql
+
+    b = registry.built(spark, SF)
+    sql.register(spark, b.ix)
+    w = b.windows([3]).filter("qid = 5").first()
+    got = spark.sql(f"SELECT * FROM window_trips({w.x0}, {w.y0}, {w.x1}, {w.y1}, NULL, NULL, NULL)")
+    want = search.window_query(b.ix, b.windows([3])).filter("qid = 5")
+    assert {r.trip_id for r in got.collect()} == {r.trip_id for r in want.collect()}
+    assert spark.sql("SELECT box_overlaps(0, 0, 2, 2, 2, 2, 3, 3) AND slot_of(TIMESTAMP'2024-01-01 00:00:00', 7) = 0 AS ok").first().ok
+    assert [tuple(r) for r in spark.sql("SELECT * FROM walk_leg(1, 1, 3, 0, 10)").collect()] == [(0, 44), (1, 48), (2, 55)]
