@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from trailcube.functions.temporal import slot_of
-from trailcube.operators import apps, baselines, compress, hierarchy, index, measures, routing, search
+from trailcube.operators import apps, baselines, compress, hierarchy, index, measures, routing, search, synthetic
 from trailcube.plans import oracle, workload
 from trailcube.sources import network, tables, trips
 
@@ -196,6 +196,23 @@ def _pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     return routing.count_optimal_pieces(b.steps, b.h)
 
 
+def _synthetic(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shortest-path trips between the ends of all orders, by bounds of 1/16, 1/4, 1 network widths and none."""
+    b = built(spark, sf_dir)
+    ends = b.of("ends", lambda: b.h.store.put(synthetic.order_ends(spark, sf_dir, b.net[0]), "order-ends"))
+    steps = b.of("routes", lambda: b.h.store.put(synthetic.route_trips(b.h, ends), "order-routes"))
+    w = b.net[2]
+    return synthetic.by_distance(b.h, ends, steps, {"1/16": w / 16, "1/4": w / 4, "1": float(w), "all": 1e9}, b.windows([3]))
+
+
+def _route_excess(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Shortest-path trips are one optimal piece each: how many have more."""
+    b = built(spark, sf_dir)
+    ends = b.of("ends", lambda: b.h.store.put(synthetic.order_ends(spark, sf_dir, b.net[0]), "order-ends"))
+    steps = b.of("routes", lambda: b.h.store.put(synthetic.route_trips(b.h, ends), "order-routes"))
+    return routing.count_optimal_pieces(steps, b.h).filter("pieces <> 1").agg(F.count("*").alias("n"))
+
+
 def _on(f: Callable[[Built], DataFrame]) -> Query:
     return lambda spark, sf_dir: f(built(spark, sf_dir))
 
@@ -248,6 +265,8 @@ def queries() -> dict[str, Query]:
         "distance_single_source": _distances,
         "route_costs": _route_costs,
         "optimal_pieces": _pieces,
+        "synthetic_by_distance": _synthetic,
+        "synthetic_not_shortest": _route_excess,
         "travel_time_anomalies": _anomalies,
         "popular_paths": _popular,
         "flow_by_slot": _on(lambda b: apps.flow_by_slot(b.steps)),
@@ -308,6 +327,7 @@ WHERE n > 2 AND sd > 0 AND (u1 - u0) / 1e6 > m + 3 * sd AND trip_id IN (SELECT t
 runs AS (SELECT arc_id AS a, lead(arc_id, 1) OVER v AS b, lead(arc_id, 2) OVER v AS c FROM steps WHERE trip_id IN (SELECT trip_id FROM answers) WINDOW v AS (PARTITION BY trip_id ORDER BY pos))
 SELECT a || '-' || b || '-' || c AS path, count(*) AS n FROM runs WHERE c IS NOT NULL GROUP BY 1 ORDER BY n DESC, path LIMIT 50""",
         "lemma_violations": zero,
+        "synthetic_not_shortest": "SELECT 0::BIGINT AS n",
         "delete_then_query": o.answers([3], "SELECT qid, trip_id FROM answers WHERE trip_id % 3 <> 0"),
         "delete_compact_query": o.answers([3], "SELECT qid, trip_id FROM answers WHERE trip_id % 3 <> 0"),
         "window_both_exact": exact["both"],
