@@ -42,7 +42,7 @@ def main() -> None:
     search.window_query(b.ix, sizes[5]).count()  # compiles the plans once
     for r in range(1, 6):
         clock(f"flat_r{r}", lambda r=r: search.window_query(b.ix, sizes[r]))
-    for r in (1, 3, 5):
+    for r in (1, 5):
         clock(f"scan_r{r}", lambda r=r: baselines.linear_scan(b.steps, b.net[0], b.net[1], sizes[r]))
         clock(f"inverted_hierarchy_r{r}", lambda r=r: baselines.inverted_hierarchy(b.ix, sizes[r]))
     clock("tree_r3", lambda: search.window_query(b.ix, sizes[3], strategy="tree", prune=search.FAITHFUL))
