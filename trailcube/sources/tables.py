@@ -8,11 +8,12 @@ from pyspark.sql import types as T
 
 
 def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    """One of the given tables; times without zone become instants (UTC sessions), which watermarks ask for."""
+    """One of the given tables; times without zone are read as UTC and become instants, which watermarks
+    ask for."""
     df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
     for f in df.schema:
         if isinstance(f.dataType, T.TimestampNTZType):
-            df = df.withColumn(f.name, F.col(f.name).cast("timestamp"))
+            df = df.withColumn(f.name, F.convert_timezone(F.lit("UTC"), F.current_timezone(), F.col(f.name)).cast("timestamp"))
     return df
 
 
