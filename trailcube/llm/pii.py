@@ -221,20 +221,31 @@ def rewrite(text: str, key: bytes = KEY) -> tuple[str, list[tuple[str, int, str,
     return ("".join(out) + text[at:], found) if found else (text, found)
 
 
-TITLE = regex.compile(rf"(?:{TITLES})\.? \S".encode())
-TITLE_STARTS = sorted({t.encode()[0] for t in TITLES.split("|")})
+TITLE = regex.compile(rf"(?:{TITLES})\.? ".encode())
+TITLE_STARTS = sorted({t.encode()[:2] for t in TITLES.split("|")})
+#: Decimal digits beyond ASCII as bytes: the rules' \d takes them too.
+WIDE_DIGITS = {chr(c).encode() for c in range(128, 0x20000) if chr(c).isdecimal()}
+WIDE_STARTS = sorted({d[0] for d in WIDE_DIGITS})
 
 
 def suspects(raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-    """Documents that can hold an entity: every rule needs a digit, an @, = or :, or a title. A superset."""
+    """Documents that can hold an entity: every rule needs a digit, an @, = or :, the start of an AWS key id, or a title.
+    A superset: what stands before a title or a key id is left to the rules."""
     mark = ((raw >= 48) & (raw <= 58)) | (raw == 64) | (raw == 61)
-    starts = np.zeros(256, bool)
-    starts[TITLE_STARTS] = True
-    at = np.flatnonzero(starts[raw])
-    before, after = raw[np.maximum(at - 1, 0)], raw[np.minimum(at + 1, len(raw) - 1)]
-    at = at[((at == 0) | (before < 65)) & ((after >= 97) | (after == 45))]
     data = raw.tobytes()
+    starts = np.zeros(256, bool)
+    starts[WIDE_STARTS] = True
+    mark[[k for k in np.flatnonzero(starts[raw]).tolist() if data[k : k + 2] in WIDE_DIGITS or data[k : k + 3] in WIDE_DIGITS or data[k : k + 4] in WIDE_DIGITS]] = True
+    pairs = np.zeros(1 << 16, bool)
+    pairs[[t[0] << 8 | t[1] for t in TITLE_STARTS]] = True
+    starts[:] = False
+    starts[[t[0] for t in TITLE_STARTS]] = True
+    at = np.flatnonzero(starts[raw[:-1]])
+    at = at[pairs[raw[at].astype(np.int64) << 8 | raw[at + 1]]]
     mark[[k for k in at.tolist() if TITLE.match(data, k)]] = True
+    at = np.flatnonzero(raw[:-3] == 65)
+    at = at[(raw[at + 3] == 65) & (raw[at + 2] == 73)]
+    mark[[k for k in at.tolist() if data[k : k + 4] in (b"AKIA", b"ASIA")]] = True
     hits = np.concatenate(([0], np.cumsum(mark)))
     return hits[offsets[1:]] > hits[offsets[:-1]]
 
