@@ -240,6 +240,36 @@ def test_surrogates_stay_distinct():
     assert len({pii.surrogate("ip", m) for m in ips}) == len(ips)
 
 
+def test_formats_never_meet():
+    from trailcube.llm import pii
+
+    # groups with a leading 0 or 1 keep their side, so their images cannot fall on those of others
+    numbers = [f"+9 {a:02d} {b:02d} {c:02d}" for a in range(100) for b in range(0, 100, 3) for c in (5, 55)]
+    new = [pii.surrogate("phone", n) for n in numbers]
+    assert len(set(new)) == len(numbers) and all(a != b for a, b in zip(numbers, new, strict=True))
+    assert all((a[3] in "01") == (b[3] in "01") and (a[6] in "01") == (b[6] in "01") for a, b in zip(numbers, new, strict=True))
+    plain = pii.surrogate("phone", "+14155552671")
+    assert plain.startswith("+1") and plain != "+14155552671" and len(plain) == 12
+    assert pii.rewrite("ip ١.٢.٣.٤ x")[0].split()[1].replace(".", "").isdecimal() and "١.٢.٣.٤" not in pii.rewrite("ip ١.٢.٣.٤ x")[0]
+    assert not any(set(pii.surrogate("secret", f"feedbag{k}")) <= set(pii.HEX) for k in range(10))
+
+
+def test_collisions_are_mended_on_the_query_path(spark, docs, monkeypatch):
+    from trailcube.llm import pii
+
+    pairs = spark.createDataFrame([("ssn", "123-45-6789", "s"), ("ssn", "123-45-6780", "s"), ("ssn", "123-45-6781", "123-45-6781"), ("ssn", "123-45-6782", "t"), ("secret", "________", "________")], "kind string, original string, surrogate string")
+    done = pii.mend(pairs)
+    assert set(done) == {("ssn", "123-45-6789"), ("ssn", "123-45-6781")} and len(set(done.values()) - {"s", "t", *(o for _, o in done)}) == 2
+    assert pii.rewrite("no 123-45-6789", instead=done)[0] == "no " + done["ssn", "123-45-6789"]
+    with pytest.raises(ValueError):
+        pii.mend(pairs, make=lambda kind, text, key: "t")
+    wanted = {("email", "a@b.co"): "zz@zz.co"}
+    monkeypatch.setattr(pii, "rekeyed", lambda docs, key=pii.KEY: wanted)
+    monkeypatch.setattr(pii, "table", lambda *a: docs)
+    for out in (pii.replace_entities(docs), pii.op3_pii_surrogates(spark, SF)):
+        assert "zz@zz.co" in out.filter("doc_id = 11").first().text
+
+
 def sieve(texts):
     from trailcube.llm import pii
 

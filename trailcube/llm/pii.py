@@ -6,7 +6,8 @@ original always has one surrogate, in all documents and runs with the same key (
 format never share one (distinctness), no original stays as it is, and length, case, script, separators, country code,
 card issuer digit, Luhn validity, address class, top-level domain and the mail domain's identity are kept. Names after
 a title keep the title, their script, vowel pattern and last letter, which carries gender in the languages at hand.
-``collisions`` checks the produced pairs over the whole corpus: no surrogate may stand for two originals.
+``rekeyed`` checks the pairs of the whole corpus before any text is changed: where a surrogate stands for two originals,
+one of them gets another. ``collisions`` lists what is left in rewritten rows.
 
 Cases. Null text stays null; a text without entities is returned byte for byte; overlapping matches: the earliest,
 then the longest rule wins; repeated rows get equal results; empty table: empty result. Columns other than doc_id and
@@ -18,6 +19,7 @@ from __future__ import annotations
 import hashlib
 import hmac
 import random
+import unicodedata
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -25,12 +27,14 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import arrow_rows, table, with_text
+from trailcube.llm.common import Scratch, arrow_rows, table, with_text
 from trailcube.llm.textscan import text_buffers
 
 KEY = b"surrogate key of this corpus; production keys come from a secret store"
 ROUNDS = 8
 SMALL = 4096
+#: Entities that may be made anew after the collision check (the formats leave none but by accident), and how often.
+MOST_REKEYED, REKEYINGS = 100_000, 20
 
 DIGITS, LOWER, UPPER = "0123456789", "abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 HEX = "0123456789abcdef"
@@ -120,8 +124,20 @@ def replace_places(text: str, alphabets: list[str | None], key: bytes, tweak: st
     return "".join(reversed(out))
 
 
+def _digits(ch: str) -> str | None:
+    """The ten digits of the character's script, None for what is no digit."""
+    if ch in DIGITS:
+        return DIGITS
+    zero = ord(ch) - unicodedata.decimal(ch, ord(ch))
+    return "".join(map(chr, range(zero, zero + 10))) if zero else None
+
+
 def _plain(ch: str) -> str | None:
-    return DIGITS if ch in DIGITS else LOWER if ch in LOWER else UPPER if ch in UPPER else None
+    return _digits(ch) or _letter(ch)
+
+
+def _letter(ch: str) -> str | None:
+    return LOWER if ch in LOWER else UPPER if ch in UPPER else None
 
 
 def _email(text: str, key: bytes) -> str:
@@ -156,25 +172,36 @@ def _ip(text: str, key: bytes) -> str:
         a, rest = PUBLIC[y // span], y % span
     else:
         rest = permute(rest, span, key, b"ip|%d" % a)
-    return f"{a}.{rest >> 16}.{rest >> 8 & 255}.{rest & 255}"
+    new = f"{a}.{rest >> 16}.{rest >> 8 & 255}.{rest & 255}"
+    return new if text.isascii() else new.translate(str.maketrans(DIGITS, _digits(text[0])))
+
+
+#: Country codes; a group of up to three digits after the plus is taken as the code.
+CODE = regex.compile(r"\+(?:\d{1,3}(?!\d)|1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{3})")
 
 
 def _phone(text: str, key: bytes) -> str:
-    """Country code and layout stay; an area or exchange that starts with 2..9 keeps doing so."""
+    """Country code and layout stay. A group's first digit stays on its side of 0..1 and 2..9, and so does the one after the
+    code: formats are then disjoint, and an area or exchange that starts with 2..9 keeps doing so."""
     places: list[str | None] = []
-    in_code = text.startswith("+")
+    code = CODE.match(text)
+    local = code.end() if code else 0
     for k, ch in enumerate(text):
-        if in_code and k and ch not in DIGITS:
-            in_code = False
-        lead = ch in DIGITS[2:] and k and text[k - 1] not in DIGITS
-        places.append(None if in_code or ch not in DIGITS else DIGITS[2:] if lead else DIGITS)
+        digits = _digits(ch) if k >= local else None
+        if digits and k and (k == local or not text[k - 1].isdecimal()):
+            digits = digits[2:] if ch in digits[2:] else digits[:2]
+        places.append(digits)
     return replace_places(text, places, key, "phone")
 
 
 def _secret(text: str, key: bytes) -> str:
+    """Hexadecimal secrets stay hexadecimal and others stay others (walked until they are), so the two never meet."""
     if all(c in HEX for c in text):
         return replace_places(text, [HEX] * len(text), key, "hex")
-    return replace_places(text, [_plain(c) for c in text], key, "secret")
+    while True:
+        text = replace_places(text, [_plain(c) for c in text], key, "secret")
+        if not all(c in HEX for c in text):
+            return text
 
 
 def _name(text: str, key: bytes) -> str:
@@ -205,16 +232,20 @@ def _iban(text: str, key: bytes) -> str:
 MAKE: dict[str, Callable[[str, bytes], str]] = {"email": _email, "key": _key_id, "secret": _secret, "card": _card, "ip": _ip, "phone": _phone, "ssn": _number, "iban": _iban, "name": _name}
 
 
-def surrogate(kind: str, text: str, key: bytes = KEY) -> str:
-    return MAKE[kind](text, key)
+#: Entities whose surrogates are made with another key: (kind, original) to surrogate.
+Exceptions = dict[tuple[str, str], str]
+
 
+def surrogate(kind: str, text: str, key: bytes = KEY, instead: Exceptions | None = None) -> str:
+    return instead and instead.get((kind, text)) or MAKE[kind](text, key)
 
-def rewrite(text: str, key: bytes = KEY) -> tuple[str, list[tuple[str, int, str, str]]]:
+
+def rewrite(text: str, key: bytes = KEY, instead: Exceptions | None = None) -> tuple[str, list[tuple[str, int, str, str]]]:
     """The text with surrogates, and (kind, start, original, surrogate) of each entity."""
     out, found, at = [], [], 0
     for m in FIND.finditer(text):
         kind = m.lastgroup.rstrip("0123456789")
-        new = surrogate(kind, m.group(), key)
+        new = surrogate(kind, m.group(), key, instead)
         found.append((kind, m.start(), m.group(), new))
         out += [text[at : m.start()], new]
         at = m.end()
@@ -250,7 +281,56 @@ def suspects(raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return hits[offsets[1:]] > hits[offsets[:-1]]
 
 
-def surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+def surrogate_pairs(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+    """The distinct (kind, original, surrogate) of all documents."""
+    import pyarrow as pa
+
+    names = ["kind", "original", "surrogate"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = batch.column(0)
+            pairs: set[tuple[str, str, str]] = set()
+            for k in np.flatnonzero(suspects(*text_buffers(column))).tolist():
+                pairs |= {(kind, old, new) for kind, _, old, new in rewrite(column[k].as_py(), key)[1]}
+            yield pa.RecordBatch.from_arrays([pa.array([p[j] for p in pairs], pa.string()) for j in range(3)], names=names)
+
+    arrow_rows(docs.sparkSession)
+    return docs.select("text").mapInArrow(run, "kind string, original string, surrogate string").distinct()
+
+
+def rekeyed(docs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
+    """The collision check of a corpus, and its mending: wherever one surrogate stands for several originals, all but the
+    least of them get surrogates of further keys until none is taken; likewise an original that stands for itself."""
+    spark = docs.sparkSession
+    pairs = Scratch(spark, "pii").put(surrogate_pairs(docs, key), "pairs")
+    return mend(pairs, key, make)
+
+
+def mend(pairs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
+    shared = pairs.groupBy("kind", "surrogate").agg(F.count("*").alias("n"), F.min("original").alias("first"), F.max(F.col("original") == F.col("surrogate")).alias("same")).filter("n > 1 or same")
+    losers = pairs.join(shared, ["kind", "surrogate"]).filter("original <> first or original = surrogate").select("kind", "original")
+    losers = losers.filter(F.col("original").rlike(r"[\p{L}\p{N}]"))  # a secret of dashes has nothing to replace
+    left = sorted((r.kind, r.original) for r in losers.limit(MOST_REKEYED + 1).collect())
+    if len(left) > MOST_REKEYED:
+        raise ValueError(f"more than {MOST_REKEYED} surrogates collide: the key or a format is broken")
+    done: Exceptions = {}
+    for k in range(1, REKEYINGS + 1):
+        if not left:
+            return done
+        fresh = {e: make(*e, hmac.digest(key, b"again|%d" % k, hashlib.sha256)) for e in left}
+        asked = pairs.sparkSession.createDataFrame([(kind, new) for (kind, _), new in fresh.items()], "kind string, surrogate string").distinct()
+        taken = {(r.kind, r.surrogate) for r in pairs.join(F.broadcast(asked), ["kind", "surrogate"], "left_semi").select("kind", "surrogate").distinct().collect()}
+        taken |= {(kind, new) for (kind, _), new in done.items()}
+        for (kind, old), new in fresh.items():
+            if new != old and (kind, new) not in taken:
+                done[kind, old] = new
+                taken.add((kind, new))
+        left = [e for e in left if e not in done]
+    raise ValueError(f"{len(left)} entities have no surrogate of their own, the first of kind {left[0][0]}")
+
+
+def surrogates(docs: DataFrame, key: bytes = KEY, instead: Exceptions | None = None) -> DataFrame:
     """Rows (doc_id, text, n_entities, entities: array of (kind, start, original, surrogate))."""
     import pyarrow as pa
 
@@ -264,7 +344,7 @@ def surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
             texts: list[str | None] = column.to_pylist()
             found: list[list[tuple]] = [[] for _ in texts]
             for k in np.flatnonzero(maybe).tolist():
-                texts[k], found[k] = rewrite(texts[k], key)
+                texts[k], found[k] = rewrite(texts[k], key, instead)
             entities = pa.array([[dict(zip(("kind", "start", "original", "surrogate"), e, strict=True)) for e in f] for f in found], pa.list_(item))
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string()), pa.array([len(f) for f in found], pa.int64()), entities], names=["doc_id", "text", "n_entities", "entities"])
 
@@ -274,7 +354,8 @@ def surrogates(docs: DataFrame, key: bytes = KEY) -> DataFrame:
 
 
 def replace_entities(docs: DataFrame, key: bytes = KEY) -> DataFrame:
-    """The documents with all their columns and surrogates in their texts."""
+    """The documents with all their columns and surrogates in their texts, checked for collisions first."""
+    instead = rekeyed(docs, key)
 
     def change(column):
         import pyarrow as pa
@@ -282,7 +363,7 @@ def replace_entities(docs: DataFrame, key: bytes = KEY) -> DataFrame:
         raw, offsets = text_buffers(column)
         texts = column.to_pylist()
         for k in np.flatnonzero(suspects(raw, offsets)).tolist():
-            texts[k] = rewrite(texts[k], key)[0]
+            texts[k] = rewrite(texts[k], key, instead)[0]
         return None, pa.array(texts, pa.string())
 
     return with_text(docs, change)
@@ -296,6 +377,7 @@ def collisions(rewritten: DataFrame) -> DataFrame:
 
 
 def op3_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = surrogates(table(spark, sf_dir, "documents"))
+    docs = table(spark, sf_dir, "documents")
+    out = surrogates(docs, instead=rekeyed(docs))
     kinds = F.transform("entities", lambda e: e["kind"])
     return out.select("doc_id", "text", "n_entities", F.array_join(F.array_sort(F.array_distinct(kinds)), ",").alias("kinds"))
