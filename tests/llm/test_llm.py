@@ -270,6 +270,29 @@ def test_collisions_are_mended_on_the_query_path(spark, docs, monkeypatch):
         assert "zz@zz.co" in out.filter("doc_id = 11").first().text
 
 
+def test_whole_names_and_their_mentions():
+    from trailcube.llm import pii
+
+    for name in ("McDonald", "Anna Smith-Jones", "José María López", "O'Brien", "D’Angelo", "MILLER", "J. R. Miller", "von Berg", "Anna de la Cruz", "İsmail Öz", "Անի Գրիգորյան", "Иван Петрович Ёлкин", "É"):
+        new, found = pii.rewrite(f"so Dr. {name}, he said")
+        assert [f[2] for f in found] == [name], name
+        assert len(new) == len(f"so Dr. {name}, he said") and new.startswith("so Dr. ") and new.endswith(", he said")
+        for old, put in zip(pii.PIECES.findall(name), pii.PIECES.findall(found[0][3]), strict=True):
+            assert (old == put) == (old in pii.LINKS), (old, put)
+    for text in ("Herr Dr.  Miller", "Mr.\u00a0Miller's", "Dr.\nMiller"):
+        assert [f[2] for f in pii.rewrite(text)[1]] == ["Miller"]
+    text = "Miller came. Dr. Anna Smith-Miller met Mr. O'Brien; Anna and Smith, O'Brien's and Miller's, Millerite, a.Miller@b.co"
+    new, found = pii.rewrite(text)
+    put = {old: s for _, _, old, s in found}
+    assert put["Anna Smith-Miller"] == f"{put['Anna']} {put['Smith']}-{put['Miller']}"
+    assert sum(old == "Miller" for _, _, old, _ in found) == 2 and sum(old == "O'Brien" for _, _, old, _ in found) == 2 and "Millerite" in new
+    assert all(text[at : at + len(old)] == old for _, at, old, _ in found)
+    assert not any(w in new.replace("Millerite", "") for w in ("Anna", "Smith", "Miller", "Brien"))
+    other = pii.rewrite(text, instead={("name", "Miller"): "Zzzzzr"})[0]
+    assert other.count("Zzzzzr") == 3
+    assert sieve(["Mr.\u00a0Miller", "Mr.\u2009Miller", "Mr.\tMiller", "Mr.\nMiller"]) == [True] * 4
+
+
 def sieve(texts):
     from trailcube.llm import pii
 

@@ -5,7 +5,8 @@ A keyed permutation of that number range, made of Feistel rounds with cycle walk
 original always has one surrogate, in all documents and runs with the same key (coreference), two originals of one
 format never share one (distinctness), no original stays as it is, and length, case, script, separators, country code,
 card issuer digit, Luhn validity, address class, top-level domain and the mail domain's identity are kept. Names after
-a title keep the title, their script, vowel pattern and last letter, which carries gender in the languages at hand.
+a title keep the title, their script, vowel pattern and last letter, which carries gender in the languages at hand; other
+mentions of their words in the same document are replaced alike.
 ``rekeyed`` checks the pairs of the whole corpus before any text is changed: where a surrogate stands for two originals,
 one of them gets another. ``collisions`` lists what is left in rewritten rows.
 
@@ -20,7 +21,9 @@ import hashlib
 import hmac
 import random
 import unicodedata
+from bisect import bisect_left
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import regex
@@ -44,6 +47,15 @@ TITLES = "Mrs|Mr|Ms|Dr|Miss|Herr|Frau|Monsieur|Madame|Mme|Señora|Señor|Sra|Sr|
 VOWELS = {"latin": "aeiou", "cyrillic": "аеиоуыэюя", "greek": "αεηιουω"}
 CONSONANTS = {"latin": "bcdfghjklmnpqrstvwxyz", "cyrillic": "бвгджзклмнпрстфхцчшщ", "greek": "βγδζθκλμνξπρστφχψ"}
 
+# A name after titles: words with capitals (hyphens, apostrophes, inner capitals), initials and particles between them.
+GAP = r"[^\S\n]{1,3}(?:\n[^\S\n]{0,3})?|\n[^\S\n]{0,3}"
+GAP = rf"(?:{GAP})"
+PIECE = r"(?:(?!['’]s(?!\w))['’‐‑-]\p{L}[\p{L}\p{M}]*)"
+WORD = rf"(?!(?:{TITLES})(?!\w))\p{{Lu}}[\p{{L}}\p{{M}}]*+{PIECE}*+(?!\w)"
+PARTICLES = "van|von|vom|der|den|dem|des|de|del|della|di|da|das|do|dos|du|la|las|los|le|zu|zur|bin|ibn|al|el|ter|ten|af|av|y|e|i"
+FRONT = rf"(?:(?:(?:{PARTICLES}){GAP}){{0,3}}(?:(?:d|l|al|el)['’-])?)"
+NAME = rf"{FRONT}(?:\p{{Lu}}\.{GAP}?){{0,3}}{WORD}(?:{GAP}(?:\p{{Lu}}\.{GAP}?){{0,3}}{FRONT}{WORD}){{0,4}}"
+
 RULES: list[tuple[str, str]] = [
     ("email", r"(?<![\w.+-])[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9](?:[A-Za-z0-9-]*[A-Za-z0-9])?\.)+[A-Za-z]{2,}(?![\w-])"),
     ("key", r"(?<![A-Za-z0-9])(?:AKIA|ASIA)[A-Z0-9]{16}(?![A-Za-z0-9])"),
@@ -53,7 +65,7 @@ RULES: list[tuple[str, str]] = [
     ("phone", r"(?<![\w+])\+1[ .-]?(?:\(\d{3}\)|\d{3})[ .-]?\d{3}[ .-]?\d{4}(?!\w)|(?<![\w+])\+\d{1,3}[ .-]?(?:\(\d{2,4}\)|\d{2,4})(?:[ .-]?\d{2,4}){2,4}(?!\w)|(?<![\w+.-])(?:\(\d{3}\) ?|\d{3}[-.])\d{3}[-.]\d{4}(?!\w)"),
     ("ssn", r"(?<![\w-])(?!000|666|9)\d{3}-(?!00)\d{2}-(?!0000)\d{4}(?![\w-])"),
     ("iban", r"(?<!\w)[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?!\w)"),
-    ("name", rf"(?<!\w)(?:{TITLES})\.? \K\p{{Lu}}\p{{Ll}}+(?: \p{{Lu}}\p{{Ll}}+)?"),
+    ("name", rf"(?<!\w)(?:(?:{TITLES})(?!\w)\.?{GAP})++\K{NAME}"),
 ]
 FIND = regex.compile("|".join(f"(?P<{kind}{k}>{rule})" for k, (kind, rule) in enumerate(RULES)))
 
@@ -204,17 +216,44 @@ def _secret(text: str, key: bytes) -> str:
             return text
 
 
+def _small(ch: str) -> str:
+    low = ch.lower()
+    return low if len(low) == 1 and low.upper() == ch else ch
+
+
+@lru_cache(1 << 12)
+def _letters(ch: str) -> str | None:
+    """The letters that may stand for a lower-case one: of its script and of its sort, vowels or consonants where these
+    are known; others (accented letters, further scripts) of those outside of the known sets."""
+    known = next((s[script] for s in (VOWELS, CONSONANTS) for script in s if ch in s[script]), None)
+    return known or (_others(unicodedata.name(ch, "").split(" ")[0]) if ch in _others(unicodedata.name(ch, "").split(" ")[0]) else None)
+
+
+@lru_cache(1 << 8)
+def _others(script: str) -> str:
+    known = {c for s in (VOWELS, CONSONANTS) for v in s.values() for c in v}
+    return "".join(c for c in map(chr, range(128, 0x20000)) if c.islower() and c not in known and len(c.upper()) == 1 and _small(c.upper()) == c and unicodedata.name(c, "").split(" ")[0] == script)
+
+
+@lru_cache(1 << 14)
+def _name_piece(piece: str, key: bytes) -> str:
+    low = "".join(map(_small, piece))
+    known = [next((s[script] for s in (VOWELS, CONSONANTS) for script in s if ch in s[script]), None) for ch in low]
+    places = [*known[:-1], None]
+    if not any(places):  # nothing else can change
+        places = [_letters(ch) for ch in low]
+    new = replace_places(low, places, key, "name")
+    return "".join(n if w == l else n.upper() for n, w, l in zip(new, piece, low, strict=True))
+
+
+PIECES = regex.compile(r"[\p{L}\p{M}]+")
+LINKS = frozenset(PARTICLES.split("|")) | {"d", "l"}
+
+
 def _name(text: str, key: bytes) -> str:
-    """Vowels for vowels, consonants for consonants of the same script; case and last letter stay."""
-    words = []
-    for word in text.split(" "):
-        low, places = word.lower(), []
-        for k, ch in enumerate(low):
-            found = next((s[ch_set] for s in (VOWELS, CONSONANTS) for ch_set in s if ch in s[ch_set]), None)
-            places.append(found if k < len(low) - 1 else None)
-        new = replace_places(low, places, key, "name")
-        words.append("".join(n.upper() if w.isupper() else n for n, w in zip(new, word, strict=True)))
-    return " ".join(words)
+    """Each run of letters by itself: vowels for vowels, consonants for consonants of the same script; case, last letter,
+    hyphens, apostrophes and particles stay."""
+    return PIECES.sub(lambda m: m.group() if m.group() in LINKS else _name_piece(m.group(), key), text)
 
 
 def _key_id(text: str, key: bytes) -> str:
@@ -237,22 +276,47 @@ Exceptions = dict[tuple[str, str], str]
 
 
 def surrogate(kind: str, text: str, key: bytes = KEY, instead: Exceptions | None = None) -> str:
+    if instead and kind == "name":
+        return PIECES.sub(lambda m: instead.get((kind, m.group())) or MAKE[kind](m.group(), key), text)
     return instead and instead.get((kind, text)) or MAKE[kind](text, key)
 
 
+def units(kind: str, old: str, new: str) -> list[tuple[str, str, str]]:
+    """What an entity's surrogate is made of: names are coded by runs of letters, so that parts of a name agree."""
+    pairs = zip(PIECES.findall(old), PIECES.findall(new), strict=True) if kind == "name" else [(old, new)]
+    return [(kind, a, b) for a, b in pairs if kind != "name" or a not in LINKS]
+
+
+def mentions(text: str, names: list[str]) -> Iterator[tuple[int, int]]:
+    """Where words of the names, and their parts of two letters or more, stand elsewhere in the same document."""
+    words = {w for name in names for w in regex.split(r"[\s.]+", name) if len(w) > 1 and w not in LINKS}
+    words |= {p for w in words for p in PIECES.findall(w) if len(p) > 1 and p not in LINKS}
+    if words:
+        for m in regex.finditer(r"(?<!\w)\L<words>(?!\w)", text, words=words):
+            yield m.start(), m.end()
+
+
 def rewrite(text: str, key: bytes = KEY, instead: Exceptions | None = None) -> tuple[str, list[tuple[str, int, str, str]]]:
     """The text with surrogates, and (kind, start, original, surrogate) of each entity."""
+    spans = [(m.start(), m.end(), m.lastgroup.rstrip("0123456789")) for m in FIND.finditer(text)]
+    names = [text[a:b] for a, b, kind in spans if kind == "name"]
+    if names:
+        starts = [a for a, _, _ in spans]
+        for a, b in mentions(text, names):
+            k = bisect_left(starts, b)
+            if not k or spans[k - 1][1] <= a:
+                spans.append((a, b, "name"))
+        spans.sort()
     out, found, at = [], [], 0
-    for m in FIND.finditer(text):
-        kind = m.lastgroup.rstrip("0123456789")
-        new = surrogate(kind, m.group(), key, instead)
-        found.append((kind, m.start(), m.group(), new))
-        out += [text[at : m.start()], new]
-        at = m.end()
+    for a, b, kind in spans:
+        new = surrogate(kind, text[a:b], key, instead)
+        found.append((kind, a, text[a:b], new))
+        out += [text[at:a], new]
+        at = b
     return ("".join(out) + text[at:], found) if found else (text, found)
 
 
-TITLE = regex.compile(rf"(?:{TITLES})\.? ".encode())
+TITLE = regex.compile(rf"(?:{TITLES})\.?(?:[\s\x1c-\x1f]|[\xc2\xe1-\xe3])".encode("utf-8"))
 TITLE_STARTS = sorted({t.encode()[:2] for t in TITLES.split("|")})
 #: Decimal digits beyond ASCII as bytes: the rules' \d takes them too.
 WIDE_DIGITS = {chr(c).encode() for c in range(128, 0x20000) if chr(c).isdecimal()}
@@ -282,7 +346,7 @@ def suspects(raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 
 
 def surrogate_pairs(docs: DataFrame, key: bytes = KEY) -> DataFrame:
-    """The distinct (kind, original, surrogate) of all documents."""
+    """The distinct (kind, original, surrogate) of all documents, by units."""
     import pyarrow as pa
 
     names = ["kind", "original", "surrogate"]
@@ -292,7 +356,7 @@ def surrogate_pairs(docs: DataFrame, key: bytes = KEY) -> DataFrame:
             column = batch.column(0)
             pairs: set[tuple[str, str, str]] = set()
             for k in np.flatnonzero(suspects(*text_buffers(column))).tolist():
-                pairs |= {(kind, old, new) for kind, _, old, new in rewrite(column[k].as_py(), key)[1]}
+                pairs |= {unit for kind, _, old, new in rewrite(column[k].as_py(), key)[1] for unit in units(kind, old, new)}
             yield pa.RecordBatch.from_arrays([pa.array([p[j] for p in pairs], pa.string()) for j in range(3)], names=names)
 
     arrow_rows(docs.sparkSession)
