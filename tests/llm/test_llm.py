@@ -344,6 +344,29 @@ def test_string_kernel_machine():
     assert score[200] > score[-1] and score[201] > 0.5 and score[202] < 0.5
 
 
+def test_disguised_insults_score_as_toxic():
+    from trailcube.llm import toxicity
+
+    insults = ["blockhead", "dimwit", "numskull"]
+
+    def bad(w, rng):
+        w[int(rng.integers(len(w)))] = insults[int(rng.integers(3))]
+
+    texts, y = labelled(600, bad, lambda w, rng: None, 1)
+    model = toxicity.fit(texts[:400], y[:400])
+    forms = [form for w in insults for form in (w, " ".join(w), ".".join(w), f"{w[:3]} {w[3:]}", f"{w[:5]}-{w[5:]}", f"{w[:4]}x{w[4:]}", f"{w[:3]}{w[2:]}", w.upper(), ". ".join(w))]
+    test = [f"you {form} there".encode() for form in forms]
+    both = test + texts[400:]
+    offsets = np.concatenate(([0], np.cumsum([len(t) for t in both])))
+    score = model.scores(model.scorer(), np.frombuffer(b"".join(both), np.uint8), offsets)
+    assert not [form for form, s in zip(forms, score, strict=False) if s < 0.5]
+    assert ((score[len(test) :] >= 0.5) == y[400:]).mean() > 0.98
+    # windows do not reach over lines or documents
+    apart = [b"you dim\nwit there", b"so dim", b"wit there"]
+    offsets = np.concatenate(([0], np.cumsum([len(t) for t in apart])))
+    assert (model.scores(model.scorer(), np.frombuffer(b"".join(apart), np.uint8), offsets) < 0.5).all()
+
+
 def test_quality_discriminant():
     from trailcube.llm import quality
 

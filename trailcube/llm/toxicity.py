@@ -2,9 +2,11 @@
 
 The kernel of two words is the normalised inner product of their gapped byte 4-grams (subsequences of four bytes
 within a window of WINDOW, each skipped byte costing DECAY); a word starts with a boundary mark. Inserted or dropped
-characters change a few of these grams only, so obfuscated insults stay close to the plain ones. Landmarks are the
+characters change a few of these grams only, so obfuscated insults stay close to the plain ones; related words are also
+compared with each inner character left out. Landmarks are the
 strings (words or their beginnings) that best cover the toxic training documents at hardly any clean ones. A
-sentence's similarity to a landmark is that of its best word; the Nystroem map turns the similarities into features,
+sentence's similarity to a landmark is that of its best word or joined window (neighbouring pieces of words with the
+blanks and marks between them skipped, so spaced-out insults are whole again); the Nystroem map turns the similarities into features,
 on which a squared-hinge support vector machine is trained by Newton steps. A toxic label names a document, so training
 alternates between choosing the sentence that speaks most for the label and refitting. A document scores as its worst
 sentence, through a logistic fit.
@@ -38,7 +40,13 @@ MOST_TRAIN, MOST_BYTES = 1500, 50_000
 FLOOR = 0.2
 MARK = 0x5E
 #: Disguised words in training: the share of toxic documents that a word must be in, and what a disguised one weighs.
-BENT_SHARE, BENT_WEIGHT = 0.03, 0.15
+BENT_SHARE, BENT_WEIGHT = 0.03, 1.0
+#: Gaps of at most so many bytes are skipped inside a joined window.
+SKIP = 3
+#: A landmark that a joined window of a clean training document reaches with this similarity is not held against windows.
+JOINED = 0.5
+#: Likewise for words of clean training documents with a character left out.
+UNDONE = 0.5
 #: What a worker remembers of words.
 MOST_WORDS = 1_500_000
 
@@ -87,11 +95,23 @@ def gram_vector(text: bytes) -> dict[int, float]:
     return {g: v / norm for g, v in out.items()} if norm else {}
 
 
+#: Letters, digits and bytes beyond ASCII: what is left of a text when blanks and marks are skipped.
+SOLID = np.array([k >= 128 or chr(k).isalnum() for k in range(256)])
+
+
+def letters_only(text: bytes) -> bytes:
+    return bytes(c for c in text if SOLID[c])
+
+
 class Landmarks:
     """Similarities of words to the landmarks, with a memory of words met."""
 
-    def __init__(self, strings: list[bytes]):
+    def __init__(self, strings: list[bytes], joined: np.ndarray | None = None, undone: np.ndarray | None = None):
         self.strings = strings
+        #: Landmarks that joined windows are held against.
+        self.joined = np.ones(len(strings), bool) if joined is None else joined
+        #: Landmarks that words with a character left out are held against.
+        self.undone = np.zeros(len(strings), bool) if undone is None else undone
         vectors = [gram_vector(s) for s in strings]
         self.grams = np.array(sorted({g for v in vectors for g in v}), np.uint32)
         self.matrix = np.zeros((len(self.grams), len(strings)), np.float32)
@@ -157,6 +177,25 @@ class Landmarks:
             out[who] = np.add.reduceat(weight[hit[part], None] * self.matrix[at[part]], lo[k : k + 20_000] - cuts[k], axis=0) / norm[who, None]
         return out
 
+    def without_one(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step: int = 2000) -> np.ndarray:
+        """(words x landmarks): the largest similarity over the words with one inner character left out of the first 24."""
+        out = np.zeros((len(starts), len(self.strings)), np.float32)
+        for lo in range(0, len(starts), step):
+            a, size = starts[lo : lo + step], (ends - starts)[lo : lo + step]
+            n = np.where(size >= 5, np.minimum(size, 24) - 2, 0)
+            word = np.repeat(np.arange(len(a)), n)
+            if not len(word):
+                continue
+            gone = np.arange(len(word)) - np.repeat(np.cumsum(n) - n, n) + 1
+            end = np.cumsum(size[word] - 1)
+            first = end - (size[word] - 1)
+            each = np.repeat(np.arange(len(word)), size[word] - 1)
+            at = np.arange(end[-1]) - first[each]
+            near = self.similarities(raw[a[word][each] + at + (at >= gone[each])], first, end)
+            on = np.flatnonzero(n)
+            out[lo + on] = np.maximum.reduceat(near, (np.cumsum(n) - n)[on], axis=0)
+        return out
+
     def rows_of(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         """Row of each word in ``self.rows``; 0 where it is unrelated to all landmarks."""
         if self.table.n > MOST_WORDS:
@@ -168,6 +207,9 @@ class Landmarks:
             fresh, first = np.unique(hashes[new], return_index=True)
             near = self.similarities(raw, starts[new[first]], ends[new[first]])
             related = near.max(axis=1, initial=0) >= FLOOR
+            if self.undone.any():
+                on = np.flatnonzero(related)
+                near[on] = np.maximum(near[on], self.without_one(raw, starts[new[first[on]]], ends[new[first[on]]]) * self.undone)
             row = np.zeros(len(fresh), np.int32)
             row[related] = self.n + np.arange(int(related.sum()))
             self.rows.append(near[related])
@@ -181,12 +223,51 @@ class Landmarks:
             self.rows = [np.concatenate(self.rows)]
         return self.rows[0]
 
-    def sentences(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(document, similarities) of every sentence that has a related word. Sentences end at . ! ? or a line end."""
+    def windows(self, raw: np.ndarray, starts: np.ndarray, sentence: np.ndarray, doc: np.ndarray, line: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(letters, starts, ends, word) of windows of joined neighbouring pieces: letters are the text without blanks and
+        marks, a window is a span of them over two pieces or more, word is the word it starts in. Windows start as a landmark
+        does and grow to the longest landmark's length; pieces of one or two letters also join across a full stop."""
+        none = np.zeros(0, np.int64)
+        strings = [letters_only(t) for t, on in zip(self.strings, self.joined, strict=True) if on]
+        size = max(map(len, strings), default=0)
+        solid = SOLID[raw]
+        opens, closes = solid.copy(), solid.copy()
+        opens[1:] &= ~solid[:-1]
+        closes[:-1] &= ~solid[1:]
+        edge = np.zeros(len(raw) + 1, bool)
+        edge[starts] = True  # words never share a piece, not even across documents
+        opens |= edge[:-1] & solid
+        closes[:-1] |= edge[1:-1] & solid[:-1]
+        a, b = np.flatnonzero(opens), np.flatnonzero(closes) + 1
+        if len(a) < 2 or size < 2:
+            return raw[:0], none, none, none
+        flat = raw[solid]
+        b2 = np.cumsum(b - a)
+        a2 = b2 - (b - a)
+        word = np.searchsorted(starts, a, side="right") - 1
+        s, d, l = sentence[word], doc[word], line[word]
+        link = np.append((a[1:] - b[:-1] <= SKIP) & (d[1:] == d[:-1]) & (l[1:] == l[:-1]) & ((s[1:] == s[:-1]) | (b[:-1] - a[:-1] <= 2)), False)
+        begins = np.zeros(1 << 16, bool)
+        begins[[t[0] << 8 | t[1] for t in strings if len(t) > 1]] = True
+        on = np.flatnonzero(link)
+        on = on[begins[flat[a2[on]].astype(np.int64) << 8 | flat[a2[on] + 1]]]
+        found = []
+        for m in range(1, size + 1):
+            on = on[(on + m < len(a)) & (b2[np.minimum(on + m - 1, len(a) - 1)] - a2[on] < size)]
+            on = on[link[on + m - 1]]
+            if not len(on):
+                break
+            found.append(np.stack((on, on + m)))
+        lo, hi = np.concatenate(found, axis=1) if found else (none, none)
+        short = b2[hi] - a2[lo] <= 4 * size
+        lo, hi = lo[short], hi[short]
+        return flat, a2[lo], b2[hi], word[lo]
+
+    def sentences(self, raw: np.ndarray, offsets: np.ndarray, words: bool = True) -> tuple[np.ndarray, np.ndarray]:
+        """(document, similarities) of every sentence that has a related word or window (window only: words=False). Sentences end at . ! ? or a line end."""
         starts, ends, first = word_spans(raw, offsets)
         if not len(starts):
             return np.zeros(0, np.int64), np.zeros((0, len(self.strings)), np.float32)
-        rows = self.rows_of(raw, starts, ends)
         closes = np.isin(raw[ends - 1], np.frombuffer(b".!?", np.uint8))
         line = np.searchsorted(np.flatnonzero(raw == 10), starts)
         opens = np.ones(len(starts), bool)
@@ -194,11 +275,20 @@ class Landmarks:
         opens[first[:-1][first[:-1] < len(starts)]] = True
         sentence = np.cumsum(opens) - 1
         doc = np.repeat(np.arange(len(offsets) - 1), np.diff(first))
-        hit = np.flatnonzero(rows > 0)
+        flat, a, b, word = self.windows(raw, starts, sentence, doc, line)
+        # one look-up for words and windows, as a look-up may forget the rows of the one before
+        rows = self.rows_of(np.concatenate((raw, flat)), np.concatenate((starts, a + len(raw))), np.concatenate((ends, b + len(raw))))
+        from_word = np.arange(len(rows)) < len(starts)
+        sentence, doc = np.concatenate((sentence, sentence[word])), np.concatenate((doc, doc[word]))
+        hit = np.flatnonzero((rows > 0) & (words | ~from_word))
         if not len(hit):
             return np.zeros(0, np.int64), np.zeros((0, len(self.strings)), np.float32)
+        hit = hit[np.argsort(sentence[hit], kind="stable")]
         lo = np.flatnonzero(np.concatenate(([True], sentence[hit][1:] != sentence[hit][:-1])))
-        near = np.maximum.reduceat(self.matrix_of()[rows[hit]], lo, axis=0)
+        near = self.matrix_of()[rows[hit]]
+        if not self.joined.all():
+            near[~from_word[hit, None] & ~self.joined] = 0
+        near = np.maximum.reduceat(near, lo, axis=0)
         return doc[hit[lo]], near
 
 
@@ -250,9 +340,32 @@ def choose_landmarks(raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray, co
     return [strings[k] for k in chosen]
 
 
+def unjoined(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray) -> np.ndarray:
+    """Landmarks that no window of a clean training document comes near: ordinary words in a row do not make them."""
+    free = np.ones(len(marks.strings), bool)
+    for lo, hi in slices(offsets):
+        d, x = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words=False)
+        free &= ~(x[toxic[d + lo] == 0] >= JOINED).any(axis=0)
+    return free
+
+
+def unbent(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray) -> np.ndarray:
+    """Landmarks that no word of a clean training document comes much nearer when a character of it is left out."""
+    starts, ends, first = word_spans(raw, offsets)
+    clean = np.flatnonzero(toxic[np.repeat(np.arange(len(toxic)), np.diff(first))] == 0)
+    _, at = np.unique(long_span_hashes(raw, starts[clean], ends[clean]), return_index=True)
+    free = np.ones(len(marks.strings), bool)
+    for lo in range(0, len(at), 20_000):
+        a, b = starts[clean[at[lo : lo + 20_000]]], ends[clean[at[lo : lo + 20_000]]]
+        near = marks.similarities(raw, a, b)
+        on = np.flatnonzero(near.max(axis=1, initial=0) >= FLOOR)
+        free &= ~((marks.without_one(raw, a[on], b[on]) >= UNDONE) & (near[on] < UNDONE)).any(axis=0)
+    return free
+
+
 def bent_similarities(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray) -> np.ndarray:
     """Similarities of words that occur in BENT_SHARE of the toxic training documents or more and in no clean one, each with a
-    character inserted at every inner place: examples of how insults are disguised."""
+    character or blank inserted at every inner place, and spaced out: examples of how insults are disguised."""
     starts, ends, first = word_spans(raw, offsets)
     doc = np.repeat(np.arange(len(toxic)), np.diff(first))
     hashes, at, back = np.unique(long_span_hashes(raw, starts, ends), return_index=True, return_inverse=True)
@@ -261,14 +374,13 @@ def bent_similarities(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, to
     bent = []
     for k in np.flatnonzero((pos >= max(5, BENT_SHARE * (toxic == 1).sum())) & (neg == 0)).tolist():
         word = raw[starts[at[k]] : ends[at[k]]].tobytes()
-        if len(word) >= 5:
-            bent += [word[:j] + c + word[j:] for j in range(2, len(word)) for c in (b"-", b"x")]
+        if len(word) >= 4:
+            bent += [word[:j] + c + word[j:] for j in range(2, len(word)) for c in (b"-", b"x", b" ")] + [b" ".join(word[j : j + 1] for j in range(len(word)))]
     if not bent:
         return np.zeros((0, len(marks.strings)))
-    size = np.fromiter(map(len, bent), np.int64, len(bent))
-    ends = np.cumsum(size)
-    near = marks.similarities(np.frombuffer(b"".join(bent), np.uint8), ends - size, ends).astype(float)
-    return near[near.max(axis=1) >= FLOOR]
+    offsets = np.concatenate(([0], np.cumsum([len(b) for b in bent]))).astype(np.int64)
+    near = marks.sentences(np.frombuffer(b"".join(bent), np.uint8), offsets)[1].astype(float)
+    return near[near.max(axis=1, initial=0) >= FLOOR]
 
 
 def newton_svm(x: np.ndarray, y: np.ndarray, weight: np.ndarray, c: float = 4.0, rounds: int = 30) -> np.ndarray:
@@ -316,9 +428,11 @@ class ToxicModel:
     bias: float
     slope: float
     shift: float
+    joined: np.ndarray | None = None
+    undone: np.ndarray | None = None
 
     def scorer(self) -> Landmarks:
-        return Landmarks(self.landmarks)
+        return Landmarks(self.landmarks, self.joined, self.undone)
 
     def scores(self, marks: Landmarks, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         margin = np.full(len(offsets) - 1, self.bias)
@@ -336,7 +450,8 @@ def fit(texts: list[bytes], toxic: np.ndarray) -> ToxicModel:
     offsets = np.concatenate(([0], np.cumsum([len(t) for t in texts]))).astype(np.int64)
     raw = lower_ascii(np.frombuffer(b"".join(texts), np.uint8))
     strings = choose_landmarks(raw, offsets, toxic)
-    marks = Landmarks(strings)
+    plain = Landmarks(strings)
+    marks = Landmarks(strings, unjoined(plain, raw, offsets, toxic), unbent(plain, raw, offsets, toxic))
     doc, near = [], []
     for lo, hi in slices(offsets):
         d, x = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
@@ -366,7 +481,7 @@ def fit(texts: list[bytes], toxic: np.ndarray) -> ToxicModel:
     margin = np.full(len(toxic), w[-1])
     np.maximum.at(margin, doc, near @ weights + w[-1])
     slope, shift = logistic(margin, toxic.astype(float))
-    return ToxicModel(strings, weights, float(w[-1]), slope, shift)
+    return ToxicModel(strings, weights, float(w[-1]), slope, shift, marks.joined, marks.undone)
 
 
 def fold(modulus: int) -> Column:
