@@ -367,6 +367,12 @@ def test_disguised_insults_score_as_toxic():
     assert (model.scores(model.scorer(), np.frombuffer(b"".join(apart), np.uint8), offsets) < 0.5).all()
 
 
+def test_training_bounds_are_whole():
+    from trailcube.llm import toxicity
+
+    assert (toxicity.MOST_TRAIN, toxicity.MOST_BYTES) == (3000, 100_000)
+
+
 def test_quality_discriminant():
     from trailcube.llm import quality
 
