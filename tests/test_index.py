@@ -186,3 +186,10 @@ def test_sql_functions(spark):
     assert {r.trip_id for r in got.collect()} == {r.trip_id for r in want.collect()}
     assert spark.sql("SELECT box_overlaps(0, 0, 2, 2, 2, 2, 3, 3) AND slot_of(TIMESTAMP'2024-01-01 00:00:00', 7) = 0 AS ok").first().ok
     assert [tuple(r) for r in spark.sql("SELECT * FROM walk_leg(1, 1, 3, 0, 10)").collect()] == [(0, 44), (1, 48), (2, 55)]
+
+
+def test_unknown_compression_modes_are_refused():
+    from trailcube.operators import compress
+
+    with pytest.raises(ValueError):
+        compress.compress_trips(None, None, mode="cells")

@@ -38,6 +38,8 @@ def allowed_pairs(h: Hierarchy, depth_cap: int | None = None, span_cap: int | No
 def compress_trips(steps: DataFrame, h: Hierarchy, mode: str = "auto", piece: bool = False, **caps) -> DataFrame:
     """Steps over base arcs and shortcuts; of a merged run the first entry and the last exit time stay. piece: never
     merge across the piece numbers of the steps (column ``piece``)."""
+    if mode not in ("none", "auto", "stack", "rounds"):
+        raise ValueError(f"unknown mode {mode!r}")
     if mode == "none":
         return steps.select("trip_id", "pos", "arc_id", "t_in", "t_out")
     pairs = allowed_pairs(h, **caps)
