@@ -145,6 +145,16 @@ def test_sharding(spark, docs):
     assert null.size == 1 and null.text_crc32 == 0 and sharding.shard(empty(docs))[0].count() == 0
 
 
+def test_shard_joins_the_stored_map(spark, docs, tmp_path):
+    from trailcube.llm import sharding
+
+    out, first = sharding.shard(docs, 3, 64, str(tmp_path / "map"))
+    stored = {r.vslot: r.shard for r in sharding.load_map(spark, str(tmp_path / "map")).collect()}
+    assert stored == first.shard_of and all(stored[r.vslot] == r.shard for r in out.collect())
+    sharding.save_map(spark, first.grow(), str(tmp_path / "map"))
+    assert {r.version for r in sharding.load_map(spark, str(tmp_path / "map")).collect()} == {2}
+
+
 def test_slot_map_versions(spark, tmp_path):
     from trailcube.llm import sharding
 

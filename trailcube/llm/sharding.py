@@ -12,12 +12,13 @@ result. A single record larger than a shard's share: it stands alone in its slot
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import table, text_bytes
+from trailcube.llm.common import shared_dir, table, text_bytes
 
 N_SLOTS = 8192
 N_SHARDS = 8
@@ -141,16 +142,19 @@ def load_map(spark: SparkSession, path: str, version: int | None = None) -> Data
     return rows.filter(F.col("version") == version)
 
 
-def shard(docs: DataFrame, n_shards: int = N_SHARDS, n_slots: int = N_SLOTS) -> tuple[DataFrame, SlotMap]:
+def shard(docs: DataFrame, n_shards: int = N_SHARDS, n_slots: int = N_SLOTS, path: str | None = None) -> tuple[DataFrame, SlotMap]:
     """Rows (doc_id, size, text_crc32, vslot, shard, slot) and the map: shards of near-equal bytes; slot numbers the
-    rows of a shard without gaps (virtual slots one after the other, rows of one by doc_id)."""
+    rows of a shard without gaps (virtual slots one after the other, rows of one by doc_id). The map is stored under ``path`` (a new folder in the
+    shared one by default), where rebalancing appends further versions, and joined as loaded."""
     from pyspark.sql import Window
 
     spark = docs.sparkSession
     rows = slotted(docs, n_slots)
     loads = [(r.vslot, r.bytes, r.rows) for r in slot_loads(rows).collect()]  # n_slots rows at most
     slot_map = SlotMap.build(loads, n_shards, n_slots)
-    held = spark.createDataFrame(slot_map.rows(), MAP_SCHEMA).select("vslot", "shard", "first")
+    path = path or f"{shared_dir(spark)}/slot-map-{uuid.uuid4().hex}"
+    save_map(spark, slot_map, path)
+    held = load_map(spark, path, slot_map.version).select("vslot", "shard", "first")
     at = F.row_number().over(Window.partitionBy("vslot").orderBy("doc_id", "text_crc32", "size"))
     out = rows.withColumn("at", at).join(F.broadcast(held), "vslot")
     return out.select("doc_id", "size", "text_crc32", "vslot", "shard", (F.col("first") + F.col("at") - 1).alias("slot")), slot_map
