@@ -384,6 +384,10 @@ class TextEncoder:
             if (self.special and "<|" in text and self.special.search(text)) or self.wide_blank(text):
                 slow[d] = self.encode_whole(text)
         starts, ends = self._chunks(raw, offsets)
+        if slow:  # their chunks may hold or end in wide blanks, which the table of chunks knows nothing of
+            doc = np.searchsorted(offsets, starts, side="right") - 1
+            quick = ~np.isin(doc, np.fromiter(slow, np.int64, len(slow)))
+            starts, ends = starts[quick], ends[quick]
         hashes = span_hashes(raw, starts, ends)
         rows = self.table.get(hashes)
         new = np.flatnonzero(rows < 0)

@@ -501,7 +501,8 @@ def training_rows(docs: DataFrame, labels: DataFrame, label: str, usable: Column
 
 
 def fit_in_task(rows: DataFrame, fit_on: Callable[[list[bytes], np.ndarray], object]) -> object:
-    """Fit a model on a bounded sample inside one task, so that the driver holds the model only."""
+    """Fit a model on a bounded sample inside one task, so that the driver holds the model only. Without any row there is
+    no task, and the model of no rows is made here."""
     import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -514,7 +515,8 @@ def fit_in_task(rows: DataFrame, fit_on: Callable[[list[bytes], np.ndarray], obj
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], names=["model"])
 
     arrow_rows(rows.sparkSession)
-    return pickle.loads(rows.repartition(1).mapInArrow(run, "model binary").first().model)
+    found = rows.repartition(1).mapInArrow(run, "model binary").first()
+    return pickle.loads(found.model) if found is not None else fit_on([], np.zeros(0, np.int64))
 
 
 def train(docs: DataFrame, labels: DataFrame) -> ToxicModel:
