@@ -25,7 +25,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import Scratch, arrow_rows, table
+from trailcube.llm.common import Scratch, arrow_rows, table, tidy
 from trailcube.llm.embedding_dedup import usable
 
 BOOKS, WORDS, BEAM = 16, 256, 4
@@ -115,7 +115,7 @@ def fit_in_task(sample: DataFrame) -> Codebooks:
         books = fit(np.concatenate([unit_rows(b.column(0)) for b in batches if len(b)]))
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(books)], pa.binary())], names=["books"])
 
-    return pickle.loads(sample.repartition(1).mapInArrow(run, "books binary").first().books)
+    return pickle.loads(sample.repartition(1).mapInArrow(tidy(run), "books binary").first().books)
 
 
 def build_index(vectors: DataFrame, books: Codebooks) -> DataFrame:
@@ -131,7 +131,7 @@ def build_index(vectors: DataFrame, books: Codebooks) -> DataFrame:
                 ids = part.column(0).to_numpy().astype(np.int64)
                 yield pa.RecordBatch.from_arrays([pa.array([int(ids[0])]), pa.array([ids.tobytes()], pa.binary()), pa.array([codes.tobytes()], pa.binary()), pa.array([norms.tobytes()], pa.binary())], names=["chunk", "ids", "codes", "norms"])
 
-    return vectors.select("vec_id", "vector").mapInArrow(run, "chunk long, ids binary, codes binary, norms binary")
+    return vectors.select("vec_id", "vector").mapInArrow(tidy(run), "chunk long, ids binary, codes binary, norms binary")
 
 
 def pack_queries(queries: DataFrame, n_blocks: int) -> DataFrame:
@@ -205,7 +205,7 @@ def candidates(index: DataFrame, queries: DataFrame, books: Codebooks, n_blocks:
     spread = spread.select("grp", "ids", "codes", "norms", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_blocks - 1).cast("long"))).alias("block"))
     asked = queries.select("block", "qids", "qvecs", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_groups - 1).cast("long"))).alias("grp"))
     met = asked.hint("shuffle_merge").join(spread, ["block", "grp"]).select("block", "grp", "qids", "qvecs", "ids", "codes", "norms")
-    return met.mapInArrow(run, "query_id long, vec_id long, estimate double")
+    return met.mapInArrow(tidy(run), "query_id long, vec_id long, estimate double")
 
 
 def cosine(a: str, b: str) -> F.Column:

@@ -30,13 +30,15 @@ import numpy as np
 import regex
 from pyspark.sql import DataFrame, SparkSession
 
-from trailcube.llm.common import arrow_rows, table
+from trailcube.llm.common import arrow_rows, table, tidy
 from trailcube.llm.textscan import HashRows, slices, span_hashes, text_buffers, word_spans
 
 NEVER = np.int64(1 << 40)
 LONG_WORD = 192
 #: Bounds of what a worker remembers; beyond them it starts afresh.
-MOST_CHUNKS, MOST_WORDS = 1_500_000, 200_000
+MOST_CHUNKS, MOST_WORDS = 600_000, 100_000
+#: New chunks that are split and coded together, and bytes of text that are looked at together.
+LEARN_STEP, SLICE = 30_000, 1_000_000
 
 # The pre-splitting patterns of the two public tokenizer files.
 SPACE = r"\t-\r \x85\xa0  -     　"
@@ -293,9 +295,9 @@ class TextEncoder:
         self.drops_space, self.most_chunks = drops_space, most_chunks
         self.wide_blank = regex.compile(rf"[{SPACE}--[\t-\r ]]", regex.V1).search
         self.special = regex.compile("(" + "|".join(map(regex.escape, self.automaton.specials)) + ")") if self.automaton.specials else None
-        self._forget()
+        self.forget()
 
-    def _forget(self) -> None:
+    def forget(self) -> None:
         self.table, self.words = HashRows(), {}
         self.ids, self.used = np.zeros(1 << 16, np.uint32), 0
         self.first, self.size, self.rows = np.zeros(1 << 15, np.int64), np.zeros(1 << 15, np.int64), 0
@@ -375,7 +377,7 @@ class TextEncoder:
     def encode(self, raw: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
         """Ids (uint32) of each text of a byte buffer."""
         if self.rows > self.most_chunks:
-            self._forget()
+            self.forget()
         slow: dict[int, bytes] = {}
         hard = (raw == 0xC2) | ((raw >= 0xE1) & (raw <= 0xE3))
         hard[:-1] |= (raw[:-1] == 0x3C) & (raw[1:] == 0x7C)
@@ -393,7 +395,9 @@ class TextEncoder:
         new = np.flatnonzero(rows < 0)
         if len(new):
             fresh, first = np.unique(hashes[new], return_index=True)
-            self._learn(raw, starts[new[first]], ends[new[first]], fresh)
+            for lo in range(0, len(fresh), LEARN_STEP):
+                part = new[first[lo : lo + LEARN_STEP]]
+                self._learn(raw, starts[part], ends[part], fresh[lo : lo + LEARN_STEP])
             rows[new] = self.table.get(hashes[new])
         size = self.size[rows]
         upto = np.concatenate(([0], np.cumsum(size)))
@@ -435,7 +439,7 @@ def encode_decode(docs: DataFrame, path: str, keep_ids: bool = False) -> DataFra
         enc = encoder(path, False)
         for batch in batches:
             raw, offsets = text_buffers(batch.column(1))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, SLICE):
                 ids = enc.encode(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                 data = [x.astype("<u4").tobytes() for x in ids]
                 cols = [
@@ -450,7 +454,7 @@ def encode_decode(docs: DataFrame, path: str, keep_ids: bool = False) -> DataFra
 
     arrow_rows(docs.sparkSession)
     schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<long>" * keep_ids
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run, lambda: encoder(path, False).forget()), schema)
 
 
 def op9_bpe_automaton(spark: SparkSession, sf_dir: str) -> DataFrame:

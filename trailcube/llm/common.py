@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import atexit
-import tempfile
+import ctypes
+import gc
 import uuid
+from collections.abc import Callable, Iterator
 from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -29,13 +31,42 @@ def arrow_rows(spark: SparkSession, rows: int = ARROW_ROWS) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(rows))
 
 
+def give_back() -> None:
+    """Return freed memory of this worker process to the system."""
+    gc.collect()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def tidy(run: Callable[[Iterator], Iterator], forget: Callable[[], None] | None = None) -> Callable[[Iterator], Iterator]:
+    """A function of batches that leaves its worker process small: workers are reused by later stages, whose memory
+    must not come on top of what this one remembers. forget: drops what outlives the task."""
+
+    def whole(batches: Iterator) -> Iterator:
+        try:
+            yield from run(batches)
+        finally:
+            if forget:
+                forget()
+            give_back()
+
+    return whole
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or, in a local session without it, a temporary
+    one. On a cluster a folder of the driver alone is refused."""
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
         jdir = spark.sparkContext._jsc.sc().getCheckpointDir()
         if jdir.isDefined():
             return jdir.get()
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        import tempfile
+
         found = tempfile.mkdtemp(prefix="trailcube-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -115,9 +146,9 @@ def components(spark: SparkSession, edges: DataFrame, scratch: Scratch, name: st
     return now.select(F.col("a").alias("node"), F.col("b").alias("root"))
 
 
-def with_text(docs: DataFrame, change) -> DataFrame:
+def with_text(docs: DataFrame, change, forget: Callable[[], None] | None = None) -> DataFrame:
     """All columns of the documents, batch by batch: change(text column) gives (rows to keep or None, new text column
-    or None). Only the text column is looked at; n_chars, where there is one, follows a new text."""
+    or None). Only the text column is looked at; n_chars, where there is one, follows a new text. forget: see tidy."""
     import pyarrow as pa
     import pyarrow.compute as pc
 
@@ -136,4 +167,4 @@ def with_text(docs: DataFrame, change) -> DataFrame:
             yield out.filter(pa.array(keep)) if keep is not None else out
 
     arrow_rows(docs.sparkSession)
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tidy(run, forget), docs.schema)

@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import Scratch, arrow_rows, components, table
+from trailcube.llm.common import Scratch, arrow_rows, components, table, tidy
 from trailcube.llm.lattice import near_cells
 from trailcube.llm.textscan import U, mix
 
@@ -88,7 +88,7 @@ def hashed(classes: DataFrame) -> DataFrame:
                 cols = [batch.column(0).take(take), batch.column(1).take(take), pa.array([r.tobytes() for r in x], pa.binary()), pa.array([r.tobytes() for r in cells], pa.binary()), pa.array(list(np.unique(r).view(np.int64) for r in cells), pa.list_(pa.int64()))]
                 yield pa.RecordBatch.from_arrays(cols, names=["vid", "size", "unit", "cells", "buckets"])
 
-    return classes.mapInArrow(run, "vid long, size long, unit binary, cells binary, buckets array<long>")
+    return classes.mapInArrow(tidy(run), "vid long, size long, unit binary, cells binary, buckets array<long>")
 
 
 def first_meeting(a: np.ndarray, b: np.ndarray, here: np.ndarray) -> np.ndarray:
@@ -184,7 +184,7 @@ def links_in_cells(rows: DataFrame, threshold: float) -> DataFrame:
         if held is not None:
             yield from emit(held)
 
-    return rows.mapInArrow(run, "vid long, other long, n long")
+    return rows.mapInArrow(tidy(run), "vid long, other long, n long")
 
 
 def near_duplicates(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

@@ -21,8 +21,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.bpe import encoder, vocabulary
-from trailcube.llm.common import arrow_rows, table
+from trailcube.llm.bpe import SLICE, encoder, vocabulary
+from trailcube.llm.common import arrow_rows, table, tidy
 from trailcube.llm.textscan import slices, text_buffers
 
 CAPACITY = 4096
@@ -42,7 +42,7 @@ def token_pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: i
         for batch in batches:
             raw, offsets = text_buffers(batch.column(1))
             doc_ids = batch.column(0)
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, SLICE):
                 rows: list[tuple] = []
                 who = []
                 for d, ids in enumerate(enc.encode(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]), lo):
@@ -62,7 +62,7 @@ def token_pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: i
 
     arrow_rows(docs.sparkSession)
     schema = "doc_id long, piece int, start long, length long, ids_crc32 long" + ", ids array<int>" * keep_ids
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run, lambda: encoder(path, True).forget()), schema)
 
 
 def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], score: str = "norm") -> tuple[np.ndarray, np.ndarray]:

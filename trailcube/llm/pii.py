@@ -30,7 +30,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import Scratch, arrow_rows, table, with_text
+from trailcube.llm.common import Scratch, arrow_rows, table, tidy, with_text
 from trailcube.llm.textscan import text_buffers
 
 KEY = b"surrogate key of this corpus; production keys come from a secret store"
@@ -360,7 +360,7 @@ def surrogate_pairs(docs: DataFrame, key: bytes = KEY) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array([p[j] for p in pairs], pa.string()) for j in range(3)], names=names)
 
     arrow_rows(docs.sparkSession)
-    return docs.select("text").mapInArrow(run, "kind string, original string, surrogate string").distinct()
+    return docs.select("text").mapInArrow(tidy(run), "kind string, original string, surrogate string").distinct()
 
 
 def rekeyed(docs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
@@ -414,7 +414,7 @@ def surrogates(docs: DataFrame, key: bytes = KEY, instead: Exceptions | None = N
 
     arrow_rows(docs.sparkSession)
     schema = "doc_id long, text string, n_entities long, entities array<struct<kind: string, start: int, original: string, surrogate: string>>"
-    return docs.select("doc_id", "text").mapInArrow(run, schema)
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), schema)
 
 
 def replace_entities(docs: DataFrame, key: bytes = KEY) -> DataFrame:

@@ -23,7 +23,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import arrow_rows, table
+from trailcube.llm.common import arrow_rows, table, tidy
 from trailcube.llm.textscan import slices, span_hashes, text_buffers, word_spans
 from trailcube.llm.toxicity import fit_in_task, fold, logistic, training_rows
 
@@ -207,7 +207,7 @@ def quality_scores(docs: DataFrame, model: QualityModel) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(score)], names=["doc_id", "score"])
 
     arrow_rows(docs.sparkSession)
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, score double")
 
 
 def op8_quality(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -30,7 +30,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import arrow_rows, table, with_text
+from trailcube.llm.common import arrow_rows, give_back, table, tidy, with_text
 from trailcube.llm.textscan import HashRows, long_span_hashes, lower_ascii, slices, span_hashes, text_buffers, word_spans
 
 WINDOW, DECAY = 6, 0.6
@@ -47,8 +47,10 @@ SKIP = 3
 JOINED = 0.5
 #: Likewise for words of clean training documents with a character left out.
 UNDONE = 0.5
-#: What a worker remembers of words.
-MOST_WORDS = 1_500_000
+#: What a worker remembers of words, and how many new ones it compares at once.
+MOST_WORDS, WORD_STEP = 700_000, 8192
+#: Bytes of text that are looked at together.
+SLICE = 500_000
 
 
 def patterns() -> list[tuple[tuple[int, int, int, int], float]]:
@@ -64,8 +66,8 @@ def patterns() -> list[tuple[tuple[int, int, int, int], float]]:
 PATTERNS = patterns()
 
 
-def word_grams(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(word, gram, weight) of all gapped grams of the words raw[start:end], each behind a boundary mark."""
+def marked_words(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """The words raw[start:end] in a row, each behind a boundary mark: bytes, first places, sizes, and the word of each place."""
     sizes = ends - starts + 1
     first = np.cumsum(sizes) - sizes
     total = int(sizes.sum())
@@ -74,16 +76,41 @@ def word_grams(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[n
     inner = np.ones(total, bool)
     inner[first] = False
     flat[inner] = raw[(np.arange(total) - first[word] - 1 + starts[word])[inner]]
-    left = sizes[word] - (np.arange(total) - first[word])
+    return flat, first, sizes, word
+
+
+def pattern_grams(flat: np.ndarray, at: np.ndarray, offsets: tuple[int, int, int, int]) -> np.ndarray:
+    _, a, b, c = offsets
+    return flat[at] << np.uint32(24) | flat[at + a] << np.uint32(16) | flat[at + b] << np.uint32(8) | flat[at + c]
+
+
+def word_grams(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(word, gram, weight) of all gapped grams of the words raw[start:end], each behind a boundary mark."""
+    flat, first, sizes, word = marked_words(raw, starts, ends)
+    left = sizes[word] - (np.arange(len(flat)) - first[word])
     words, grams, weights = [], [], []
-    for (_, a, b, c), weight in PATTERNS:
-        at = np.flatnonzero(left > c)
+    for offsets, weight in PATTERNS:
+        at = np.flatnonzero(left > offsets[-1])
         words.append(word[at])
-        grams.append(flat[at] << np.uint32(24) | flat[at + a] << np.uint32(16) | flat[at + b] << np.uint32(8) | flat[at + c])
+        grams.append(pattern_grams(flat, at, offsets))
         weights.append(np.full(len(at), weight, np.float32))
     return np.concatenate(words), np.concatenate(grams), np.concatenate(weights)
 
 
+def least_square(sizes: np.ndarray) -> np.ndarray:
+    """Squared norm of words of so many places (with the mark) whose grams are all different; others have more."""
+    return np.maximum(sum(weight * weight * np.maximum(sizes - offsets[-1], 0) for offsets, weight in PATTERNS), 1e-12)
+
+
+def gram_norms(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Norms of the words, equal grams of a word taken together."""
+    word, gram, weight = word_grams(raw, starts, ends)
+    key = word.astype(np.uint64) << np.uint64(32) | gram
+    seen, back = np.unique(key, return_inverse=True)
+    value = np.bincount(back, weight)
+    return np.sqrt(np.bincount((seen >> np.uint64(32)).astype(np.int64), value * value, minlength=len(starts)))
+
+
 def gram_vector(text: bytes) -> dict[int, float]:
     """Normalised grams of one string."""
     raw = np.frombuffer(text, np.uint8)
@@ -119,13 +146,16 @@ class Landmarks:
         for j, v in enumerate(vectors):
             for g, w in v.items():
                 self.matrix[place[g], j] = w
+        self.largest = self.matrix.max(axis=1, initial=0)
+        held, self.columns = np.nonzero(self.matrix)
+        self.first, self.values = np.searchsorted(held, np.arange(len(self.grams) + 1)), self.matrix[held, self.columns].astype(float)
         self.sieve = np.zeros(1 << 20, bool)
         self.sieve[self._place(self.grams)] = True
         self._forget()
 
     @staticmethod
     def _place(grams: np.ndarray) -> np.ndarray:
-        return ((grams.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(44)).astype(np.int64)
+        return (grams * np.uint32(0x9E3779B1)) >> np.uint32(12)
 
     def _forget(self) -> None:
         self.table = HashRows()
@@ -136,48 +166,46 @@ class Landmarks:
         return self.matrix.T @ self.matrix
 
     def similarities(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        """(words x landmarks) for distinct words."""
+        """(words x landmarks) for distinct words; rows that cannot reach FLOOR are left at 0."""
         out = np.zeros((len(starts), len(self.strings)), np.float32)
-        if not len(self.grams) or not len(starts):
-            return out
-        word, gram, weight = word_grams(raw, starts, ends)
-        hit = np.flatnonzero(self.sieve[self._place(gram)])
-        at = np.minimum(np.searchsorted(self.grams, gram[hit]), len(self.grams) - 1)
-        real = self.grams[at] == gram[hit]
-        hit, at = hit[real], at[real]
-        if not len(hit):
-            return out
-        order = np.argsort(word[hit], kind="stable")
-        hit, at = hit[order], at[order]
-        # a word's similarity is at most the weight of its hits, times the largest entries, over its own norm
-        lo = np.flatnonzero(np.concatenate(([True], word[hit][1:] != word[hit][:-1])))
-        touched = word[hit[lo]]
-        own = np.zeros(len(starts))
-        own[touched] = 1
-        on = own[word] > 0
-        key = np.sort(word[on].astype(np.uint64) << np.uint64(32) | gram[on])
-        # the norm without merging repeated grams is a lower bound, and exact for most words
-        square = np.bincount(word[on], np.square(weight[on]), minlength=len(starts))
-        if (key[1:] == key[:-1]).any():
-            key = word[on].astype(np.uint64) << np.uint64(32) | gram[on]
-            seen, back = np.unique(key, return_inverse=True)
-            value = np.bincount(back, weight[on])
-            square = np.bincount((seen >> np.uint64(32)).astype(np.int64), value * value, minlength=len(starts))
-        norm = np.sqrt(square)
-        bound = np.add.reduceat(weight[hit] * self.matrix.max(axis=1)[at], lo) / norm[touched]
-        good = np.repeat(bound >= FLOOR, np.diff(np.append(lo, len(hit))))
-        hit, at = hit[good], at[good]
-        if not len(hit):
+        for lo in range(0, len(starts) if len(self.grams) else 0, WORD_STEP):
+            part = slice(lo, lo + WORD_STEP)
+            out[part] = self._similarities(raw, starts[part], ends[part])
+        return out
+
+    def _similarities(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        out = np.zeros((len(starts), len(self.strings)), np.float32)
+        flat, first, sizes, word = marked_words(raw, starts, ends)
+        left = sizes[word] - (np.arange(len(flat)) - first[word])
+        words, places, weights = [], [], []
+        for offsets, weight in PATTERNS:
+            at = np.flatnonzero(left > offsets[-1])
+            gram = pattern_grams(flat, at, offsets)
+            hit = np.flatnonzero(self.sieve[self._place(gram)])
+            place = np.minimum(np.searchsorted(self.grams, gram[hit]), len(self.grams) - 1)
+            real = self.grams[place] == gram[hit]
+            words.append(word[at[hit[real]]])
+            places.append(place[real])
+            weights.append(np.full(len(words[-1]), weight))
+        word, at, weight = (np.concatenate(x) for x in (words, places, weights))
+        # a word's similarity is at most the weight of its hits, times their largest entries, over the norm that a word of its
+        # length has without repeated grams, which is the least
+        bound = np.bincount(word, weight * self.largest[at], minlength=len(starts)) / np.sqrt(least_square(sizes))
+        good = np.flatnonzero(bound >= FLOOR)
+        if not len(good):
             return out
-        lo = np.flatnonzero(np.concatenate(([True], word[hit][1:] != word[hit][:-1])))
-        cuts = np.append(lo, len(hit))
-        for k in range(0, len(lo), 20_000):
-            part = slice(cuts[k], cuts[min(k + 20_000, len(lo))])
-            who = word[hit[lo[k : k + 20_000]]]
-            out[who] = np.add.reduceat(weight[hit[part], None] * self.matrix[at[part]], lo[k : k + 20_000] - cuts[k], axis=0) / norm[who, None]
+        rank = np.full(len(starts), -1)
+        rank[good] = np.arange(len(good))
+        on = rank[word] >= 0
+        word, at, weight = rank[word[on]], at[on], weight[on]
+        many = np.diff(self.first)[at]
+        entry = np.repeat(self.first[at] - np.cumsum(many) + many, many) + np.arange(int(many.sum()))
+        cell = np.repeat(word, many) * len(self.strings) + self.columns[entry]
+        near = np.bincount(cell, np.repeat(weight, many) * self.values[entry], minlength=len(good) * len(self.strings))
+        out[good] = near.reshape(len(good), -1) / gram_norms(raw, starts[good], ends[good])[:, None]
         return out
 
-    def without_one(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step: int = 2000) -> np.ndarray:
+    def without_one(self, raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step: int = 1000) -> np.ndarray:
         """(words x landmarks): the largest similarity over the words with one inner character left out of the first 24."""
         out = np.zeros((len(starts), len(self.strings)), np.float32)
         for lo in range(0, len(starts), step):
@@ -292,19 +320,31 @@ class Landmarks:
         return doc[hit[lo]], near
 
 
+def _often(hashes: np.ndarray, bad: np.ndarray, least: int) -> np.ndarray:
+    """Which words are written at least so many times in toxic documents."""
+    seen, count = np.unique(hashes[bad], return_counts=True)
+    seen = seen[count >= least]
+    if not len(seen):
+        return np.zeros(len(hashes), bool)
+    return seen[np.minimum(np.searchsorted(seen, hashes), len(seen) - 1)] == hashes
+
+
 def choose_landmarks(raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray, count: int = LANDMARKS) -> list[bytes]:
     """Words and their beginnings (four bytes or more) that cover toxic documents, greedily, each document up to three
     times; a string that clean documents hold counts against itself."""
     starts, ends, first = word_spans(raw, offsets)
-    doc = np.repeat(np.arange(len(toxic)), np.diff(first))
+    starts, ends = starts.astype(np.int32), ends.astype(np.int32)  # the sample is bounded far below 2**31 bytes
+    doc = np.repeat(np.arange(len(toxic), dtype=np.int32), np.diff(first))
     n_pos, n_neg = max(1, int((toxic == 1).sum())), max(1, int((toxic == 0).sum()))
     strings: list[bytes] = []
     members: list[np.ndarray] = []
     spoiled: list[float] = []
     for size in (4, 5, 6, 7, 8, 10, 0):
-        on = np.flatnonzero(ends - starts >= max(size, 4))
-        a, b = starts[on], starts[on] + size if size else ends[on]
-        hashes = long_span_hashes(raw, a, b)
+        on = np.flatnonzero(ends - starts >= max(size, 4)).astype(np.int32)
+        hashes = long_span_hashes(raw, starts[on], starts[on] + size if size else ends[on])
+        often = _often(hashes, toxic[doc[on]] == 1, 3)
+        on = on[often]
+        a, b, hashes = starts[on], starts[on] + size if size else ends[on], hashes[often]
         order = np.lexsort((doc[on], hashes))
         hashes, docs = hashes[order], doc[on][order]
         new = np.ones(len(hashes), bool)
@@ -343,7 +383,7 @@ def choose_landmarks(raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray, co
 def unjoined(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray) -> np.ndarray:
     """Landmarks that no window of a clean training document comes near: ordinary words in a row do not make them."""
     free = np.ones(len(marks.strings), bool)
-    for lo, hi in slices(offsets):
+    for lo, hi in slices(offsets, SLICE):
         d, x = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words=False)
         free &= ~(x[toxic[d + lo] == 0] >= JOINED).any(axis=0)
     return free
@@ -368,11 +408,14 @@ def bent_similarities(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, to
     character or blank inserted at every inner place, and spaced out: examples of how insults are disguised."""
     starts, ends, first = word_spans(raw, offsets)
     doc = np.repeat(np.arange(len(toxic)), np.diff(first))
-    hashes, at, back = np.unique(long_span_hashes(raw, starts, ends), return_index=True, return_inverse=True)
-    pos = np.bincount(back, toxic[doc] == 1, minlength=len(hashes))
+    least = max(5, BENT_SHARE * (toxic == 1).sum())
+    hashes = long_span_hashes(raw, starts, ends)
+    often = np.flatnonzero(_often(hashes, toxic[doc] == 1, int(np.ceil(least))))
+    hashes, at, back = np.unique(hashes[often], return_index=True, return_inverse=True)
+    at, doc = often[at], doc[often]
     neg = np.bincount(back, toxic[doc] == 0, minlength=len(hashes))
     bent = []
-    for k in np.flatnonzero((pos >= max(5, BENT_SHARE * (toxic == 1).sum())) & (neg == 0)).tolist():
+    for k in np.flatnonzero(neg == 0).tolist():
         word = raw[starts[at[k]] : ends[at[k]]].tobytes()
         if len(word) >= 4:
             bent += [word[:j] + c + word[j:] for j in range(2, len(word)) for c in (b"-", b"x", b" ")] + [b" ".join(word[j : j + 1] for j in range(len(word)))]
@@ -450,10 +493,11 @@ def fit(texts: list[bytes], toxic: np.ndarray) -> ToxicModel:
     offsets = np.concatenate(([0], np.cumsum([len(t) for t in texts]))).astype(np.int64)
     raw = lower_ascii(np.frombuffer(b"".join(texts), np.uint8))
     strings = choose_landmarks(raw, offsets, toxic)
+    give_back()
     plain = Landmarks(strings)
     marks = Landmarks(strings, unjoined(plain, raw, offsets, toxic), unbent(plain, raw, offsets, toxic))
     doc, near = [], []
-    for lo, hi in slices(offsets):
+    for lo, hi in slices(offsets, SLICE):
         d, x = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
         doc.append(d + lo)
         near.append(x)
@@ -515,7 +559,7 @@ def fit_in_task(rows: DataFrame, fit_on: Callable[[list[bytes], np.ndarray], obj
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(model)], pa.binary())], names=["model"])
 
     arrow_rows(rows.sparkSession)
-    found = rows.repartition(1).mapInArrow(run, "model binary").first()
+    found = rows.repartition(1).mapInArrow(tidy(run), "model binary").first()
     return pickle.loads(found.model) if found is not None else fit_on([], np.zeros(0, np.int64))
 
 
@@ -532,12 +576,12 @@ def toxicity_scores(docs: DataFrame, model: ToxicModel) -> DataFrame:
         marks = model.scorer()
         for batch in batches:
             raw, offsets = text_buffers(batch.column(1))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, SLICE):
                 score = model.scores(marks, raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(score)], names=["doc_id", "score"])
 
     arrow_rows(docs.sparkSession)
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double")
+    return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, score double")
 
 
 def drop_toxic(docs: DataFrame, model: ToxicModel, threshold: float = 0.5) -> DataFrame:
@@ -547,10 +591,10 @@ def drop_toxic(docs: DataFrame, model: ToxicModel, threshold: float = 0.5) -> Da
     def change(column):
         marks = state.setdefault("marks", model.scorer()) if "marks" not in state else state["marks"]
         raw, offsets = text_buffers(column)
-        parts = [model.scores(marks, raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]) for lo, hi in slices(offsets)]
+        parts = [model.scores(marks, raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]) for lo, hi in slices(offsets, SLICE)]
         return (np.concatenate(parts) if parts else np.zeros(0)) < threshold, None
 
-    return with_text(docs, change)
+    return with_text(docs, change, state.clear)
 
 
 def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
