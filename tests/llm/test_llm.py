@@ -95,11 +95,16 @@ def test_near_copies_of_one_text_in_large_groups(spark):
 def test_line_dedup(spark, docs):
     from trailcube.llm import line_dedup
 
-    out = {(r.doc_id, r.text): r for r in line_dedup.strip_common(docs).collect()}
-    assert line_dedup.strip_common(docs).columns[: len(docs.columns)] == docs.columns
+    rows = line_dedup.stripped(docs).select("row.doc_id", "text", "n_lines", "n_dropped").collect()
+    out = {(r.doc_id, r.text): r for r in rows}
+    assert line_dedup.strip_common(docs).columns == docs.columns and len(rows) == docs.count()
     assert all((100 + k, f"own {k} text") in out for k in range(12))
-    assert out[4, None]["__n_lines"] == 1 and out[5, ""]["__n_dropped"] == 0 and (6, " \t \n ") in out
+    assert out[4, None].n_lines == 1 and out[5, ""].n_dropped == 0 and (6, " \t \n ") in out
     assert line_dedup.strip_common(empty(docs)).count() == 0
+    # twelve equal rows are twelve documents; columns of any name pass through
+    same = spark.createDataFrame([(1, "Foo É\n\n  foo é ", k, "x") for k in range(12)], "doc_id long, text string, __lines long, `a.b` string")
+    cut = line_dedup.strip_common(same)
+    assert cut.columns == same.columns and {r.text for r in cut.collect()} == {""} and sorted(r["__lines"] for r in cut.collect()) == list(range(12))
 
 
 def test_line_dedup_matches_sql(spark, duck):
@@ -114,11 +119,29 @@ def test_runs_admit_each_line_once(spark, docs):
     from trailcube.llm import line_dedup
     from trailcube.llm.common import Scratch
 
-    runs = line_dedup.LineRuns(spark, Scratch(spark, "t"), fanout=2)
-    lines = line_dedup.keyed_lines(docs, 3)
-    fresh = [runs.admit(lines.filter(F.col("batch") == b)).select("h1").distinct().count() for b in range(3)]
-    assert sum(fresh) == lines.select("h1").distinct().count()
-    assert runs.admit(lines.filter("batch = 0")).count() == 0 and max(level for level, _ in runs.runs) >= 1
+    runs = line_dedup.LineRuns(spark, Scratch(spark, "t"))
+    keys = line_dedup.document_keys(docs, 3)
+    fresh = [runs.admit(keys.filter(F.col("batch") == b)).count() for b in range(3)]
+    assert sum(fresh) == keys.select("h1", "h2").distinct().count()
+    assert runs.admit(keys.filter("batch = 0")).count() == 0 and max(level for level, _ in runs.runs) >= 1 and runs.settled
+    runs.close()
+
+
+def test_runs_count_as_one_grouping_does(spark, docs):
+    from trailcube.llm import line_dedup
+    from trailcube.llm.common import Scratch
+
+    rows = spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text")
+    keys = line_dedup.document_keys(rows, 7).persist()
+    runs = line_dedup.LineRuns(spark, Scratch(spark, "t"), min_docs=4)
+    for b in range(7):
+        runs.add(keys.filter(F.col("batch") == b).groupBy("h1", "h2").agg(F.count("*").alias("n_docs")))
+    assert len({level for level, _ in runs.runs}) > 1
+    plan = runs._pair(runs.runs[0][1], runs.runs[1][1])._jdf.queryExecution().toString()
+    assert "Exchange" not in plan
+    want = {(r.h1, r.h2) for r in keys.groupBy("h1", "h2").count().filter("count >= 4").collect()}
+    assert want and {(r.h1, r.h2) for r in runs.common().collect()} == want
+    runs.close()
 
 
 def test_sharding(spark, docs):
