@@ -72,6 +72,14 @@ def test_ngram_join_on_table(spark):
     assert got == brute_classes([(r.doc_id, r.text) for r in table.collect()])
 
 
+def test_join_and_dedup_match_sql(spark, duck):
+    from trailcube.llm import embedding_dedup, ngram_join
+
+    for query, sql, cols in ((ngram_join.op2_ngram_join, ngram_join.OP2_SQL, ["doc_id", "n_shingles", "component_id", "class_id"]), (embedding_dedup.op1_embedding_dedup, embedding_dedup.OP1_SQL, ["vec_id", "n_links", "component_id", "kept"])):
+        got = sorted(tuple(r[c] for c in cols) for r in query(spark, SF).collect())
+        assert got == sorted(duck.sql(sql).select(*cols).fetchall())
+
+
 def test_near_copies_of_one_text_in_large_groups(spark):
     """Hundreds of near copies around one text, in chunks of a few: components as by brute force."""
     from trailcube.llm import ngram_join
@@ -84,11 +92,17 @@ def test_near_copies_of_one_text_in_large_groups(spark):
         for k in rng.choice(120, rng.integers(0, 9), replace=False):
             w[k] = f"x{d}-{k}"
         rows.append((d, " ".join(w)))
-    old, ngram_join.CHUNK = ngram_join.CHUNK, 16
+    # a chain of texts that drifts away from the base: linked to neighbours, not to the leader
+    w = list(base)
+    for d in range(150, 190):
+        for k in rng.choice(120, 2, replace=False):
+            w[k] = f"y{d}-{k}"
+        rows.append((d, " ".join(w)))
+    old, (ngram_join.CHUNK, ngram_join.STAR) = (ngram_join.CHUNK, ngram_join.STAR), (16, 8)
     try:
         got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     finally:
-        ngram_join.CHUNK = old
+        ngram_join.CHUNK, ngram_join.STAR = old
     assert got == brute_classes(rows)
 
 
@@ -231,16 +245,45 @@ def test_packing(spark, docs):
     assert len(by) <= sum(r.length for r in rows) / 4096 + 1
 
 
+def brute_fit(lengths, cap, score):
+    """Best fit by plain loops over all bins."""
+    from trailcube.llm.packing import TILE
+
+    bins, where = [], [0] * len(lengths)
+    for k in sorted(range(len(lengths)), key=lambda k: -lengths[k]):
+        item = (int(lengths[k]), 1, (-(-int(lengths[k]) // TILE)) ** 2)
+        best, at = None, None
+        for b, left in enumerate(bins):
+            if all(x >= y for x, y in zip(left, item, strict=True)):
+                if score == "norm":
+                    value = sum(((x - y) / c) ** 2 for x, y, c in zip(left, item, cap, strict=True))
+                else:
+                    value = -sum(x * y / c / c for x, y, c in zip(left, item, cap, strict=True))
+                if best is None or value < best - 1e-12:
+                    best, at = value, b
+        if at is None:
+            bins.append(list(cap))
+            at = len(bins) - 1
+        bins[at] = [x - y for x, y in zip(bins[at], item, strict=True)]
+        where[k] = at
+    return where, bins
+
+
 @pytest.mark.parametrize("score", ["norm", "dot"])
-def test_vector_capacities_hold(score):
-    from trailcube.llm.packing import best_fit
-
-    lengths = np.random.default_rng(5).integers(1, 1500, 600)
-    bins, _ = best_fit(lengths, (4096, 5, 3e6), score)
-    for b in np.unique(bins):
-        mine = lengths[bins == b]
-        assert mine.sum() <= 4096 and len(mine) <= 5 and np.square(mine.astype(float)).sum() <= 3e6 + 1500**2
-    assert len(np.unique(best_fit(lengths, (4096, 4096, 1e12), score)[0])) <= lengths.sum() / 4096 * 1.03 + 1
+def test_vector_capacities_hold_and_bind(score):
+    from trailcube.llm import packing
+
+    rng = np.random.default_rng(5)
+    for lengths, cap in ((rng.integers(1, 1500, 400), (4096, 5, 300)), (rng.integers(1, 6, 3000), (4096, 512, 1024)), (np.concatenate(([3900, 3000, 2500], rng.integers(1, 3, 2500))), (4096, 512, 1024))):
+        bins, _ = packing.best_fit(lengths, cap, score)
+        docs, cost, tokens = (np.bincount(bins, w) for w in (np.ones(len(lengths)), packing.attention_cost(lengths), lengths))
+        assert docs.max() <= cap[1] and cost.max() <= cap[2] and tokens.max() <= cap[0]
+        assert docs.max() == cap[1] or cost.max() == cap[2]  # another capacity than tokens decides
+        _, brute = brute_fit(lengths, cap, score)
+        assert abs(len(brute) - len(docs)) <= 0.02 * len(brute)
+    assert len(np.unique(packing.best_fit(rng.integers(1, 1500, 600), (4096, 4096, 1e12), score)[0])) <= 600 * 750 / 4096 * 1.06 + 1
+    with pytest.raises(ValueError):
+        packing.pack(None, max_cost=5)
 
 
 def test_pii(spark, docs):

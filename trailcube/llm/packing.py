@@ -1,7 +1,9 @@
 """Vector best-fit packing of documents into sequences.
 
-An item has three weights: tokens, one document, and attention cost (the square of its length); a bin has a residual
-capacity in each. Items go largest first. Of the bins that hold the item under every constraint, the one with the best
+An item has three weights: tokens, one document, and attention cost (the tiles of TILE x TILE scores that its own block of
+the attention matrix needs); a bin has a residual capacity in each: CAPACITY tokens, MAX_DOCS documents (position resets and
+mask boundaries that a training step reserves), and the tiles of one full sequence. Bins of many short documents run out of
+documents or, beside a long one, of tiles before they run out of tokens. Items go largest first. Of the bins that hold the item under every constraint, the one with the best
 score takes it: ``norm`` leaves the least weighted residual, ``dot`` has the largest weighted product of item and
 residual (so bins are filled in the direction in which they are still open). Weights are the inverse capacities.
 
@@ -26,6 +28,7 @@ from trailcube.llm.common import arrow_rows, table, tidy
 from trailcube.llm.textscan import slices, text_buffers
 
 CAPACITY = 4096
+MAX_DOCS, TILE = 512, 128
 END_ID = 1
 GROUP_ITEMS = 16_384
 
@@ -65,10 +68,15 @@ def token_pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: i
     return docs.select("doc_id", "text").mapInArrow(tidy(run, lambda: encoder(path, True).forget()), schema)
 
 
+def attention_cost(lengths: np.ndarray) -> np.ndarray:
+    return np.square(np.ceil(np.asarray(lengths, float) / TILE))
+
+
 def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], score: str = "norm") -> tuple[np.ndarray, np.ndarray]:
     """Bin and offset of each item. capacity: tokens, documents, attention cost."""
     cap = np.array(capacity, float)
     order = np.argsort(-lengths, kind="stable")
+    cost = attention_cost(lengths)
     bins, offsets = np.empty(len(lengths), np.int64), np.empty(len(lengths), np.int64)
     residual = np.zeros((1024, 3))
     open_ids = np.zeros(1024, np.int64)
@@ -76,7 +84,7 @@ def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], score: s
     smallest = float(lengths.min()) if len(lengths) else 0.0
     for k in order.tolist():
         size = float(lengths[k])
-        item = np.array([size, 1.0, min(size * size, cap[2])])
+        item = np.array([size, 1.0, cost[k]])
         rest = residual[:n_open] - item
         fits = np.flatnonzero((rest >= 0).all(axis=1))
         if len(fits):
@@ -94,17 +102,19 @@ def best_fit(lengths: np.ndarray, capacity: tuple[float, float, float], score: s
             n_open, made = n_open + 1, made + 1
         bins[k], offsets[k] = open_ids[at], int(cap[0] - residual[at, 0])
         residual[at] -= item
-        if residual[at, 0] < smallest or residual[at, 1] < 1:  # full: no item can follow
+        if residual[at, 0] < smallest or residual[at, 1] < 1 or residual[at, 2] < 1:  # full: no item can follow
             n_open -= 1
             residual[at], open_ids[at] = residual[n_open], open_ids[n_open]
     return bins, offsets
 
 
-def pack(pieces: DataFrame, capacity: int = CAPACITY, max_docs: int | None = None, max_cost: float | None = None, score: str = "norm", group_items: int = GROUP_ITEMS) -> DataFrame:
+def pack(pieces: DataFrame, capacity: int = CAPACITY, max_docs: int = MAX_DOCS, max_cost: float | None = None, score: str = "norm", group_items: int = GROUP_ITEMS) -> DataFrame:
     """Pieces with (sequence_id, offset). Full pieces are sequences of their own and skip the search."""
     import pyarrow as pa
 
-    caps = (float(capacity), float(max_docs or capacity), float(max_cost or capacity * capacity))
+    caps = (float(capacity), float(max_docs), float(max_cost or attention_cost(capacity)))
+    if caps[2] < attention_cost(capacity):
+        raise ValueError("a full piece needs more tiles than max_cost")
     n = pieces.count()
     groups = max(1, -(-n // group_items))
 
