@@ -1,10 +1,10 @@
 """PII surrogates: detected entities get keyed replacements of the same type and format.
 
 An entity is a format (which alphabet each of its places draws from) and a number (its digits over these alphabets).
-A keyed permutation of that number range, made of Feistel rounds with cycle walking, gives the replacement. So one
+The key comes from the session (KEY_SETTING), never from the source. A keyed permutation of that number range, made of Feistel rounds with cycle walking, gives the replacement. So one
 original always has one surrogate, in all documents and runs with the same key (coreference), two originals of one
 format never share one (distinctness), no original stays as it is, and length, case, script, separators, country code,
-card issuer digit, Luhn validity, address class, top-level domain and the mail domain's identity are kept. Names after
+card issuer digit, Luhn and IBAN validity, address class, top-level domain and the mail domain's identity are kept. Names after
 a title keep the title, their script, vowel pattern and last letter, which carries gender in the languages at hand; other
 mentions of their words in the same document are replaced alike.
 ``rekeyed`` checks the pairs of the whole corpus before any text is changed: where a surrogate stands for two originals,
@@ -20,6 +20,7 @@ from __future__ import annotations
 import hashlib
 import hmac
 import random
+import secrets
 import unicodedata
 from bisect import bisect_left
 from collections.abc import Callable, Iterator
@@ -33,7 +34,8 @@ from pyspark.sql import functions as F
 from trailcube.llm.common import Scratch, arrow_rows, table, tidy, with_text
 from trailcube.llm.textscan import text_buffers
 
-KEY = b"surrogate key of this corpus; production keys come from a secret store"
+#: The session setting that holds the key of the corpus; without it every run draws a key of its own.
+KEY_SETTING = "spark.trailcube.pii.key"
 ROUNDS = 8
 SMALL = 4096
 #: Entities that may be made anew after the collision check (the formats leave none but by accident), and how often.
@@ -64,7 +66,7 @@ RULES: list[tuple[str, str]] = [
     ("ip", r"(?<![\w.])(?:(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)\.){3}(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)(?![\w]|\.\d)"),
     ("phone", r"(?<![\w+])\+1[ .-]?(?:\(\d{3}\)|\d{3})[ .-]?\d{3}[ .-]?\d{4}(?!\w)|(?<![\w+])\+\d{1,3}[ .-]?(?:\(\d{2,4}\)|\d{2,4})(?:[ .-]?\d{2,4}){2,4}(?!\w)|(?<![\w+.-])(?:\(\d{3}\) ?|\d{3}[-.])\d{3}[-.]\d{4}(?!\w)"),
     ("ssn", r"(?<![\w-])(?!000|666|9)\d{3}-(?!00)\d{2}-(?!0000)\d{4}(?![\w-])"),
-    ("iban", r"(?<!\w)[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?!\w)"),
+    ("iban", r"(?<!\w)[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?!\w)"),
     ("name", rf"(?<!\w)(?:(?:{TITLES})(?!\w)\.?{GAP})++\K{NAME}"),
 ]
 FIND = regex.compile("|".join(f"(?P<{kind}{k}>{rule})" for k, (kind, rule) in enumerate(RULES)))
@@ -152,10 +154,18 @@ def _letter(ch: str) -> str | None:
     return LOWER if ch in LOWER else UPPER if ch in UPPER else None
 
 
+def _cased(text: str, key: bytes, tweak: str) -> str:
+    """Texts that differ in case only get surrogates that differ in the same places only."""
+    low = text.lower()
+    new = replace_places(low, [_plain(c) for c in low], key, tweak)
+    return "".join(n.upper() if c.isupper() else n for n, c in zip(new, text, strict=True))
+
+
 def _email(text: str, key: bytes) -> str:
+    """ASCII by its rule; the top-level domain stays."""
     local, _, domain = text.partition("@")
     labels, _, top = domain.rpartition(".")
-    return f"{replace_places(local, [_plain(c) for c in local], key, 'local@' + domain.lower())}@{replace_places(labels, [_plain(c) for c in labels], key, 'domain')}.{top}"
+    return f"{_cased(local, key, 'local@' + domain.lower())}@{_cased(labels, key, 'domain')}.{top}"
 
 
 def _luhn_digit(digits: str) -> int:
@@ -192,18 +202,23 @@ def _ip(text: str, key: bytes) -> str:
 CODE = regex.compile(r"\+(?:\d{1,3}(?!\d)|1|7|2[07]|3[0-469]|4[013-9]|5[1-8]|6[0-6]|8[1246]|9[0-58]|\d{3})")
 
 
+def _spread(text: str, first: int, digits: str) -> str:
+    """The digits in the places of the text's digits from ``first`` on, each in the script that is there."""
+    new = iter(digits)
+    return "".join((_digits(c) or "")[int(next(new))] if k >= first and c.isdecimal() else c for k, c in enumerate(text))
+
+
 def _phone(text: str, key: bytes) -> str:
-    """Country code and layout stay. A group's first digit stays on its side of 0..1 and 2..9, and so does the one after the
-    code: formats are then disjoint, and an area or exchange that starts with 2..9 keeps doing so."""
-    places: list[str | None] = []
+    """Country code and layout stay. The number is what its digits say, however they are grouped, so one number has one
+    surrogate in all layouts, with or without the code of its country (+1, whose numbers are also written plainly). The first digit
+    after the code, and for +1 that of the exchange, stays on its side of 0..1 and 2..9: formats are then disjoint."""
     code = CODE.match(text)
     local = code.end() if code else 0
-    for k, ch in enumerate(text):
-        digits = _digits(ch) if k >= local else None
-        if digits and k and (k == local or not text[k - 1].isdecimal()):
-            digits = digits[2:] if ch in digits[2:] else digits[:2]
-        places.append(digits)
-    return replace_places(text, places, key, "phone")
+    number = "".join(str(unicodedata.decimal(c)) for c in text[local:] if c.isdecimal())
+    country = code.group() if code else "+1"
+    heads = (0, 3) if country == "+1" and len(number) == 10 else (0,)
+    places = [("01" if d in "01" else DIGITS[2:]) if k in heads else DIGITS for k, d in enumerate(number)]
+    return _spread(text, local, replace_places(number, places, key, "phone" + country))
 
 
 def _secret(text: str, key: bytes) -> str:
@@ -264,8 +279,18 @@ def _number(text: str, key: bytes) -> str:
     return replace_places(text, [_plain(c) for c in text], key, "number")
 
 
+def _iban_check(country: str, account: str) -> int:
+    return 98 - int("".join(str(int(c, 36)) for c in account + country + "00")) % 97
+
+
 def _iban(text: str, key: bytes) -> str:
-    return replace_places(text, [None] * 2 + [_plain(c) for c in text[2:]], key, "iban")
+    """Country and layout stay, and so does the distance of the check digits from the right ones: valid stays valid."""
+    bare = text.replace(" ", "")
+    country, account = bare[:2], bare[4:]
+    off = (int(bare[2:4]) - _iban_check(country, account)) % 100
+    account = replace_places(account, [_plain(c) for c in account], key, f"iban{country}{off}")
+    new = iter(f"{country}{(_iban_check(country, account) + off) % 100:02d}{account}")
+    return "".join(c if c == " " else next(new) for c in text)
 
 
 MAKE: dict[str, Callable[[str, bytes], str]] = {"email": _email, "key": _key_id, "secret": _secret, "card": _card, "ip": _ip, "phone": _phone, "ssn": _number, "iban": _iban, "name": _name}
@@ -275,7 +300,7 @@ MAKE: dict[str, Callable[[str, bytes], str]] = {"email": _email, "key": _key_id,
 Exceptions = dict[tuple[str, str], str]
 
 
-def surrogate(kind: str, text: str, key: bytes = KEY, instead: Exceptions | None = None) -> str:
+def surrogate(kind: str, text: str, key: bytes, instead: Exceptions | None = None) -> str:
     if instead and kind == "name":
         return PIECES.sub(lambda m: instead.get((kind, m.group())) or MAKE[kind](m.group(), key), text)
     return instead and instead.get((kind, text)) or MAKE[kind](text, key)
@@ -296,7 +321,7 @@ def mentions(text: str, names: list[str]) -> Iterator[tuple[int, int]]:
             yield m.start(), m.end()
 
 
-def rewrite(text: str, key: bytes = KEY, instead: Exceptions | None = None) -> tuple[str, list[tuple[str, int, str, str]]]:
+def rewrite(text: str, key: bytes, instead: Exceptions | None = None) -> tuple[str, list[tuple[str, int, str, str]]]:
     """The text with surrogates, and (kind, start, original, surrogate) of each entity."""
     spans = [(m.start(), m.end(), m.lastgroup.rstrip("0123456789")) for m in FIND.finditer(text)]
     names = [text[a:b] for a, b, kind in spans if kind == "name"]
@@ -345,7 +370,7 @@ def suspects(raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return hits[offsets[1:]] > hits[offsets[:-1]]
 
 
-def surrogate_pairs(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+def surrogate_pairs(docs: DataFrame, key: bytes) -> DataFrame:
     """The distinct (kind, original, surrogate) of all documents, by units."""
     import pyarrow as pa
 
@@ -363,7 +388,7 @@ def surrogate_pairs(docs: DataFrame, key: bytes = KEY) -> DataFrame:
     return docs.select("text").mapInArrow(tidy(run), "kind string, original string, surrogate string").distinct()
 
 
-def rekeyed(docs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
+def rekeyed(docs: DataFrame, key: bytes, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
     """The collision check of a corpus, and its mending: wherever one surrogate stands for several originals, all but the
     least of them get surrogates of further keys until none is taken; likewise an original that stands for itself."""
     spark = docs.sparkSession
@@ -371,7 +396,7 @@ def rekeyed(docs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes],
     return mend(pairs, key, make)
 
 
-def mend(pairs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
+def mend(pairs: DataFrame, key: bytes, make: Callable[[str, str, bytes], str] = surrogate) -> Exceptions:
     shared = pairs.groupBy("kind", "surrogate").agg(F.count("*").alias("n"), F.min("original").alias("first"), F.max(F.col("original") == F.col("surrogate")).alias("same")).filter("n > 1 or same")
     losers = pairs.join(shared, ["kind", "surrogate"]).filter("original <> first or original = surrogate").select("kind", "original")
     losers = losers.filter(F.col("original").rlike(r"[\p{L}\p{N}]"))  # a secret of dashes has nothing to replace
@@ -394,7 +419,7 @@ def mend(pairs: DataFrame, key: bytes = KEY, make: Callable[[str, str, bytes], s
     raise ValueError(f"{len(left)} entities have no surrogate of their own, the first of kind {left[0][0]}")
 
 
-def surrogates(docs: DataFrame, key: bytes = KEY, instead: Exceptions | None = None) -> DataFrame:
+def surrogates(docs: DataFrame, key: bytes, instead: Exceptions | None = None) -> DataFrame:
     """Rows (doc_id, text, n_entities, entities: array of (kind, start, original, surrogate))."""
     import pyarrow as pa
 
@@ -417,7 +442,13 @@ def surrogates(docs: DataFrame, key: bytes = KEY, instead: Exceptions | None = N
     return docs.select("doc_id", "text").mapInArrow(tidy(run), schema)
 
 
-def replace_entities(docs: DataFrame, key: bytes = KEY) -> DataFrame:
+def corpus_key(spark: SparkSession) -> bytes:
+    """The key that the session holds, or a new one that nobody knows: surrogates then agree inside this run only."""
+    held = spark.conf.get(KEY_SETTING, None)
+    return held.encode() if held else secrets.token_bytes(32)
+
+
+def replace_entities(docs: DataFrame, key: bytes) -> DataFrame:
     """The documents with all their columns and surrogates in their texts, checked for collisions first."""
     instead = rekeyed(docs, key)
 
@@ -441,7 +472,7 @@ def collisions(rewritten: DataFrame) -> DataFrame:
 
 
 def op3_pii_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
-    out = surrogates(docs, instead=rekeyed(docs))
+    docs, key = table(spark, sf_dir, "documents"), corpus_key(spark)
+    out = surrogates(docs, key, rekeyed(docs, key))
     kinds = F.transform("entities", lambda e: e["kind"])
     return out.select("doc_id", "text", "n_entities", F.array_join(F.array_sort(F.array_distinct(kinds)), ",").alias("kinds"))
