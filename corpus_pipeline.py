@@ -3,6 +3,10 @@ gets surrogates, and what is left is packed into training sequences.
 
 A stage takes (spark, docs, sf_dir) and returns a DataFrame; it is written as Parquet and read again as the next one's
 docs. All stages but the last keep the columns of their input, whatever these are.
+
+Cases. Null and empty texts score as clean, have no line to lose, are linked with nothing, hold no entity, and are packed as one
+piece of the end mark alone. Repeated rows are rejected or kept together by every stage. Without labels no document is toxic.
+An empty table gives an empty result. Very long texts go through whole.
 """
 
 from __future__ import annotations
@@ -32,7 +36,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def replace_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return pii.replace_entities(docs)
+    return pii.replace_entities(docs, pii.corpus_key(spark))
 
 
 def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
