@@ -39,6 +39,19 @@ def segment_hits(ax: str, ay: str, bx: str, by: str, q: str = "q") -> Column:
     return box & (F.least(*sides) <= 0) & (F.greatest(*sides) >= 0)
 
 
+def path_hits(xs: str, ys: str, q: str = "q") -> Column:
+    """A path of stored points meets the closed box: one of its segments does."""
+    c = F.col
+    near = lambda a, b, lo, hi: (F.least(a, b) <= c(f"{q}{hi}")) & (F.greatest(a, b) >= c(f"{q}{lo}"))
+
+    def hit(k: Column) -> Column:
+        ax, ay, bx, by = (F.get(c(v), k + d) for d in (0, 1) for v in (xs, ys))
+        sides = [(bx - ax) * (c(f"{q}{v}") - ay) - (by - ay) * (c(f"{q}{u}") - ax) for u, v in (("x0", "y0"), ("x0", "y1"), ("x1", "y0"), ("x1", "y1"))]
+        return near(ax, bx, "x0", "x1") & near(ay, by, "y0", "y1") & (F.least(*sides) <= 0) & (F.greatest(*sides) >= 0)
+
+    return F.exists(F.sequence(F.lit(0), F.size(c(xs)) - 2), hit)
+
+
 def size_class(x0: str = "x0", y0: str = "y0", x1: str = "x1", y1: str = "y1") -> Column:
     """Class of a box by the power of two that its larger side stays below."""
     side = F.greatest(F.col(x1) - F.col(x0), F.col(y1) - F.col(y0), F.lit(1))

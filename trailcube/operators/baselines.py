@@ -7,15 +7,14 @@ from pyspark.sql import functions as F
 
 from trailcube.functions.geometry import segment_hits
 from trailcube.operators.index import TripIndex
-from trailcube.operators.search import asked, clipped_slots, exact_hits, posting_hits, refine_candidates, slots_open, time_open
+from trailcube.operators.search import asked, clipped_slots, exact_hits, posting_hits, refine_candidates, slots_open, time_open, with_ends
 
 
 def linear_scan(steps: DataFrame, nodes: DataFrame, base_arcs: DataFrame, windows: DataFrame, k: int = 64) -> DataFrame:
     """(qid, trip_id): every step of every trip is tested against every window. The windows are a stated set and are
     sent to the steps; exact in space and time."""
-    ends = nodes.select("node_id", "x", "y")
-    geo = base_arcs.select("arc_id", "src", "dst").join(ends.select(F.col("node_id").alias("src"), F.col("x").alias("ax"), F.col("y").alias("ay")), "src").join(ends.select(F.col("node_id").alias("dst"), F.col("x").alias("bx"), F.col("y").alias("by")), "dst")
-    rows = steps.join(geo.drop("src", "dst"), "arc_id").join(F.broadcast(asked(windows)), segment_hits("ax", "ay", "bx", "by") & time_open("t_in", "t_out"))
+    geo = with_ends(base_arcs, nodes)
+    rows = steps.join(geo, "arc_id").join(F.broadcast(asked(windows)), segment_hits("ax", "ay", "bx", "by") & time_open("t_in", "t_out"))
     return rows.filter(slots_open(clipped_slots(k=k))).select("qid", "trip_id").distinct()
 
 
@@ -34,4 +33,4 @@ def inverted_hierarchy(index: TripIndex, windows: DataFrame) -> DataFrame:
     from trailcube.functions.geometry import overlaps
 
     found = index.arcs.join(q, overlaps()).select("qid", "arc_id", F.lit(False).alias("sure"))
-    return posting_hits(index, windows, refine_candidates(index, windows, found, {"endpoint"})).select("qid", "trip_id").distinct()
+    return posting_hits(index, windows, refine_candidates(index, windows, found, {"endpoint", "points"})).select("qid", "trip_id").distinct()

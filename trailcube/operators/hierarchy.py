@@ -2,8 +2,10 @@
 
 Contraction runs in tiers of spatial cells. Inside a cell, the nodes whose neighbours all lie in the cell are
 contracted by one task (they are not adjacent to those of other cells, so cells run in parallel); what is left of all
-cells, with the shortcuts made so far, goes to the next tier of wider cells, and the last tier is one cell. A network
-of up to ``one_cell`` nodes is one cell from the start. A driver round trip is needed for each tier only.
+cells, with the shortcuts made so far, is counted and goes to the next tier of wider cells, until one cell can hold it. A
+network of up to ``one_cell`` nodes is one cell from the start. A driver round trip is needed for each tier only.
+
+Short paths are stored with their arcs as points (``path_points``), so that a query decides most arcs without unpacking.
 """
 
 from __future__ import annotations
@@ -20,7 +22,10 @@ from trailcube.store import Store, ship_package
 
 #: Levels of one tier stay below this.
 TIER_LEVELS = 1 << 16
-ONE_CELL = 50_000
+#: Nodes that one task contracts; the last cell takes what is left at this size, or where wider cells stop helping.
+ONE_CELL = 1500
+#: Paths of up to so many base arcs are stored as points.
+PATH_ARCS = 32
 
 
 @dataclass
@@ -183,36 +188,60 @@ def build_hierarchy(spark: SparkSession, nodes: DataFrame, base_arcs: DataFrame,
     null = F.lit(None).cast("long")
     left = store.put(base_arcs.join(a, "src").join(b, "dst").select("arc_id", "src", "dst", "cost", null.alias("left_arc"), null.alias("right_arc"), F.lit(0).alias("depth"), *spans), "arcs-base")
     todo = nodes.select("node_id", "x", "y", F.col("x").alias("x0"), F.col("y").alias("y0"), F.col("x").alias("x1"), F.col("y").alias("y1"))
-    if cells is None:
-        n, lo, hi = nodes.agg(F.count("*"), F.least(F.min("x"), F.min("y")), F.greatest(F.max("x"), F.max("y"))).first()
-        cells, side, count = [], (hi - lo + 1 if n else 1), n
-        while count > one_cell:
-            side = max(1, int(side / max(2.0, (count / one_cell) ** 0.5)))
-            cells.append(side)
-            count = int(count ** 0.75)
-    all_arcs, done, tiers = left, None, [*cells, None]
-    for tier, side in enumerate(tiers):
-        cell = F.lit(0).cast("long") if side is None else (F.floor(F.col("x") / side) * (1 << 13) + F.floor(F.col("y") / side)).cast("long").bitwiseAND((1 << 27) - 1)
-        told = store.put(_contract_tier(left, todo, cell, tier, side is None, order, witness, hops), f"tier-{tier}")
+    n, lo, hi = nodes.agg(F.count("*"), F.least(F.min("x"), F.min("y")), F.greatest(F.max("x"), F.max("y"))).first()
+    planned = None if cells is None else iter([*cells, None])
+    all_arcs, done, tier, count, width, last = left, None, 0, n, (hi - lo + 1 if n else 1), False
+    while not last:
+        if planned is not None:
+            side = next(planned)
+        else:
+            side = None if count <= one_cell else max(1, int(width / max(2.0, (count / one_cell) ** 0.5)))
+        last = side is None
+        cell = F.lit(0).cast("long") if last else (F.floor(F.col("x") / side) * (1 << 13) + F.floor(F.col("y") / side)).cast("long").bitwiseAND((1 << 27) - 1)
+        told = store.put(_contract_tier(left, todo, cell, tier, last, order, witness, hops), f"tier-{tier}")
         fresh = told.filter("not is_node").select(F.col("id").alias("arc_id"), "src", "dst", "cost", "left_arc", "right_arc", "depth", "x0", "y0", "x1", "y1")
         all_arcs = all_arcs.unionAll(fresh)
         ranked = told.filter("is_node and level >= 0").select(F.col("id").alias("node_id"), (F.col("level") + tier * TIER_LEVELS).alias("level"), "x0", "y0", "x1", "y1")
         done = ranked if done is None else done.unionAll(ranked)
-        if side is not None:
+        if not last:
             rest = told.filter("is_node and level < 0").select(F.col("id").alias("node_id"), "x0", "y0", "x1", "y1")
             todo = store.put(rest.join(nodes, "node_id").select("node_id", "x", "y", "x0", "y0", "x1", "y1"), f"todo-{tier}")
             keep = todo.select("node_id")
             left = all_arcs.join(keep.withColumnRenamed("node_id", "src"), "src", "left_semi").join(keep.withColumnRenamed("node_id", "dst"), "dst", "left_semi")
             left = store.put(left, f"left-{tier}")
+            before, count = count, todo.count()
+            if planned is None:  # the next cells are at least twice as wide, more where little was contracted
+                one_cell = one_cell if count < 0.7 * before else 2 * max(one_cell, count)
+        tier += 1
     levels = store.put(done.join(nodes, "node_id").select("node_id", "level", "x", "y", "x0", "y0", "x1", "y1"), "nodes")
-    rank = levels.select("node_id", "level")
-    ends = all_arcs.join(rank.select(F.col("node_id").alias("src"), F.col("level").alias("ls")), "src").join(rank.select(F.col("node_id").alias("dst"), F.col("level").alias("ld")), "dst")
+    rank = levels.select("node_id", "level", "x", "y")
+    at = lambda key, n, p: rank.select(F.col("node_id").alias(key), F.col("level").alias(n), F.col("x").alias(f"{p}x"), F.col("y").alias(f"{p}y"))
+    ends = all_arcs.join(at("src", "ls", "a"), "src").join(at("dst", "ld", "b"), "dst")
     up = F.col("ls") < F.col("ld")
-    full = ends.select("arc_id", "src", "dst", "cost", "left_arc", "right_arc", "depth", F.when(up, F.col("src")).otherwise(F.col("dst")).alias("lo_node"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("hi_node"), "x0", "y0", "x1", "y1")
+    lower, upper = F.when(up, F.col("src")).otherwise(F.col("dst")), F.when(up, F.col("dst")).otherwise(F.col("src"))
+    full = ends.withColumns({"lo_node": lower, "hi_node": upper})
     arcs = store.put(full.select(*(c.split()[0] for c in ARCS.split(", "))), "arcs")
     return Hierarchy(spark, store, levels, arcs, arcs.agg(F.max("depth")).first()[0] or 0)
 
 
+def path_points(h: Hierarchy, store: Store, most: int = PATH_ARCS) -> DataFrame:
+    """(arc_id, xs, ys): the points of the path of every shortcut of up to ``most`` base arcs. One join of both children
+    for each depth; a path is put together from those of its children, and where one of these is longer there is none."""
+    base = h.base_arcs().select("arc_id", F.array("ax", "bx").alias("xs"), F.array("ay", "by").alias("ys"))
+    known = store.put(base.withColumn("depth", F.lit(0)), "points", ["depth"])
+    pairs = h.arcs.filter("left_arc is not null").select("arc_id", "left_arc", "right_arc", "depth")
+    for depth in range(1, h.max_depth + 1):
+        one = known.select(F.col("arc_id").alias("left_arc"), F.col("xs").alias("lx"), F.col("ys").alias("ly"))
+        two = known.select(F.col("arc_id").alias("right_arc"), F.col("xs").alias("rx"), F.col("ys").alias("ry"))
+        both = pairs.filter(F.col("depth") == depth).join(one, "left_arc").join(two, "right_arc").filter(F.size("lx") + F.size("rx") - 2 <= most)
+        tail = lambda c: F.slice(c, 2, most)
+        made = store.put(both.select("arc_id", F.concat("lx", tail("rx")).alias("xs"), F.concat("ly", tail("ry")).alias("ys")), f"points/depth={depth}")
+        if not made.limit(1).count():
+            break
+        known = store.get("points")
+    return known.filter("depth > 0").select("arc_id", "xs", "ys")
+
+
 def top_nodes(h: Hierarchy) -> DataFrame:
     """Nodes without a higher neighbour."""
     return h.nodes.join(h.arcs.select(F.col("lo_node").alias("node_id")).distinct(), "node_id", "left_anti")
@@ -241,18 +270,22 @@ def top_tree(tops: DataFrame, fanout: int = 16) -> DataFrame:
 
 
 def expand(rows: DataFrame, h: Hierarchy, arc: str = "arc_id") -> DataFrame:
-    """Rows with each arc replaced by its base arcs, in path order: column ``part`` (array of 0/1 turns) orders them."""
+    """Rows with each arc replaced by its base arcs, in path order: column ``part`` (array of 0/1 turns) orders them. A round
+    is one written table, so no plan grows with the depth."""
     kids = h.arcs.filter("left_arc is not null").select(F.col("arc_id").alias("k_arc"), "left_arc", "right_arc")
-    now = rows.withColumn("part", F.array().cast("array<int>"))
-    done = None
-    for _ in range(h.max_depth + 1):
-        met = now.join(kids, F.col(arc) == F.col("k_arc"), "left")
-        base = met.filter("k_arc is null").drop("k_arc", "left_arc", "right_arc")
+    store, k = Store(h.spark, "expand"), 0
+    own = [c for c in rows.columns if c != arc]
+    now, done = rows.withColumn("part", F.array().cast("array<int>")), None
+    while True:
+        met = store.put(now.join(kids, F.col(arc) == F.col("k_arc"), "left"), f"round-{k}")
+        base = met.filter("k_arc is null").select(*own, arc, "part")
         done = base if done is None else done.unionAll(base)
+        left = met.filter("k_arc is not null")
+        if not left.limit(1).count():
+            return done.select(*rows.columns, "part")
         pieces = F.explode(F.array(F.struct(F.col("left_arc").alias("a"), F.lit(0).alias("s")), F.struct(F.col("right_arc").alias("a"), F.lit(1).alias("s"))))
-        own = [c for c in now.columns if c not in (arc, "part")]
-        now = met.filter("k_arc is not null").select(*own, "part", pieces.alias("p")).select(*own, F.col("p.a").alias(arc), F.concat("part", F.array("p.s")).alias("part")).select(*now.columns)
-    return done
+        now = left.select(*own, "part", pieces.alias("p")).select(*own, F.col("p.a").alias(arc), F.concat("part", F.array("p.s")).alias("part"))
+        k += 1
 
 
 def lemma_violations(h: Hierarchy) -> DataFrame:

@@ -9,16 +9,23 @@ from pyspark.sql import functions as F
 
 from trailcube.functions.geometry import size_class, z_key
 from trailcube.functions.temporal import SLOTS, slots_of
-from trailcube.operators.hierarchy import Hierarchy, top_nodes, top_tree
+from trailcube.operators.hierarchy import Hierarchy, path_points, top_nodes, top_tree
 from trailcube.store import Store, ship_package
 
-VERSION = 1
+VERSION = 2
+#: Levels of the search tree that one round of a search passes.
+JUMP = 8
 
 
 def build_postings(steps: DataFrame, k: int = SLOTS) -> DataFrame:
     return steps.select("arc_id", "trip_id", "pos", "t_in", "t_out", slots_of(F.col("t_in"), F.col("t_out"), k).alias("slots"))
 
 
+def _laid_postings(rows: DataFrame, store: Store, name: str) -> DataFrame:
+    """Postings of one arc are sorted together; hot arcs are split over ranges by their entry times."""
+    return store.put(rows.repartitionByRange("arc_id", "t_in").sortWithinPartitions("arc_id", "t_in"), name)
+
+
 def arc_activity(postings: DataFrame) -> DataFrame:
     """Earliest entry, latest exit, slots and number of postings of each used arc."""
     return postings.groupBy("arc_id").agg(F.min("t_in").alias("a_t0"), F.max("t_out").alias("a_t1"), F.bit_or("slots").alias("a_slots"), F.count("*").alias("n_postings"))
@@ -90,9 +97,26 @@ def _shadows_by_level(marked: DataFrame, nodes: DataFrame, store: Store) -> Data
     return shadow
 
 
+def tree_jumps(marked: DataFrame, store: Store) -> DataFrame:
+    """(above, node, down): nodes of the search tree with their ancestors one to JUMP levels above, JUMP rows a node at most."""
+    one = store.put(marked.filter("tree").select(F.col("hi_node").alias("above"), F.col("lo_node").alias("node")), "tree")
+    steps = {1: one}
+    for n in range(2, JUMP + 1):
+        far = 1 << (n - 1).bit_length() - 1  # the largest power of two below n
+        lower = steps[n - far].select(F.col("above").alias("mid"), "node")
+        steps[n] = store.put(steps[far].withColumnRenamed("node", "mid").join(lower, "mid").select("above", "node"), f"tree-{n}")
+    out = None
+    for n, rows in steps.items():
+        rows = rows.withColumn("down", F.lit(n))
+        out = rows if out is None else out.unionAll(rows)
+    return store.put(out, "jumps")
+
+
 @dataclass
 class TripIndex:
-    """hierarchy; arcs (spans, activity, marks, size class and Z-key); nodes (cones, shadows); postings; tops tree."""
+    """hierarchy; arcs (spans, ends, activity, marks, size class, Z-key, points of short paths); nodes (cones, shadows);
+    postings; tops tree. Everything is under the root of ``store``: each change writes a generation of its own and a manifest
+    that names the tables it consists of, so an index is loaded again as its last change left it."""
 
     spark: SparkSession
     store: Store
@@ -102,65 +126,108 @@ class TripIndex:
     postings: DataFrame
     tops: DataFrame
     k: int = SLOTS
-    counters: dict[str, int] = field(default_factory=dict)
+    generation: int = 0
+    #: (part, path under the root, generation) of every table in use.
+    parts: list[tuple[str, str, int]] = field(default_factory=list)
+    #: Micro-batches that were inserted.
+    batches: frozenset[int] = frozenset()
+    counters: dict[str, object] = field(default_factory=dict)
 
     @classmethod
     def build(cls, h: Hierarchy, steps: DataFrame, k: int = SLOTS, store: Store | None = None, shadows: bool = True) -> TripIndex:
         """steps: compressed trips. Arcs are laid out by obsolescence and size class, and by Z-key inside; postings by
-        arc and entry time, so that both are skipped by file statistics."""
+        arc and entry time. The search's bounds on box columns then skip files and row groups of arcs."""
         spark = h.spark
         store = store or Store(spark, "index")
-        # postings of one arc are sorted together; hot arcs are split over ranges by their entry times
-        rows = build_postings(steps, k)
-        postings = store.put(rows.repartitionByRange("arc_id", "t_in").sortWithinPartitions("arc_id", "t_in"), "postings")
+        postings = _laid_postings(build_postings(steps, k), store, "g0/postings")
         marked = mark_keepers(h.arcs, arc_activity(postings), h.nodes)
         tier = size_class()
         origin = h.nodes.agg(F.min("x0"), F.min("y0")).first()
         z = z_key(((F.col("x0") + F.col("x1")) / 2 - (origin[0] or 0)).cast("int"), ((F.col("y0") + F.col("y1")) / 2 - (origin[1] or 0)).cast("int"), 20)
+        marked = marked.join(path_points(h, store), "arc_id", "left")
         laid = marked.withColumns({"tier": tier, "z": z}).repartitionByRange("tier", "z").sortWithinPartitions("tier", "z")
-        arcs = store.put(laid, "arcs", ["obsolete"])
-        nodes = store.put(node_shadows(arcs, h.nodes, store), "nodes") if shadows else h.nodes
-        tops = store.put(top_tree(top_nodes(h)), "tops")
-        box = h.nodes.agg(F.min("x0").alias("x0"), F.min("y0").alias("y0"), F.max("x1").alias("x1"), F.max("y1").alias("y1"))
-        store.put(box.select(F.lit(VERSION).alias("version"), F.lit(k).alias("k"), F.lit(h.max_depth).alias("max_depth"), "*"), "manifest")
-        return cls(spark, store, h, arcs, nodes, postings, tops, k)
+        arcs = store.put(laid, "g0/arcs", ["obsolete"])
+        store.put(node_shadows(arcs, h.nodes, store) if shadows else h.nodes, "g0/nodes")
+        store.put(top_tree(top_nodes(h)), "g0/tops")
+        parts = [(part, f"g0/{part}", 0) for part in ("arcs", "nodes", "tops", "postings")]
+        return cls._opened(spark, store, h, k, 0, parts, frozenset())._saved()
+
+    @classmethod
+    def _opened(cls, spark: SparkSession, store: Store, h: Hierarchy, k: int, generation: int, parts: list[tuple[str, str, int]], batches: frozenset[int]) -> TripIndex:
+        at = {part: path for part, path, _ in parts}
+        gone = sorted((g, path) for part, path, g in parts if part == "tombstones")
+        postings = None
+        for part, path, g in parts:
+            if part == "postings":
+                rows = store.get(path)
+                for later, hidden in gone:
+                    if later > g:  # trips that come back after a deletion are seen again
+                        rows = rows.join(store.get(hidden), "trip_id", "left_anti")
+                rows = rows.select("arc_id", "trip_id", "pos", "t_in", "t_out", "slots")
+                postings = rows if postings is None else postings.unionAll(rows)
+        return cls(spark, store, h, store.get(at["arcs"]), store.get(at["nodes"]), postings, store.get(at["tops"]), k, generation, parts, batches)
+
+    def _saved(self) -> TripIndex:
+        rows = [(VERSION, self.k, self.hierarchy.max_depth, sorted(self.batches), part, path, g) for part, path, g in self.parts]
+        manifest = self.spark.createDataFrame(rows, "version int, k int, max_depth int, batches array<long>, part string, path string, made int")
+        self.store.put(manifest.coalesce(1), f"manifest/generation={self.generation}")
+        return self
 
     @classmethod
     def load(cls, spark: SparkSession, path: str, hierarchy_path: str) -> TripIndex:
         store, hs = Store(spark, root=path), Store(spark, root=hierarchy_path)
-        told = store.get("manifest").first()
-        if told.version != VERSION:
-            raise ValueError(f"index version {told.version}, this code reads {VERSION}")
-        h = Hierarchy(spark, hs, hs.get("nodes"), hs.get("arcs"), told.max_depth)
-        return cls(spark, store, h, store.get("arcs"), store.get("nodes"), store.get("postings"), store.get("tops"), told.k)
-
-    def insert(self, steps: DataFrame) -> TripIndex:
-        """Add compressed trips: postings are appended; times and slots widen, arcs that are now used leave the
-        obsolete part. Old trips keep their postings' files."""
-        store = Store(self.spark, "index")
-        fresh = store.put(build_postings(steps, self.k), "fresh")
-        postings = self.postings.unionAll(fresh)
-        return self._remarked(store, postings)
+        manifest = store.get("manifest")
+        last = manifest.agg(F.max("generation")).first()[0]
+        rows = manifest.filter(F.col("generation") == last).collect()  # one row for each table
+        if rows[0].version != VERSION:
+            raise ValueError(f"index version {rows[0].version}, this code reads {VERSION}")
+        h = Hierarchy(spark, hs, hs.get("nodes"), hs.get("arcs"), rows[0].max_depth)
+        return cls._opened(spark, store, h, rows[0].k, last, [(r.part, r.path, r.made) for r in rows], frozenset(rows[0].batches))
+
+    def _next(self, parts: list[tuple[str, str, int]], batches: frozenset[int]) -> TripIndex:
+        return self._opened(self.spark, self.store, self.hierarchy, self.k, self.generation + 1, parts, batches)._saved()
+
+    def insert(self, steps: DataFrame, batch: int | None = None) -> TripIndex:
+        """Add compressed trips: their postings are a table more; times and slots of the arcs they use widen, from the new
+        postings and the stored activity alone, and arcs that are now used leave the obsolete part. A batch that is in
+        already changes nothing, also after a restart."""
+        if batch is not None and batch in self.batches:
+            return self
+        g = self.generation + 1
+        fresh = _laid_postings(build_postings(steps, self.k), self.store, f"g{g}/postings")
+        held = self.arcs.filter("n_postings is not null").select("arc_id", "a_t0", "a_t1", "a_slots", "n_postings")
+        both = held.unionAll(arc_activity(fresh)).groupBy("arc_id").agg(F.min("a_t0").alias("a_t0"), F.max("a_t1").alias("a_t1"), F.bit_or("a_slots").alias("a_slots"), F.sum("n_postings").alias("n_postings"))
+        parts = [*self._remarked(both, g), ("postings", f"g{g}/postings", g)]
+        return self._next(parts, self.batches | ({batch} if batch is not None else set()))
 
     def delete(self, trips: DataFrame) -> TripIndex:
         """Tombstones: postings of the trips (trip_id) are hidden; times, slots and marks stay as wide as they were,
         which keeps every answer right, until ``compact``."""
-        store = Store(self.spark, "index")
-        gone = store.put(trips.select("trip_id").distinct(), "tombstones")
-        return TripIndex(self.spark, store, self.hierarchy, self.arcs, self.nodes, self.postings.join(gone, "trip_id", "left_anti"), self.tops, self.k)
+        g = self.generation + 1
+        self.store.put(trips.select("trip_id").distinct(), f"g{g}/tombstones")
+        return self._next([*self.parts, ("tombstones", f"g{g}/tombstones", g)], self.batches)
 
     def compact(self) -> TripIndex:
-        store = Store(self.spark, "index")
-        rows = self.postings.select("arc_id", "trip_id", "pos", "t_in", "t_out", "slots")
-        return self._remarked(store, store.put(rows.repartitionByRange("arc_id", "t_in").sortWithinPartitions("arc_id", "t_in"), "postings"))
-
-    def _remarked(self, store: Store, postings: DataFrame) -> TripIndex:
-        own = ["tier", "z"]
-        laid = self.arcs.select("arc_id", *own)
-        marked = mark_keepers(self.hierarchy.arcs, arc_activity(postings), self.hierarchy.nodes).join(laid, "arc_id")
-        arcs = store.put(marked, "arcs", ["obsolete"])
-        nodes = store.put(node_shadows(arcs, self.hierarchy.nodes, store), "nodes")
-        return TripIndex(self.spark, store, self.hierarchy, arcs, nodes, postings, self.tops, self.k)
+        """One table of postings without the deleted ones, and activity as narrow as they allow."""
+        g = self.generation + 1
+        postings = _laid_postings(self.postings, self.store, f"g{g}/postings")
+        parts = [part for part in self._remarked(arc_activity(postings), g) if part[0] not in ("postings", "tombstones")]
+        return self._next([*parts, ("postings", f"g{g}/postings", g)], self.batches)
+
+    def _remarked(self, activity: DataFrame, g: int) -> list[tuple[str, str, int]]:
+        laid = self.arcs.select("arc_id", "tier", "z", "xs", "ys")
+        marked = mark_keepers(self.hierarchy.arcs, activity, self.hierarchy.nodes).join(laid, "arc_id")
+        arcs = self.store.put(marked.repartitionByRange("tier", "z").sortWithinPartitions("tier", "z"), f"g{g}/arcs", ["obsolete"])
+        self.store.put(node_shadows(arcs, self.hierarchy.nodes, self.store), f"g{g}/nodes")
+        kept = [part for part in self.parts if part[0] not in ("arcs", "nodes")]
+        return [("arcs", f"g{g}/arcs", g), ("nodes", f"g{g}/nodes", g), *kept]
+
+    @property
+    def jumps(self) -> DataFrame:
+        """The search tree by jumps, made on first use."""
+        if "jumps" not in self.counters:
+            self.counters["jumps"] = tree_jumps(self.arcs, Store(self.spark, "jumps"))
+        return self.counters["jumps"]
 
     def report(self) -> DataFrame:
         """(part, n_rows) of the index."""

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from pyspark.sql import functions as F
 from trailcube.operators.baselines import inverted_base
 from trailcube.operators.hierarchy import Hierarchy
 from trailcube.operators.index import TripIndex
-from trailcube.operators.search import asked, exact_hits, find_candidates, posting_hits, refine_candidates, window_query
+from trailcube.operators.search import asked, exact_hits, find_candidates, flat_confirmed, posting_hits, refine_candidates, window_query
 
 
 def timed(make: Callable[[], DataFrame], repeats: int = 1) -> tuple[float, int]:
@@ -50,16 +51,52 @@ def counters(ix: TripIndex, windows: DataFrame) -> DataFrame:
 
 
 def precision(ix: TripIndex, steps: DataFrame, net: tuple[DataFrame, DataFrame, int], windows: dict[int, DataFrame]) -> DataFrame:
-    """(r, exact, reported, ratio): exact answers over reported ones, by window size."""
+    """(r, exact, missed, reported, ratio): exact answers, those that the index lacks (none), reported ones, and exact over
+    reported, by window size."""
     out = None
     for r, w in windows.items():
-        exact = inverted_base(steps, net[0], net[1], w).agg(F.count("*").alias("exact"))
-        said = window_query(ix, w).agg(F.count("*").alias("reported"))
-        row = exact.join(F.broadcast(said)).select(F.lit(r).alias("r"), "exact", "reported", F.round(F.col("exact") / F.col("reported"), 4).alias("ratio"))
+        exact = inverted_base(steps, net[0], net[1], w).withColumn("is_exact", F.lit(1))
+        said = window_query(ix, w).withColumn("is_said", F.lit(1))
+        both = exact.join(said, ["qid", "trip_id"], "full")
+        row = both.agg(F.count("is_exact").alias("exact"), F.count_if(F.col("is_said").isNull()).alias("missed"), F.count("is_said").alias("reported"))
+        row = row.select(F.lit(r).alias("r"), "exact", "missed", "reported", F.round(F.col("exact") / F.col("reported"), 4).alias("ratio"))
         out = row if out is None else out.unionAll(row)
     return out
 
 
+def answers_by_kind(ix: TripIndex, steps: DataFrame, windows: dict[str, dict[int, DataFrame]]) -> DataFrame:
+    """(kind, r, n): exact answers of the index under each set of constraints, by window size."""
+    out = None
+    for kind, sizes in windows.items():
+        for r, w in sizes.items():
+            found = window_query(ix, w, verify=None if kind == "space" else steps)
+            row = found.agg(F.count("*").alias("n")).select(F.lit(kind).alias("kind"), F.lit(r).alias("r"), "n").filter("n > 0")
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
+def answered_lengths(ix: TripIndex, steps: DataFrame, windows: dict[int, DataFrame]) -> DataFrame:
+    """(r, mean_arcs): base arcs of an answered trip, over all answers."""
+    length = steps.groupBy("trip_id").agg(F.count("*").alias("arcs"))
+    out = None
+    for r, w in windows.items():
+        row = window_query(ix, w).join(length, "trip_id").agg(F.round(F.avg("arcs"), 4).alias("mean_arcs")).select(F.lit(r).alias("r"), "mean_arcs")
+        out = row if out is None else out.unionAll(row)
+    return out
+
+
+def disk_or_memory(ix: TripIndex, windows: DataFrame) -> dict[str, float]:
+    """Seconds of collecting trips of confirmed arcs with the postings read from files, and with them held in memory."""
+    confirmed = ix.store.put(flat_confirmed(ix, windows), "placed-confirmed")
+    out = {}
+    for name in ("disk", "memory"):
+        held = replace(ix, postings=ix.postings.persist() if name == "memory" else ix.postings)
+        held.postings.count()
+        out[name] = timed(lambda held=held: posting_hits(held, windows, confirmed).select("qid", "trip_id").distinct())[0]
+    ix.postings.unpersist()
+    return out
+
+
 def arcs_inside(h: Hierarchy, windows: dict[int, DataFrame]) -> DataFrame:
     """(r, n): base arcs that meet the windows of each size, all windows together."""
     out = None
@@ -89,5 +126,5 @@ def compression_report(steps: DataFrame, coded: dict[str, DataFrame]) -> DataFra
 def bytes_of(ix: TripIndex, part: str) -> int:
     """Size of a stored part of the index."""
     jvm = ix.spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(ix.store.path(part))
+    p = jvm.org.apache.hadoop.fs.Path(ix.store.path(dict((name, path) for name, path, _ in ix.parts).get(part, part)))
     return p.getFileSystem(ix.spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(p).getLength()

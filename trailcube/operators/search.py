@@ -1,8 +1,8 @@
 """Window queries: candidate arcs, refinement, trips of the confirmed arcs, and exact verification.
 
 Cones nest, and an arc's span lies in the cone of its higher end, so the arcs that a descent from the top finds are
-those whose span meets the rectangle. ``flat`` reads them from the arc table with one grid join; ``descend`` and
-``tree`` walk the levels, a join each.
+those whose span meets the rectangle. ``flat`` reads them from the arc table with one grid join and decides most of them in
+the same pass; ``descend`` walks the levels, a join each, and ``tree`` several levels a join.
 """
 
 from __future__ import annotations
@@ -10,9 +10,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from trailcube.functions.geometry import crosses, inside, overlaps, point_in, segment_hits
+from trailcube.functions.geometry import crosses, inside, overlaps, path_hits, point_in, segment_hits
 from trailcube.functions.temporal import slots_of
-from trailcube.operators.index import TripIndex
+from trailcube.operators.index import JUMP, TripIndex
 from trailcube.store import Store, ship_package
 
 FAITHFUL = {"contained", "obsolete", "top_rtree", "time", "slots"}
@@ -49,30 +49,91 @@ def _active(prune: set[str]) -> Column:
     return test
 
 
+#: A window's longer side is one to GRID_CELLS cells; cell levels are multiples of LEVEL_STEP.
+GRID_CELLS, LEVEL_STEP = 8, 3
+
+
 def grid_join(boxes: DataFrame, q: DataFrame, tiers: list[int]) -> DataFrame:
-    """Boxes (with ``tier``) joined with the queries that they overlap. A box of size class t covers two rows of height
-    2**t at most, so both sides meet by (tier, row); the pair is kept in the first row that they share. No pair that is
-    far apart in y is ever formed."""
-    side = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("tier"))
-    row = lambda y: F.floor(F.col(y) / side)
-    left = boxes.withColumn("row", F.explode(F.sequence(row("y0"), row("y1"))))
-    right = q.withColumn("tier", F.explode(F.array(*map(F.lit, tiers)))).withColumn("row", F.explode(F.sequence(row("qy0"), row("qy1"))))
-    return left.join(right, ["tier", "row"]).filter(overlaps() & (F.col("row") == F.greatest(row("y0"), row("qy0")))).drop("row")
+    """Boxes (with ``tier``) joined with the queries that they overlap, by an equi-join on two-dimensional cells. A window has a
+    level of its own size, at which it covers a bounded number of cells. Boxes of that size class or below are found under
+    the cell of their lower corner at this level, larger ones at the level of their class, where the window covers fewer
+    cells still; so a window has a bounded number of cells whatever the network's finest arcs are. Boxes are dealt once for
+    each level that the windows have."""
+    if not tiers:
+        return boxes.crossJoin(q).limit(0)
+    side = F.greatest(F.col("qx1") - F.col("qx0"), F.col("qy1") - F.col("qy0"), F.lit(1)).cast("double")
+    own = (F.ceil(F.greatest(F.log2(side / GRID_CELLS), F.lit(0.0)) / LEVEL_STEP) * LEVEL_STEP).cast("int")
+    windows = q.withColumn("base", own)
+    bases = sorted(r.base for r in windows.select("base").distinct().collect())  # 22 levels at most
+    shift = lambda x, n: F.call_function("shiftright", x.cast("long"), n)
+    wide = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("level"))
+    levels = F.filter(F.array(F.col("base"), *map(F.lit, tiers)), lambda t: t >= F.col("base"))
+    right = windows.withColumn("level", F.explode(F.array_distinct(levels)))
+    right = right.withColumn("cx", F.explode(F.sequence(shift(F.col("qx0") - wide, F.col("level")), shift(F.col("qx1"), F.col("level")))))
+    right = right.withColumn("cy", F.explode(F.sequence(shift(F.col("qy0") - wide, F.col("level")), shift(F.col("qy1"), F.col("level")))))
+    left = boxes.withColumn("base", F.explode(F.array(*map(F.lit, bases)))).withColumn("level", F.greatest("base", "tier"))
+    left = left.withColumns({"cx": shift(F.col("x0"), F.col("level")), "cy": shift(F.col("y0"), F.col("level"))})
+    return left.join(right, ["base", "level", "cx", "cy"]).filter(overlaps()).drop("base", "level", "cx", "cy")
 
 
 def index_tiers(index: TripIndex) -> list[int]:
     """The size classes in use: as many as a coordinate has bits, at most."""
     if "tiers" not in index.counters:
-        index.counters["tiers"] = [r.tier for r in index.arcs.select("tier").distinct().collect()]
+        index.counters["tiers"] = sorted(r.tier for r in index.arcs.select("tier").distinct().collect())
     return index.counters["tiers"]
 
 
+def hull_filter(windows: DataFrame) -> Column:
+    """Boxes that meet the hull of all windows: plain bounds on the flat box columns, which reach the Parquet scan and skip
+    files and row groups (arcs lie in Z-order)."""
+    r = windows.agg(F.min("x0").alias("x0"), F.min("y0").alias("y0"), F.max("x1").alias("x1"), F.max("y1").alias("y1")).first()
+    if r.x0 is None:
+        return F.lit(False)
+    return (F.col("x0") <= r.x1) & (F.col("x1") >= r.x0) & (F.col("y0") <= r.y1) & (F.col("y1") >= r.y0)
+
+
+ACCEPT = frozenset({"endpoint", "crossing", "points"})
+
+
+def verdict(accept: set[str]) -> Column:
+    """What is known of an arc and a window without unpacking: yes, no or open. endpoint: an end lies in the window. crossing: the
+    span lies within the window on one axis. points: the path is stored and is looked at. Base arcs are always decided."""
+    out = F.when(~overlaps(), "no")
+    if "endpoint" in accept:
+        out = out.when(point_in("ax", "ay") | point_in("bx", "by"), "yes")
+    if "crossing" in accept:
+        out = out.when(crosses(), "yes")
+    out = out.when(F.col("left_arc").isNull(), F.when(segment_hits("ax", "ay", "bx", "by"), "yes").otherwise("no"))
+    if "points" in accept:
+        out = out.when(F.col("xs").isNotNull(), F.when(path_hits("xs", "ys"), "yes").otherwise("no"))
+    return out.otherwise("open")
+
+
+def _flat_candidates(index: TripIndex, windows: DataFrame, prune: set[str]) -> DataFrame:
+    """Arc columns and query columns of every pair whose boxes overlap."""
+    return grid_join(index.arcs.filter(hull_filter(windows)), asked(windows), index_tiers(index)).filter(_active(prune))
+
+
+def flat_confirmed(index: TripIndex, windows: DataFrame, prune: set[str] = SCALE, accept: set[str] = ACCEPT) -> DataFrame:
+    """(qid, arc_id, inside): candidates and their refinement from one pass over the arcs; only long paths that neither their
+    ends, nor their span, nor stored points decide are unpacked."""
+    store = Store(index.spark, "flat")
+    told = F.when(inside(), "yes") if "contained" in prune else None
+    told = verdict(set(accept)) if told is None else told.otherwise(verdict(set(accept)))
+    met = _flat_candidates(index, windows, prune).select("qid", "arc_id", inside().alias("inside"), told.alias("verdict"))
+    first = store.put(met.filter("verdict <> 'no'"), "first")
+    sure = first.filter("verdict = 'yes'").select("qid", "arc_id", "inside")
+    left = first.filter("verdict = 'open'")
+    if not left.limit(1).count():
+        return sure
+    return sure.unionAll(refine_candidates(index, windows, left.select("qid", "arc_id", F.lit(False).alias("sure")), accept))
+
+
 def find_candidates(index: TripIndex, windows: DataFrame, strategy: str = "flat", candidates: str = "boxed", prune: set[str] = SCALE) -> DataFrame:
     """(qid, arc_id, sure): arcs that may meet the window; sure ones do. loose: all arcs at visited nodes."""
     q = asked(windows)
     if strategy == "flat":
-        met = grid_join(index.arcs, q, index_tiers(index)).filter(_active(prune))
-        return met.select("qid", "arc_id", (inside() if "contained" in prune else F.lit(False)).alias("sure"))
+        return _flat_candidates(index, windows, prune).select("qid", "arc_id", (inside() if "contained" in prune else F.lit(False)).alias("sure"))
     store = Store(index.spark, "descent")
     q = store.put(q, "q")
     boxes = [f"c{c}" for c in ("x0", "y0", "x1", "y1")]
@@ -89,16 +150,33 @@ def find_candidates(index: TripIndex, windows: DataFrame, strategy: str = "flat"
     frontier = store.put(tops.select("qid", "node", sure.alias("sure")), "frontier-0")
     seen, k = frontier, 0
     down = index.arcs.filter(~F.col("obsolete")) if "obsolete" in prune else index.arcs
-    via = down.filter("tree") if strategy == "tree" else down
-    via = via.select(F.col("hi_node"), F.col("lo_node").alias("node")).distinct()
+    if strategy == "tree":
+        return _arcs_at(_walk_tree(index, q, frontier, cones, open_cone, sure, store), down, q, prune, candidates)
+    via = down.select(F.col("hi_node"), F.col("lo_node").alias("node")).distinct()
     while frontier.limit(1).count():
         k += 1
         step = frontier.select("qid", F.col("node").alias("hi_node")).join(via, "hi_node").select("qid", "node").distinct()
         step = step.join(cones, "node").join(F.broadcast(q), "qid").filter(open_cone).select("qid", "node", sure.alias("sure"))
-        if strategy != "tree":  # a tree reaches each node once
-            step = step.join(seen.select("qid", "node"), ["qid", "node"], "left_anti")
-        frontier = store.put(step, f"frontier-{k}")
+        frontier = store.put(step.join(seen.select("qid", "node"), ["qid", "node"], "left_anti"), f"frontier-{k}")
         seen = seen.unionAll(frontier)
+    return _arcs_at(seen, down, q, prune, candidates)
+
+
+def _walk_tree(index: TripIndex, q: DataFrame, tops: DataFrame, cones: DataFrame, open_cone: Column, sure: Column, store: Store) -> DataFrame:
+    """(qid, node, sure): all nodes of the search tree that are open. Cones and shadows nest, so an open node has open
+    ancestors: a round looks at all nodes up to JUMP levels below the frontier, and those exactly so deep are the next one."""
+    seen, frontier, k = tops, tops, 0
+    while frontier.limit(1).count():
+        k += 1
+        below = frontier.select("qid", F.col("node").alias("above")).join(index.jumps, "above").select("qid", "node", "down")
+        step = below.join(cones, "node").join(F.broadcast(q), "qid").filter(open_cone).select("qid", "node", sure.alias("sure"), "down")
+        found = store.put(step, f"jump-{k}")
+        seen = seen.unionAll(found.select("qid", "node", "sure"))
+        frontier = found.filter(F.col("down") == JUMP).select("qid", "node", "sure")
+    return seen
+
+
+def _arcs_at(seen: DataFrame, down: DataFrame, q: DataFrame, prune: set[str], candidates: str) -> DataFrame:
     rows = seen.select("qid", F.col("node").alias("hi_node"), F.col("sure").alias("all_in")).join(down, "hi_node").join(F.broadcast(q), "qid").filter(_active(prune))
     if candidates == "boxed":
         rows = rows.filter(F.col("all_in") | overlaps())
@@ -118,34 +196,26 @@ def fetch_tops(index: TripIndex, q: DataFrame, by_tree: bool) -> DataFrame:
     return now.withColumnRenamed("parent", "node")
 
 
-def refine_candidates(index: TripIndex, windows: DataFrame, found: DataFrame, accept: set[str] = frozenset({"endpoint", "crossing"})) -> DataFrame:
-    """(qid, arc_id, inside): candidates whose path meets the window. A round decides arcs by their span, ends, or (base
-    arcs) segment, and replaces the undecided by their two children; a candidate stops at its first hit."""
-    h, store = index.hierarchy, Store(index.spark, "refine")
-    q = F.broadcast(asked(windows).select("qid", "qx0", "qy0", "qx1", "qy1"))
-    ends = h.nodes.select("node_id", "x", "y")
-    geo = h.arcs.join(ends.select(F.col("node_id").alias("src"), F.col("x").alias("ax"), F.col("y").alias("ay")), "src").join(ends.select(F.col("node_id").alias("dst"), F.col("x").alias("bx"), F.col("y").alias("by")), "dst")
-    geo = geo.select("arc_id", "left_arc", "right_arc", "x0", "y0", "x1", "y1", "ax", "ay", "bx", "by")
-    verdict = F.when(~overlaps(), "no")
-    if "endpoint" in accept:
-        verdict = verdict.when(point_in("ax", "ay") | point_in("bx", "by"), "yes")
-    if "crossing" in accept:
-        verdict = verdict.when(crosses(), "yes")
-    verdict = verdict.when(F.col("left_arc").isNull(), F.when(segment_hits("ax", "ay", "bx", "by"), "yes").otherwise("no")).otherwise("open")
-    spans = geo.select("arc_id", "x0", "y0", "x1", "y1")
+def refine_candidates(index: TripIndex, windows: DataFrame, found: DataFrame, accept: set[str] = ACCEPT) -> DataFrame:
+    """(qid, arc_id, inside): candidates whose path meets the window. A round decides arcs by their span, ends, stored points or
+    (base arcs) segment, and replaces the undecided by their two children; a candidate stops at its first hit."""
+    store = Store(index.spark, "refine")
+    q = F.broadcast(asked(windows).select("qid", "qx0", "qy0", "qx1", "qy1"))  # a stated query set
+    geo = index.arcs.select("arc_id", "left_arc", "right_arc", "x0", "y0", "x1", "y1", "ax", "ay", "bx", "by", *(["xs", "ys"] if "points" in accept else []))
     yes = found.filter("sure").select("qid", F.col("arc_id").alias("root"))
     now, k = found.filter("not sure").select("qid", F.col("arc_id").alias("root"), "arc_id"), 0
     while True:
-        told = store.put(now.join(geo, "arc_id").join(q, "qid").select("qid", "root", "left_arc", "right_arc", verdict.alias("verdict")), f"round-{k}")
+        told = store.put(now.join(geo, "arc_id").join(q, "qid").select("qid", "root", "left_arc", "right_arc", verdict(set(accept)).alias("verdict")).filter("verdict <> 'no'"), f"round-{k}")
         hits = told.filter("verdict = 'yes'").select("qid", "root")
         yes = yes.unionAll(hits)
         left = told.filter("verdict = 'open'")
-        if k >= h.max_depth or not left.limit(1).count():
+        if k >= index.hierarchy.max_depth or not left.limit(1).count():
             break
         left = left.join(hits, ["qid", "root"], "left_anti")
         now = left.select("qid", "root", F.explode(F.array("left_arc", "right_arc")).alias("arc_id"))
         k += 1
     out = yes.distinct().withColumnRenamed("root", "arc_id")
+    spans = geo.select("arc_id", "x0", "y0", "x1", "y1")
     return store.put(out.join(spans, "arc_id").join(q, "qid").select("qid", "arc_id", inside().alias("inside")), "confirmed")
 
 
@@ -171,7 +241,8 @@ def _by_interval_trees(index: TripIndex, q: DataFrame, confirmed: DataFrame) ->
     """Per arc an interval tree over its postings, asked once for each window; windows without an interval take all."""
     ship_package(index.spark)
     asks = confirmed.join(F.broadcast(q), "qid").select("arc_id", "qid", "inside", F.unix_micros("qt0").alias("q0"), F.unix_micros("qt1").alias("q1"))
-    posts = index.postings.select("arc_id", "trip_id", F.unix_micros("t_in").alias("a"), F.unix_micros("t_out").alias("b"), "slots")
+    mine = index.postings.join(confirmed.select("arc_id").distinct(), "arc_id", "left_semi")
+    posts = mine.select("arc_id", "trip_id", F.unix_micros("t_in").alias("a"), F.unix_micros("t_out").alias("b"), "slots")
 
     def run(asked_, posted):
         import pandas as pd
@@ -210,17 +281,29 @@ def _by_bins(index: TripIndex, q: DataFrame, confirmed: DataFrame, width_s: int
     return met.select(*cols).unionAll(free.select(*cols)).filter(time_open("t_in", "t_out") & slots_open("slots"))
 
 
-def window_query(index: TripIndex, windows: DataFrame, strategy: str = "flat", candidates: str = "boxed", prune: set[str] = SCALE, accept: set[str] = frozenset({"endpoint", "crossing"}), postings: str = "flat", verify: DataFrame | None = None) -> DataFrame:
+def window_query(index: TripIndex, windows: DataFrame, strategy: str = "flat", candidates: str = "boxed", prune: set[str] = SCALE, accept: set[str] = ACCEPT, postings: str = "flat", verify: DataFrame | None = None) -> DataFrame:
     """(qid, trip_id): trips that meet each window. Space is exact. Under time constraints the answer is a superset
     (shortcuts keep their end times only) unless ``verify`` gives the base steps of the trips."""
-    found = find_candidates(index, windows, strategy, candidates, set(prune))
-    confirmed = refine_candidates(index, windows, found, set(accept))
+    if strategy == "flat":
+        confirmed = flat_confirmed(index, windows, set(prune), set(accept))
+    else:
+        confirmed = refine_candidates(index, windows, find_candidates(index, windows, strategy, candidates, set(prune)), set(accept))
     hits = posting_hits(index, windows, confirmed, postings)
     if verify is None:
         return hits.select("qid", "trip_id").distinct()
     return _verified(index, windows, hits, verify)
 
 
+def window_query_one(index: TripIndex, x0: int, y0: int, x1: int, y1: int, t0: str | None = None, t1: str | None = None, slots: int | None = None, **how) -> DataFrame:
+    """(trip_id) of one window given by its numbers; its box reaches the scan of the arcs as plain bounds."""
+    from trailcube.schemas import WINDOWS
+
+    one = index.spark.createDataFrame([(0, 0, x0, y0, x1, y1, None, None, slots)], WINDOWS)
+    if t0 is not None:
+        one = one.withColumns({"t0": F.lit(t0).cast("timestamp"), "t1": F.lit(t1).cast("timestamp")})
+    return window_query(index, one, **how).select("trip_id")
+
+
 def clipped_slots(t_in: str = "t_in", t_out: str = "t_out", k: int = 64) -> Column:
     lo, hi = F.greatest(t_in, "qt0"), F.least(t_out, "qt1")
     return F.when(F.col("qt0").isNull(), slots_of(F.col(t_in), F.col(t_out), k)).otherwise(slots_of(lo, hi, k))
@@ -243,26 +326,32 @@ def _verified(index: TripIndex, windows: DataFrame, hits: DataFrame, steps: Data
     return told.filter("certain").select("qid", "trip_id").unionAll(again.select("qid", "trip_id").distinct())
 
 
+def with_ends(arcs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """(arc_id, ax, ay, bx, by): the ends of arcs, stored or from the nodes."""
+    if "ax" in arcs.columns:
+        return arcs.select("arc_id", "ax", "ay", "bx", "by")
+    a, b = (nodes.select(F.col("node_id").alias(k), F.col("x").alias(f"{p}x"), F.col("y").alias(f"{p}y")) for k, p in (("src", "a"), ("dst", "b")))
+    return arcs.select("arc_id", "src", "dst").join(a, "src").join(b, "dst").select("arc_id", "ax", "ay", "bx", "by")
+
+
 def exact_hits(base_arcs: DataFrame, nodes: DataFrame, q: DataFrame) -> DataFrame:
     """(qid, arc_id): base arcs whose segment meets the window."""
     from trailcube.functions.geometry import size_class
 
-    ends = nodes.select("node_id", "x", "y")
-    geo = base_arcs.select("arc_id", "src", "dst").join(ends.select(F.col("node_id").alias("src"), F.col("x").alias("ax"), F.col("y").alias("ay")), "src").join(ends.select(F.col("node_id").alias("dst"), F.col("x").alias("bx"), F.col("y").alias("by")), "dst")
+    geo = with_ends(base_arcs, nodes)
     geo = geo.select("arc_id", "ax", "ay", "bx", "by", F.least("ax", "bx").alias("x0"), F.least("ay", "by").alias("y0"), F.greatest("ax", "bx").alias("x1"), F.greatest("ay", "by").alias("y1")).withColumn("tier", size_class())
-    tiers = [r.tier for r in geo.select("tier").distinct().collect()]
-    if not tiers:
-        return geo.select(F.lit(0).alias("qid"), "arc_id").limit(0)
+    tiers = sorted(r.tier for r in geo.select("tier").distinct().collect())  # one for each bit of a coordinate at most
     return grid_join(geo, q, tiers).filter(segment_hits("ax", "ay", "bx", "by")).select("qid", "arc_id")
 
 
 def arcset_query(index: TripIndex, arcsets: DataFrame) -> DataFrame:
     """(qid, trip_id) for sets of base arcs (qid, arc_id): the shortcuts above the arcs, by reverse child joins."""
     parents = index.hierarchy.arcs.filter("left_arc is not null").select(F.explode(F.array("left_arc", "right_arc")).alias("child"), F.col("arc_id").alias("parent"))
-    now = every = arcsets.select("qid", "arc_id").distinct()
-    for _ in range(index.hierarchy.max_depth):
-        now = now.join(parents, F.col("arc_id") == F.col("child")).select("qid", F.col("parent").alias("arc_id")).distinct()
+    store, k = Store(index.spark, "arcset"), 0
+    now = every = store.put(arcsets.select("qid", "arc_id").distinct(), "round-0")
+    while now.limit(1).count():
+        k += 1
+        above = now.join(parents, F.col("arc_id") == F.col("child")).select("qid", F.col("parent").alias("arc_id")).distinct()
+        now = store.put(above.join(every, ["qid", "arc_id"], "left_anti"), f"round-{k}")
         every = every.unionAll(now)
-    return index.postings.join(every.distinct(), "arc_id").select("qid", "trip_id").distinct()
-
-
+    return index.postings.join(every, "arc_id").select("qid", "trip_id").distinct()

@@ -72,13 +72,18 @@ def event_steps() -> list[str]:
     return [EVENT_STOPS, WALK, EVENT_STEPS]
 
 
-def windows(rs: list[int], n: int = 100, interval: bool = False, slots: bool = False) -> list[str]:
+#: Where week intervals start: (table, key 0..n-1 without gaps, time).
+EVENT_TIMES, ORDER_TIMES = ("events", "event_id", "ts"), ("orders", "o_orderkey", "o_orderdate")
+
+
+def windows(rs: list[int], n: int = 100, interval: bool = False, slots: bool = False, times: tuple[str, str, str] = EVENT_TIMES) -> list[str]:
     """CTE q: qid, r, box, u0/u1 (null without interval), lo/hi slots (null without slots; k = 64)."""
     values = ", ".join(f"({r})" for r in rs)
     time = "e.tm" if interval else "NULL::BIGINT"
     until = "e.tm + 7 * 86400 * 1000000::BIGINT" if interval else "NULL::BIGINT"
     lo, hi = ("(qid % 7) * 64 // 7", "((qid % 7 + 1) * 64 - 1) // 7") if slots else ("NULL::INT", "NULL::INT")
-    join = "JOIN (SELECT event_id, epoch_us(ts) AS tm FROM events) e ON e.event_id = (qid * 7919) % (SELECT count(*) FROM events)" if interval else ""
+    source, key, ts = times
+    join = f"JOIN (SELECT {key} AS k, epoch_us({ts}) AS tm FROM {source}) e ON e.k = (qid * 7919) % (SELECT count(*) FROM {source})" if interval else ""
     return [
         "box AS (SELECT count(*) AS n, max(x) - min(x) AS wx, max(y) - min(y) AS wy FROM nodes)",
         f"""q AS (
@@ -116,8 +121,39 @@ ANSWERS = f"""answers AS (
   WHERE {SLOT_TEST})"""
 
 
-def answers(rs: list[int], select: str = "SELECT qid, trip_id FROM answers", n: int = 100, interval: bool = False, slots: bool = False) -> str:
-    return net(GEO, *event_steps(), *windows(rs, n, interval, slots), HIT, ANSWERS) + " " + select
+def order_steps() -> list[str]:
+    return [ORDER_STOPS, WALK, ORDER_STEPS]
+
+
+def answers(rs: list[int], select: str = "SELECT qid, trip_id FROM answers", n: int = 100, interval: bool = False, slots: bool = False, orders: bool = False) -> str:
+    steps, times = (order_steps(), ORDER_TIMES) if orders else (event_steps(), EVENT_TIMES)
+    return net(GEO, *steps, *windows(rs, n, interval, slots, times), HIT, ANSWERS) + " " + select
+
+
+def grid(rs: list[int], orders: bool = False) -> str:
+    """(kind, r, n): answers under each set of constraints, by window size."""
+    kinds = (("space", False, False), ("interval", True, False), ("slots", False, True), ("both", True, True))
+    return " UNION ALL ".join(f"SELECT * FROM ({answers(rs, f"SELECT '{kind}' AS kind, r, count(*) AS n FROM answers GROUP BY r", 100, i, s, orders)})" for kind, i, s in kinds)
+
+
+#: The network of nearest neighbours, and walks of five arcs from every node on it.
+NEIGHBOURS = """p AS (SELECT vec_id AS node_id, round(embedding[1]::DOUBLE * 1000000)::BIGINT AS x, round(embedding[2]::DOUBLE * 1000000)::BIGINT AS y FROM embeddings),
+near AS (SELECT a.node_id AS src, b.node_id AS dst, (a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y) AS d2 FROM p a JOIN p b ON a.node_id <> b.node_id
+         QUALIFY row_number() OVER (PARTITION BY a.node_id ORDER BY d2, b.node_id) <= 3),
+pairs AS (SELECT src, dst, d2 FROM near UNION SELECT dst, src, d2 FROM near),
+arcs AS (SELECT row_number() OVER (ORDER BY src, dst) - 1 AS arc_id, src, dst, floor(sqrt(d2::DOUBLE))::BIGINT * 1000 + (7919 * src + 104729 * dst) % 997 AS cost FROM pairs),
+nodes AS (SELECT * FROM p)"""
+
+NEIGHBOUR_WALKS = """ranked AS (SELECT arc_id, src, dst, row_number() OVER (PARTITION BY src ORDER BY arc_id) - 1 AS k, count(*) OVER (PARTITION BY src) AS deg FROM arcs),
+walk(trip_id, pos, node, arc_id) AS (
+  SELECT node_id, -1, node_id, NULL::BIGINT FROM nodes
+  UNION ALL
+  SELECT trip_id, pos + 1, dst, r.arc_id FROM walk JOIN ranked r ON r.src = walk.node AND r.k = (trip_id + pos + 1) % deg WHERE pos < 4),
+steps AS (SELECT trip_id, pos, arc_id, 1704067200000000 + 60000000 * pos AS u0, 1704067260000000 + 60000000 * pos AS u1 FROM walk WHERE pos >= 0)"""
+
+
+def neighbour_answers(r: int) -> str:
+    return "WITH RECURSIVE " + ", ".join([NEIGHBOURS, GEO, NEIGHBOUR_WALKS, *windows([r]), HIT, ANSWERS]) + " SELECT qid, trip_id FROM answers"
 
 
 def stamp(us: str, name: str) -> str:

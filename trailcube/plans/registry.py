@@ -49,15 +49,42 @@ class Built:
     def ix(self) -> index.TripIndex:
         return self.of("ix", lambda: index.TripIndex.build(self.h, self.compressed))
 
-    def windows(self, rs: list[int], interval: bool = False, slots: bool = False, n: int = 100) -> DataFrame:
+    @property
+    def order_steps(self) -> DataFrame:
+        return self.of("order_steps", lambda: self.h.store.put(trips.order_trips(self.spark, self.sf_dir), "order-steps"))
+
+    @property
+    def order_ix(self) -> index.TripIndex:
+        """The index of the large set of trips."""
+        return self.of("order_ix", lambda: index.TripIndex.build(self.h, self.h.store.put(compress.compress_trips(self.order_steps, self.h), "order-compressed")))
+
+    @property
+    def neighbours(self) -> tuple[index.TripIndex, DataFrame]:
+        """Index and steps of the walks on the network of nearest neighbours, which has several parts and so several tops."""
+
+        def make() -> tuple[index.TripIndex, DataFrame]:
+            nodes, arcs = network.neighbour_network(self.spark, self.sf_dir)
+            arcs = self.h.store.put(arcs, "neighbour-arcs")
+            h = hierarchy.build_hierarchy(self.spark, nodes, arcs)
+            steps = h.store.put(trips.neighbour_walks(nodes, arcs), "walks")
+            return index.TripIndex.build(h, compress.compress_trips(steps, h)), steps
+
+        return self.of("neighbours", make)
+
+    def windows(self, rs: list[int], interval: bool = False, slots: bool = False, n: int = 100, orders: bool = False) -> DataFrame:
         def make() -> DataFrame:
             w = workload.windows_grid(self.spark, self.net[0], rs, n)
             if interval:
-                w = workload.with_week_interval(w, tables.load_table(self.spark, self.sf_dir, "events"), "event_id", "ts")
+                table, key, ts = oracle.ORDER_TIMES if orders else oracle.EVENT_TIMES
+                w = workload.with_week_interval(w, tables.load_table(self.spark, self.sf_dir, table), key, ts)
             w = workload.with_weekday_slots(w) if slots else w
-            return self.h.store.put(w, f"windows-{'-'.join(map(str, rs))}-{interval}-{slots}-{n}")
+            return self.h.store.put(w, f"windows-{'-'.join(map(str, rs))}-{interval}-{slots}-{n}-{orders}")
+
+        return self.of(f"windows {rs} {interval} {slots} {n} {orders}", make)
 
-        return self.of(f"windows {rs} {interval} {slots} {n}", make)
+    def window_kinds(self, orders: bool = False) -> dict[str, dict[int, DataFrame]]:
+        kinds = (("space", False, False), ("interval", True, False), ("slots", False, True), ("both", True, True))
+        return {kind: {r: self.windows([r], i, s, orders=orders) for r in range(1, 6)} for kind, i, s in kinds}
 
 
 _BUILT: dict[tuple[str, str], Built] = {}
@@ -213,6 +240,60 @@ def _route_excess(spark: SparkSession, sf_dir: str) -> DataFrame:
     return routing.count_optimal_pieces(steps, b.h).filter("pieces <> 1").agg(F.count("*").alias("n"))
 
 
+def _precision(interval: bool, slots: bool, orders: bool = False) -> Callable[[Built], DataFrame]:
+    """2000 windows of each size."""
+
+    def make(b: Built) -> DataFrame:
+        ix, steps = (b.order_ix, b.order_steps) if orders else (b.ix, b.steps)
+        return measures.precision(ix, steps, b.net, {r: b.windows([r], interval, slots, 2000, orders) for r in range(1, 6)})
+
+    return lambda b: b.of(f"precision {interval} {slots} {orders}", lambda: b.h.store.put(make(b), f"precision-{interval}-{slots}-{orders}"))
+
+
+def _set_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(share, method, n): the three methods on one trip in 100, one in 10 and all, windows of size 1/8."""
+    b, out = built(spark, sf_dir), None
+    w = b.windows([3])
+    for share in (100, 10, 1):
+        mine = b.compressed.filter(F.col("trip_id") % share == 0)
+        ix = b.of(f"ix {share}", lambda mine=mine: index.TripIndex.build(b.h, mine))
+        steps = b.steps.filter(F.col("trip_id") % share == 0)
+        ways = {"index": search.window_query(ix, w), "inverted": baselines.inverted_hierarchy(ix, w), "scan": baselines.linear_scan(steps, b.net[0], b.net[1], w)}
+        for name, found in ways.items():
+            row = found.agg(F.count("*").alias("n")).select(F.lit(share).alias("share"), F.lit(name).alias("method"), "n")
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
+def _insert_load(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Build on the even trips, insert the odd ones, delete a third, and query the index as loaded from its files."""
+    b = built(spark, sf_dir)
+    half = lambda k: b.compressed.filter(F.col("trip_id") % 2 == k)
+    ix = index.TripIndex.build(b.h, half(0)).insert(half(1), 0).delete(b.compressed.filter(F.col("trip_id") % 3 == 0).select("trip_id"))
+    return search.window_query(index.TripIndex.load(spark, ix.store.root, b.h.store.root), b.windows([3]))
+
+
+def _one_window(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The first window of size 1/8, by its numbers."""
+    b = built(spark, sf_dir)
+    w = b.windows([3]).filter("qid = 0").first()
+    return search.window_query_one(b.ix, w.x0, w.y0, w.x1, w.y1)
+
+
+def _region(b: Built) -> tuple[int, int, int, int]:
+    """The lower left quarter of the network."""
+    half = b.net[2] * 500
+    return 0, 0, half, half
+
+
+def _region_precision(b: Built) -> DataFrame:
+    """Precision where shortcuts of one region are left out of the coding, beside the plain coding."""
+    w = {3: b.windows([3], True)}
+    ix = index.TripIndex.build(b.h, compress.compress_trips(b.steps, b.h, depth_cap=0, region=_region(b)))
+    plain, local = (measures.precision(i, b.steps, b.net, w).withColumn("coding", F.lit(n)) for n, i in (("plain", b.ix), ("region", ix)))
+    return plain.unionAll(local)
+
+
 def _on(f: Callable[[Built], DataFrame]) -> Query:
     return lambda spark, sf_dir: f(built(spark, sf_dir))
 
@@ -252,8 +333,25 @@ def queries() -> dict[str, Query]:
         "window_interval_missed": _missed(True, False),
         "window_slots_missed": _missed(False, True),
         "window_both_missed": _missed(True, True),
-        "precision_interval": _on(lambda b: measures.precision(b.ix, b.steps, b.net, {r: b.windows([r], True) for r in range(1, 6)})),
-        "precision_slots": _on(lambda b: measures.precision(b.ix, b.steps, b.net, {r: b.windows([r], False, True) for r in range(1, 6)})),
+        "precision_interval": _on(_precision(True, False)),
+        "precision_slots": _on(_precision(False, True)),
+        "precision_interval_exact": _on(lambda b: _precision(True, False)(b).select("r", "exact", "missed")),
+        "precision_slots_exact": _on(lambda b: _precision(False, True)(b).select("r", "exact", "missed")),
+        "precision_region": _on(_region_precision),
+        "answers_by_constraint": _on(lambda b: measures.answers_by_kind(b.ix, b.steps, b.window_kinds())),
+        "order_answers_by_constraint": _on(lambda b: measures.answers_by_kind(b.order_ix, b.order_steps, b.window_kinds(True))),
+        "order_window_flat": _on(lambda b: search.window_query(b.order_ix, b.windows([3]))),
+        "set_sizes": _set_sizes,
+        "answered_lengths": _on(lambda b: measures.answered_lengths(b.ix, b.steps, {r: b.windows([r]) for r in range(1, 6)})),
+        "window_unpacked": _window(accept={"endpoint", "crossing"}),
+        "window_one": _one_window,
+        "window_neighbour_flat": _on(lambda b: search.window_query(b.neighbours[0], workload.windows_grid(b.spark, b.neighbours[0].hierarchy.nodes, [3]))),
+        "window_neighbour_tree": _on(lambda b: search.window_query(b.neighbours[0], workload.windows_grid(b.spark, b.neighbours[0].hierarchy.nodes, [3]), strategy="tree", prune=faithful)),
+        "neighbour_tops": _on(lambda b: b.neighbours[0].tops.filter("is_leaf").agg((F.count("*") > 1).alias("several"))),
+        "insert_load_query": _insert_load,
+        "compressed_region": _on(lambda b: compress.expand_trips(compress.compress_trips(b.steps, b.h, depth_cap=1, region=_region(b)), b.h)),
+        "compressed_span": _on(lambda b: compress.expand_trips(compress.compress_trips(b.steps, b.h, span_cap=4000), b.h)),
+        "network_size": _on(lambda b: measures.network_report(b.h).select("nodes", "base_arcs")),
         "answer_sizes": _answer_sizes,
         "arcs_in_windows": _on(lambda b: measures.arcs_inside(b.h, {r: b.windows([r]) for r in range(1, 6)})),
         "slots_of_events": _event_slots,
@@ -326,6 +424,20 @@ WHERE n > 2 AND sd > 0 AND (u1 - u0) / 1e6 > m + 3 * sd AND trip_id IN (SELECT t
         "popular_paths": o.net(o.GEO, *o.event_steps(), *o.windows([3]), o.HIT, o.ANSWERS) + """,
 runs AS (SELECT arc_id AS a, lead(arc_id, 1) OVER v AS b, lead(arc_id, 2) OVER v AS c FROM steps WHERE trip_id IN (SELECT trip_id FROM answers) WINDOW v AS (PARTITION BY trip_id ORDER BY pos))
 SELECT a || '-' || b || '-' || c AS path, count(*) AS n FROM runs WHERE c IS NOT NULL GROUP BY 1 ORDER BY n DESC, path LIMIT 50""",
+        "precision_interval_exact": o.answers([1, 2, 3, 4, 5], "SELECT r, count(*) AS exact, 0::BIGINT AS missed FROM answers GROUP BY r", 2000, True),
+        "precision_slots_exact": o.answers([1, 2, 3, 4, 5], "SELECT r, count(*) AS exact, 0::BIGINT AS missed FROM answers GROUP BY r", 2000, False, True),
+        "answers_by_constraint": o.grid([1, 2, 3, 4, 5]),
+        "order_answers_by_constraint": o.grid([1, 2, 3, 4, 5], True),
+        "order_window_flat": o.answers([3], orders=True),
+        "set_sizes": o.answers([3], """SELECT share, method, count(trip_id) AS n FROM (VALUES (100), (10), (1)) a(share)
+CROSS JOIN (VALUES ('index'), ('inverted'), ('scan')) m(method) LEFT JOIN answers ON trip_id % share = 0 GROUP BY ALL"""),
+        "answered_lengths": o.answers([1, 2, 3, 4, 5], "SELECT r, round(avg(arcs), 4) AS mean_arcs FROM answers JOIN (SELECT trip_id, count(*) AS arcs FROM steps GROUP BY trip_id) USING (trip_id) GROUP BY r"),
+        "window_one": o.answers([3], "SELECT trip_id FROM answers WHERE qid = 0"),
+        "window_neighbour_flat": o.neighbour_answers(3),
+        "window_neighbour_tree": o.neighbour_answers(3),
+        "neighbour_tops": "SELECT true AS several",
+        "insert_load_query": o.answers([3], "SELECT qid, trip_id FROM answers WHERE trip_id % 3 <> 0"),
+        "network_size": o.net() + " SELECT (SELECT count(*) FROM nodes) AS nodes, (SELECT count(*) FROM arcs) AS base_arcs",
         "lemma_violations": zero,
         "synthetic_not_shortest": "SELECT 0::BIGINT AS n",
         "delete_then_query": o.answers([3], "SELECT qid, trip_id FROM answers WHERE trip_id % 3 <> 0"),
@@ -333,9 +445,9 @@ SELECT a || '-' || b || '-' || c AS path, count(*) AS n FROM runs WHERE c IS NOT
         "window_both_exact": exact["both"],
         "window_slots_exact": exact["slots"],
     }
-    for q in ("roundtrip_steps", "compressed_rounds", "compressed_capped", "compressed_pieces"):
+    for q in ("roundtrip_steps", "compressed_rounds", "compressed_capped", "compressed_pieces", "compressed_region", "compressed_span"):
         out[q] = walk + " SELECT trip_id, pos, arc_id FROM steps"
-    for q in ("inverted_base", "inverted_hierarchy", "window_flat", "window_descend", "window_tree", "window_loose", "window_no_contained", "window_no_obsolete", "window_no_rtree", "window_empty_shadow", "window_no_crossing", "window_arcset", "insert_then_query"):
+    for q in ("inverted_base", "inverted_hierarchy", "window_flat", "window_descend", "window_tree", "window_loose", "window_no_contained", "window_no_obsolete", "window_no_rtree", "window_empty_shadow", "window_no_crossing", "window_arcset", "window_unpacked", "insert_then_query"):
         out[q] = same
     for q in ("window_interval_exact", "window_interval_trees_exact", "window_interval_bins_exact"):
         out[q] = exact["interval"]

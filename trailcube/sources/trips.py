@@ -89,3 +89,18 @@ def trip_stats(steps: DataFrame, nodes: DataFrame, arcs: DataFrame) -> DataFrame
     per = steps.join(long, "arc_id").groupBy("trip_id").agg(F.count("*").cast("double").alias("arcs"), F.sum("m").alias("metres"))
     wide = per.select(F.explode(F.array(*(F.struct(F.lit(c).alias("measure"), F.col(c).alias("v")) for c in ("arcs", "metres")))).alias("p")).select("p.*")
     return wide.groupBy("measure").agg(F.round(F.avg("v"), 3).alias("mean"), F.round(F.stddev("v"), 3).alias("sigma"), F.round(F.max("v"), 3).alias("most"))
+
+
+def neighbour_walks(nodes: DataFrame, arcs: DataFrame, length: int = 5) -> DataFrame:
+    """Steps of a trip from every node: its i-th arc is number (trip + i) mod out-degree of those that leave the node, by arc_id; a
+    minute each."""
+    by = Window.partitionBy("src")
+    ranked = arcs.select("arc_id", "src", "dst", (F.row_number().over(by.orderBy("arc_id")) - 1).alias("rank"), F.count("*").over(by).alias("degree"))
+    now, out = nodes.select(F.col("node_id").alias("trip_id"), F.col("node_id").alias("at")), None
+    when = lambda k: F.timestamp_micros(F.lit(1_704_067_200_000_000 + 60_000_000 * k))
+    for i in range(length):
+        met = now.join(ranked, F.col("at") == F.col("src")).filter(F.col("rank") == (F.col("trip_id") + i) % F.col("degree"))
+        step = met.select("trip_id", F.lit(i).alias("pos"), "arc_id", when(i).alias("t_in"), when(i + 1).alias("t_out"))
+        out = step if out is None else out.unionAll(step)
+        now = met.select("trip_id", F.col("dst").alias("at"))
+    return out

@@ -79,18 +79,24 @@ def numbered(steps: DataFrame) -> DataFrame:
 
 
 class Ingest:
-    """Appends each micro-batch of legs to the index: idempotent by batch id, so a replayed batch changes nothing."""
+    """Appends each micro-batch of legs to the index. The index remembers the batches it holds in its manifest, so a replayed
+    batch changes nothing, also in a new process that loads the index. Legs that end before the watermark of an earlier
+    batch are kept aside (``late``) for a batch job."""
 
-    def __init__(self, index: TripIndex, w: int):
-        self.index, self.w, self.done = index, w, set()
+    def __init__(self, index: TripIndex, w: int, late: str | None = None):
+        self.index, self.w, self.late, self.newest = index, w, late, 0
 
     def __call__(self, legs: DataFrame, batch_id: int) -> None:
-        if batch_id in self.done:
+        if batch_id in self.index.batches:
             return
-        steps = numbered(leg_steps(legs, self.w))
+        now = legs
+        if self.late:
+            now, late = split_late(legs, self.newest)
+            late.write.mode("overwrite").parquet(f"{self.late}/batch={batch_id}")
+            self.newest = max(self.newest, legs.agg(F.max("a")).first()[0] or 0)
+        steps = numbered(leg_steps(now, self.w))
         if steps.limit(1).count():
-            self.index = self.index.insert(compress_trips(steps, self.index.hierarchy))
-        self.done.add(batch_id)
+            self.index = self.index.insert(compress_trips(steps, self.index.hierarchy), batch_id)
 
 
 def start_ingest(events: DataFrame, index: TripIndex, w: int, checkpoint: str, gap: str = "12 hours") -> tuple[StreamingQuery, Ingest]:
