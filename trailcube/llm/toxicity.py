@@ -8,8 +8,9 @@ strings (words or their beginnings) that best cover the toxic training documents
 sentence's similarity to a landmark is that of its best word or joined window (neighbouring pieces of words with the
 blanks and marks between them skipped, so spaced-out insults are whole again); the Nystroem map turns the similarities into features,
 on which a squared-hinge support vector machine is trained by Newton steps. A toxic label names a document, so training
-alternates between choosing the sentence that speaks most for the label and refitting. A document scores as its worst
-sentence, through a logistic fit.
+alternates between choosing the sentence that speaks most for the label and refitting. A second machine of the same kind
+scores the document by its worst sentence and by how densely related words stand in it (in some languages an insult is also a
+common syllable, and only many of them are toxic), through a logistic fit.
 
 Scoring looks up each distinct word of a batch once; the model (landmarks, weights) has a fixed size.
 
@@ -47,6 +48,10 @@ SKIP = 3
 JOINED = 0.5
 #: Likewise for words of clean training documents with a character left out.
 UNDONE = 0.5
+#: How many times more often a landmark must be found in toxic documents than in clean ones.
+RATIO = 5
+#: Words at which a document counts as long: its similarities are then taken against its length.
+DENSE = 25
 #: What a worker remembers of words, and how many new ones it compares at once.
 MOST_WORDS, WORD_STEP = 700_000, 8192
 #: Bytes of text that are looked at together.
@@ -291,11 +296,12 @@ class Landmarks:
         lo, hi = lo[short], hi[short]
         return flat, a2[lo], b2[hi], word[lo]
 
-    def sentences(self, raw: np.ndarray, offsets: np.ndarray, words: bool = True) -> tuple[np.ndarray, np.ndarray]:
-        """(document, similarities) of every sentence that has a related word or window (window only: words=False). Sentences end at . ! ? or a line end."""
+    def sentences(self, raw: np.ndarray, offsets: np.ndarray, words: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(document, similarities) of every sentence that has a related word or window (window only: words=False), and the number
+        of words of each document. Sentences end at . ! ? or a line end."""
         starts, ends, first = word_spans(raw, offsets)
         if not len(starts):
-            return np.zeros(0, np.int64), np.zeros((0, len(self.strings)), np.float32)
+            return np.zeros(0, np.int64), np.zeros((0, len(self.strings)), np.float32), np.diff(first)
         closes = np.isin(raw[ends - 1], np.frombuffer(b".!?", np.uint8))
         line = np.searchsorted(np.flatnonzero(raw == 10), starts)
         opens = np.ones(len(starts), bool)
@@ -310,14 +316,14 @@ class Landmarks:
         sentence, doc = np.concatenate((sentence, sentence[word])), np.concatenate((doc, doc[word]))
         hit = np.flatnonzero((rows > 0) & (words | ~from_word))
         if not len(hit):
-            return np.zeros(0, np.int64), np.zeros((0, len(self.strings)), np.float32)
+            return np.zeros(0, np.int64), np.zeros((0, len(self.strings)), np.float32), np.diff(first)
         hit = hit[np.argsort(sentence[hit], kind="stable")]
         lo = np.flatnonzero(np.concatenate(([True], sentence[hit][1:] != sentence[hit][:-1])))
         near = self.matrix_of()[rows[hit]]
         if not self.joined.all():
             near[~from_word[hit, None] & ~self.joined] = 0
         near = np.maximum.reduceat(near, lo, axis=0)
-        return doc[hit[lo]], near
+        return doc[hit[lo]], near, np.diff(first)
 
 
 def _often(hashes: np.ndarray, bad: np.ndarray, least: int) -> np.ndarray:
@@ -355,7 +361,7 @@ def choose_landmarks(raw: np.ndarray, offsets: np.ndarray, toxic: np.ndarray, co
         bad = np.concatenate(([0], np.cumsum(toxic[docs] == 1)))
         pos = bad[cuts[1:]] - bad[cuts[:-1]]
         neg = np.diff(cuts) - pos
-        for k in np.flatnonzero((pos >= 3) & (pos / n_pos > 20 * (neg + 0.3) / n_neg)).tolist():
+        for k in np.flatnonzero((pos >= 3) & (pos / n_pos > RATIO * (neg + 0.3) / n_neg)).tolist():
             mine = docs[cuts[k] : cuts[k + 1]]
             strings.append(raw[a[at[cuts[k]]] : b[at[cuts[k]]]].tobytes())
             members.append(mine[toxic[mine] == 1])
@@ -384,7 +390,7 @@ def unjoined(marks: Landmarks, raw: np.ndarray, offsets: np.ndarray, toxic: np.n
     """Landmarks that no window of a clean training document comes near: ordinary words in a row do not make them."""
     free = np.ones(len(marks.strings), bool)
     for lo, hi in slices(offsets, SLICE):
-        d, x = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words=False)
+        d, x, _ = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], words=False)
         free &= ~(x[toxic[d + lo] == 0] >= JOINED).any(axis=0)
     return free
 
@@ -464,11 +470,29 @@ def logistic(margin: np.ndarray, y: np.ndarray, rounds: int = 200) -> tuple[floa
     return float(a / width), float(b - a * middle / width)
 
 
+def density(doc: np.ndarray, near: np.ndarray, words: np.ndarray) -> np.ndarray:
+    """(documents x landmarks): similarities summed over the sentences, against the length of the document."""
+    out = np.zeros((len(words), near.shape[1]))
+    np.add.at(out, doc, near)
+    return out / (1 + words[:, None] / DENSE)
+
+
+def worst(doc: np.ndarray, margin: np.ndarray, n_docs: int, bias: float) -> np.ndarray:
+    """The largest margin of a document's sentences, the bias where it has none."""
+    out = np.full(n_docs, bias)
+    np.maximum.at(out, doc, margin)
+    return out
+
+
 @dataclass
 class ToxicModel:
     landmarks: list[bytes]
+    #: The sentence machine, on similarities.
     weights: np.ndarray
     bias: float
+    #: The document machine, on densities and the worst sentence (last).
+    whole: np.ndarray
+    whole_bias: float
     slope: float
     shift: float
     joined: np.ndarray | None = None
@@ -478,54 +502,70 @@ class ToxicModel:
         return Landmarks(self.landmarks, self.joined, self.undone)
 
     def scores(self, marks: Landmarks, raw: np.ndarray, offsets: np.ndarray) -> np.ndarray:
-        margin = np.full(len(offsets) - 1, self.bias)
+        margin = np.zeros(len(offsets) - 1)
         if self.landmarks:
-            doc, near = marks.sentences(lower_ascii(raw), offsets)
-            np.maximum.at(margin, doc, near.astype(float) @ self.weights + self.bias)
+            doc, near, words = marks.sentences(lower_ascii(raw), offsets)
+            near = near.astype(float)
+            margin = density(doc, near, words) @ self.whole[:-1] + self.whole[-1] * worst(doc, near @ self.weights + self.bias, len(words), self.bias) + self.whole_bias
         return 1 / (1 + np.exp(-np.clip(self.slope * margin + self.shift, -500, 500)))
 
 
+def sentence_machine(x: np.ndarray, doc: np.ndarray, toxic: np.ndarray, bent: np.ndarray, pull: np.ndarray) -> np.ndarray:
+    """Alternates between choosing the sentence of a toxic document that speaks most for its label and refitting."""
+    bad = toxic[doc] == 1
+    w = np.zeros(x.shape[1] + 1)
+    for _ in range(4):
+        order = np.lexsort((-pull, doc))
+        top = order[np.concatenate(([True], doc[order][1:] != doc[order][:-1]))] if len(order) else order
+        pos, neg = top[bad[top]], np.flatnonzero(~bad)
+        n_blank = max(1, int((toxic == 0).sum()))
+        xs = np.vstack((x[pos], bent, x[neg], np.zeros((1, x.shape[1]))))
+        ys = np.concatenate((np.ones(len(pos) + len(bent)), -np.ones(len(neg) + 1)))
+        ws = np.concatenate((np.ones(len(pos)), np.full(len(bent), BENT_WEIGHT), np.ones(len(neg)), [n_blank]))
+        w = newton_svm(xs, ys, ws)
+        pull = x @ w[:-1]
+    return w
+
+
 def fit(texts: list[bytes], toxic: np.ndarray) -> ToxicModel:
     """Train on whole documents and their labels."""
     share = float(toxic.mean()) if len(toxic) else 0.0
     if not 0 < share < 1:
-        return ToxicModel([], np.zeros(0), 0.0, 1.0, float(np.log((share + 1e-6) / (1 - share + 1e-6))))
+        return ToxicModel([], np.zeros(0), 0.0, np.zeros(1), 0.0, 1.0, float(np.log((share + 1e-6) / (1 - share + 1e-6))))
     offsets = np.concatenate(([0], np.cumsum([len(t) for t in texts]))).astype(np.int64)
     raw = lower_ascii(np.frombuffer(b"".join(texts), np.uint8))
     strings = choose_landmarks(raw, offsets, toxic)
     give_back()
     plain = Landmarks(strings)
     marks = Landmarks(strings, unjoined(plain, raw, offsets, toxic), unbent(plain, raw, offsets, toxic))
-    doc, near = [], []
+    doc, near, words = [], [], []
     for lo, hi in slices(offsets, SLICE):
-        d, x = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
+        d, x, n = marks.sentences(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
         doc.append(d + lo)
         near.append(x)
-    doc, near = np.concatenate(doc), np.concatenate(near).astype(float)
+        words.append(n)
+    doc, near, words = np.concatenate(doc), np.concatenate(near).astype(float), np.concatenate(words)
     bent = bent_similarities(marks, raw, offsets, toxic)
     kernel = marks.gram_kernel().astype(float)
     values, vectors = np.linalg.eigh(kernel)
     keep = values > 1e-6
     nystroem = vectors[:, keep] / np.sqrt(values[keep])
-    x = near @ nystroem
-    bad = toxic[doc] == 1
-    pull = near.sum(axis=1)
-    w = np.zeros(x.shape[1] + 1)
-    for _ in range(4):
-        order = np.lexsort((-pull, doc))
-        top = order[np.concatenate(([True], doc[order][1:] != doc[order][:-1]))] if len(order) else order
-        pos, neg = top[bad[top]], np.flatnonzero(~bad)
-        n_blank = max(1, int((toxic == 0).sum()))
-        xs = np.vstack((x[pos], bent @ nystroem, x[neg], np.zeros((1, x.shape[1]))))
-        ys = np.concatenate((np.ones(len(pos) + len(bent)), -np.ones(len(neg) + 1)))
-        ws = np.concatenate((np.ones(len(pos)), np.full(len(bent), BENT_WEIGHT), np.ones(len(neg)), [n_blank]))
-        w = newton_svm(xs, ys, ws)
-        pull = x @ w[:-1]
-    weights = nystroem @ w[:-1]
-    margin = np.full(len(toxic), w[-1])
-    np.maximum.at(margin, doc, near @ weights + w[-1])
-    slope, shift = logistic(margin, toxic.astype(float))
-    return ToxicModel(strings, weights, float(w[-1]), slope, shift, marks.joined, marks.undone)
+    x, bent, pull = near @ nystroem, bent @ nystroem, near.sum(axis=1)
+    # the document machine sees margins of sentence machines that did not learn from the document
+    half = np.arange(len(toxic)) % 2
+    margin = np.zeros(len(toxic))
+    for k in (0, 1):
+        other = half[doc] != k
+        w = sentence_machine(x[other], doc[other], toxic, bent, pull[other])
+        margin[half == k] = worst(doc, x @ w[:-1] + w[-1], len(toxic), w[-1])[half == k]
+    w = sentence_machine(x, doc, toxic, bent, pull)
+    weights, bias = nystroem @ w[:-1], float(w[-1])
+    dense = density(doc, near, words) @ nystroem
+    y = np.where(toxic == 1, 1.0, -1.0)
+    v = newton_svm(np.hstack((dense, margin[:, None])), y, np.ones(len(y)))
+    whole = np.concatenate((nystroem @ v[:-2], v[-2:-1]))
+    slope, shift = logistic(dense @ v[:-2] + v[-2] * margin + v[-1], toxic.astype(float))
+    return ToxicModel(strings, weights, bias, whole, float(v[-1]), slope, shift, marks.joined, marks.undone)
 
 
 def fold(modulus: int) -> Column:
