@@ -42,19 +42,28 @@ def main() -> None:
     search.window_query(b.ix, sizes[5]).count()  # compiles the plans once
     for r in range(1, 6):
         clock(f"flat_r{r}", lambda r=r: search.window_query(b.ix, sizes[r]))
+    for r in (1, 3, 5):
+        clock(f"inverted_hierarchy_r{r}", lambda r=r: baselines.inverted_hierarchy(b.ix, sizes[r]))
     for r in (1, 5):
         clock(f"scan_r{r}", lambda r=r: baselines.linear_scan(b.steps, b.net[0], b.net[1], sizes[r]))
-        clock(f"inverted_hierarchy_r{r}", lambda r=r: baselines.inverted_hierarchy(b.ix, sizes[r]))
-    clock("tree_r3", lambda: search.window_query(b.ix, sizes[3], strategy="tree", prune=search.FAITHFUL))
+    clock("tree_jumps", lambda: b.ix.jumps)
+    for r in (1, 3, 5):
+        clock(f"tree_r{r}", lambda r=r: search.window_query(b.ix, sizes[r], strategy="tree", prune=search.FAITHFUL))
     for kind, interval, slots in (("interval", True, False), ("slots", False, True), ("both", True, True)):
-        w = b.windows([3], interval, slots)
-        clock(f"flat_{kind}_r3", lambda w=w: search.window_query(b.ix, w))
+        for r in (1, 3, 5):
+            w = b.windows([r], interval, slots)
+            clock(f"flat_{kind}_r{r}", lambda w=w: search.window_query(b.ix, w))
     w = b.windows([3], True)
     clock("flat_interval_exact_r3", lambda: search.window_query(b.ix, w, verify=b.steps))
-    steps = measures.step_times(b.ix, sizes[3])
+    many = b.windows([5], n=2000)
+    clock("flat_2000_windows_r5", lambda: search.window_query(b.ix, many))
+    steps = {r: measures.step_times(b.ix, sizes[r]) for r in (1, 3, 5)}
+    placed = {r: measures.disk_or_memory(b.ix, sizes[r]) for r in (1, 5)}
     out = {
         "metric": "seconds of all entries (batches of 100 windows)", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1],
-        "rows": rows, "ms_per_window": {k: round(10 * v, 2) for k, v in seconds.items() if "_r" in k}, "steps_r3": {k: round(v, 3) for k, v in steps.items()},
+        "rows": rows, "ms_per_window": {k: round(1000 * v / (2000 if "2000" in k else 100), 2) for k, v in seconds.items() if "_r" in k},
+        "ms_per_answer": {k: round(1000 * v / max(1, rows[k]), 4) for k, v in seconds.items() if k.startswith("flat_r")},
+        "steps": {r: {k: round(v, 3) for k, v in x.items()} for r, x in steps.items()}, "collect_from": {r: {k: round(v, 3) for k, v in x.items()} for r, x in placed.items()},
         "compression_arcs": round(rows["event_steps"] / max(1, rows["compress"]), 4), "index_bytes": measures.bytes_of(b.ix, ""),
     }
     print(json.dumps(out))

@@ -106,7 +106,7 @@ def test_capped_and_piecewise_codings_restore(spark):
     assert x.exceptAll(base).count() == 0 and base.exceptAll(x).count() == 0
 
 
-@pytest.mark.parametrize("name", ["network_arcs", "event_steps", "roundtrip_steps", "compressed_rounds", "window_flat", "window_tree", "window_slots_exact", "window_both_exact", "insert_then_query", "delete_compact_query", "meetings", "asof_positions"])
+@pytest.mark.parametrize("name", ["network_arcs", "event_steps", "roundtrip_steps", "compressed_rounds", "window_flat", "window_tree", "window_slots_exact", "window_both_exact", "insert_then_query", "insert_load_query", "delete_compact_query", "window_unpacked", "window_one", "window_neighbour_flat", "window_neighbour_tree", "answered_lengths", "compressed_region", "meetings", "asof_positions"])
 def test_queries_match_sql(spark, duck, name):
     got = registry.queries()[name](spark, SF)
     want = duck.sql(registry.oracle_sql()[name])
@@ -130,6 +130,63 @@ def test_plans_push_and_avoid_products(spark):
     plan = found._jdf.queryExecution().explainString(spark._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
     assert "CartesianProduct" not in plan and "NestedLoop" not in plan
     assert "obsolete" in plan  # the obsolete part of the arc table is pruned by its path
+    assert "LessThanOrEqual(x0," in plan and "GreaterThanOrEqual(y1," in plan  # the hull of the windows reaches the scan
+
+
+def test_points_are_the_paths(spark):
+    b = registry.built(spark, SF)
+    from trailcube.operators.hierarchy import PATH_ARCS, expand
+
+    stored = b.ix.arcs.filter("xs is not null")
+    base = expand(stored.select("arc_id", F.col("arc_id").alias("part_arc")), b.h, "part_arc")
+    ends = b.h.arcs.select(F.col("arc_id").alias("part_arc"), "ax", "ay", "bx", "by")
+    want = defaultdict(list)
+    for r in base.join(ends, "part_arc").orderBy("arc_id", "part").collect():
+        if r.arc_id not in want:
+            want[r.arc_id].append((r.ax, r.ay))
+        want[r.arc_id].append((r.bx, r.by))
+    got = {r.arc_id: list(zip(r.xs, r.ys, strict=True)) for r in stored.collect()}
+    assert got == want and max(map(len, got.values())) <= PATH_ARCS + 1
+    assert b.ix.arcs.filter("xs is null and depth = 1").count() == 0
+
+
+@pytest.mark.parametrize("one_cell", [20, 60, 10_000])
+def test_cells_give_the_answers_of_one_cell(spark, one_cell):
+    b = registry.built(spark, SF)
+    h = hierarchy.build_hierarchy(spark, b.net[0], b.net[1], one_cell=one_cell)
+    assert all(r.n == 0 for r in hierarchy.lemma_violations(h).collect())
+    ix = index.TripIndex.build(h, compress.compress_trips(b.steps, h))
+    w = b.windows([2])
+    want = search.window_query(b.ix, w)
+    for strategy in ("flat", "tree"):
+        got = search.window_query(ix, w, strategy=strategy, prune=search.FAITHFUL)
+        assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
+
+
+def test_window_sizes_far_from_the_arcs(spark):
+    """Windows of a point, of thin strips and of everything, in one batch."""
+    b = registry.built(spark, SF)
+    boxes = [(3000, 3000, 3000, 3000), (0, 2000, 10**9, 2050), (5000, -(10**9), 5010, 10**9), (-(10**12), -(10**12), 10**12, 10**12), (7, 7, 900, 40_000)]
+    w = spark.createDataFrame([(k, 0, *box, None, None, None) for k, box in enumerate(boxes)], "qid int, r int, x0 long, y0 long, x1 long, y1 long, t0 timestamp, t1 timestamp, slots long")
+    got, want = search.window_query(b.ix, w), baselines.linear_scan(b.steps, b.net[0], b.net[1], w)
+    assert want.count() and got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
+
+
+def test_generations_and_batches(spark):
+    b = registry.built(spark, SF)
+    half = lambda k: b.compressed.filter(F.col("trip_id") % 2 == k)
+    w, ids = b.windows([3]), b.compressed.filter("trip_id % 5 = 0").select("trip_id")
+    ix = index.TripIndex.build(b.h, half(0)).insert(half(1), 7)
+    assert ix.insert(half(1), 7) is ix
+    back = ix.delete(ids).insert(b.compressed.join(ids.distinct(), "trip_id", "left_semi"), 8)
+    again = index.TripIndex.load(spark, back.store.root, b.h.store.root)
+    assert again.batches == {7, 8} and again.generation == 3
+    want = search.window_query(b.ix, w)
+    for x in (back, again, again.compact()):
+        got = search.window_query(x, w)
+        assert got.exceptAll(want).count() == 0 and want.exceptAll(got).count() == 0
+    narrow = again.compact().arcs.select("arc_id", "n_postings", "obsolete")
+    assert narrow.exceptAll(b.ix.arcs.select("arc_id", "n_postings", "obsolete")).count() == 0
 
 
 def test_index_is_stored_and_read(spark):
@@ -185,6 +242,9 @@ def test_sql_functions(spark):
     want = search.window_query(b.ix, b.windows([3])).filter("qid = 5")
     assert {r.trip_id for r in got.collect()} == {r.trip_id for r in want.collect()}
     assert spark.sql("SELECT box_overlaps(0, 0, 2, 2, 2, 2, 3, 3) AND slot_of(TIMESTAMP'2024-01-01 00:00:00', 7) = 0 AS ok").first().ok
+    deep = b.h.arcs.orderBy(F.desc("depth")).first().arc_id
+    want = {r.part_arc for r in hierarchy.expand(spark.createDataFrame([(deep,)], "part_arc long"), b.h, "part_arc").collect()}
+    assert {r.arc_id for r in spark.sql(f"SELECT * FROM expand_arc({deep})").collect()} == want
     assert [tuple(r) for r in spark.sql("SELECT * FROM walk_leg(1, 1, 3, 0, 10)").collect()] == [(0, 44), (1, 48), (2, 55)]
 
 

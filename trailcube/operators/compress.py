@@ -17,8 +17,8 @@ from trailcube.operators.hierarchy import Hierarchy, expand
 from trailcube.schemas import STEPS
 from trailcube.store import Store, ship_package
 
-#: Bound of a merge map that tasks hold in memory (24 bytes an entry on the wire).
-MAP_BYTES = 256 << 20
+#: Bound of a merge map that the driver and every task hold in memory, and what an entry takes there as Python objects.
+MAP_BYTES, ENTRY_BYTES = 256 << 20, 220
 
 
 def allowed_pairs(h: Hierarchy, depth_cap: int | None = None, span_cap: int | None = None, region: tuple[int, int, int, int] | None = None) -> DataFrame:
@@ -44,7 +44,7 @@ def compress_trips(steps: DataFrame, h: Hierarchy, mode: str = "auto", piece: bo
         return steps.select("trip_id", "pos", "arc_id", "t_in", "t_out")
     pairs = allowed_pairs(h, **caps)
     if mode == "auto":
-        mode = "stack" if pairs.count() * 24 <= MAP_BYTES else "rounds"
+        mode = "stack" if pairs.count() * ENTRY_BYTES <= MAP_BYTES else "rounds"
     if mode == "rounds":
         return _rounds(steps, pairs, h, piece)
     return _stack(steps, pairs, piece)
