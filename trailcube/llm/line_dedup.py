@@ -141,11 +141,12 @@ def common_positions(spark: SparkSession, docs: DataFrame, scratch: Scratch, min
     runs.close()
     total = common.agg(F.sum("n_docs")).first()[0] or 0
     hot, rest = hot_split(common, "n_docs", total)
-    where = ["doc_id", "mark", "pos"]
-    lines = keyed_lines(docs)
-    by_hot = lines.join(F.broadcast(hot), ["h1", "h2"], "left_semi").select(*where)
-    by_merge = lines.join(F.broadcast(hot), ["h1", "h2"], "left_anti").join(rest.hint("merge"), ["h1", "h2"], "left_semi").select(*where)
-    return scratch.put(by_hot.unionAll(by_merge).groupBy("doc_id", "mark").agg(F.collect_set("pos").alias("drops")), "drops")
+    # lines of hot keys are known by the broadcast and go through the merge join under keys of their own, so each line is
+    # keyed once and no key gathers in one task
+    told = keyed_lines(docs).join(F.broadcast(hot.select("h1", "h2", F.lit(True).alias("is_hot"))), ["h1", "h2"], "left")
+    told = told.withColumn("h1", F.when(F.col("is_hot"), F.xxhash64("doc_id", "mark", "pos")).otherwise(F.col("h1")))
+    told = told.join(rest.select("h1", "h2", F.lit(True).alias("is_common")).hint("merge"), ["h1", "h2"], "left").filter("is_hot or is_common")
+    return scratch.put(told.groupBy("doc_id", "mark").agg(F.collect_set("pos").alias("drops")), "drops")
 
 
 def stripped(docs: DataFrame, min_docs: int = MIN_DOCS, n_batches: int = N_BATCHES) -> DataFrame:
