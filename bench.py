@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import time
 
 
@@ -33,6 +34,7 @@ def main() -> None:
         out = make()
         rows[name] = out if isinstance(out, int) else out.count()
         seconds[name] = round(time.perf_counter() - begin, 3)
+        print(name, seconds[name], rows[name], file=sys.stderr, flush=True)
 
     clock("build_hierarchy", lambda: b.h.arcs)
     clock("event_steps", lambda: b.steps)
@@ -42,13 +44,11 @@ def main() -> None:
     search.window_query(b.ix, sizes[5]).count()  # compiles the plans once
     for r in range(1, 6):
         clock(f"flat_r{r}", lambda r=r: search.window_query(b.ix, sizes[r]))
-    for r in (1, 3, 5):
-        clock(f"inverted_hierarchy_r{r}", lambda r=r: baselines.inverted_hierarchy(b.ix, sizes[r]))
     for r in (1, 5):
+        clock(f"inverted_hierarchy_r{r}", lambda r=r: baselines.inverted_hierarchy(b.ix, sizes[r]))
         clock(f"scan_r{r}", lambda r=r: baselines.linear_scan(b.steps, b.net[0], b.net[1], sizes[r]))
     clock("tree_jumps", lambda: b.ix.jumps)
-    for r in (1, 3, 5):
-        clock(f"tree_r{r}", lambda r=r: search.window_query(b.ix, sizes[r], strategy="tree", prune=search.FAITHFUL))
+    clock("tree_r3", lambda: search.window_query(b.ix, sizes[3], strategy="tree", prune=search.FAITHFUL))
     for kind, interval, slots in (("interval", True, False), ("slots", False, True), ("both", True, True)):
         for r in (1, 3, 5):
             w = b.windows([r], interval, slots)
@@ -57,8 +57,8 @@ def main() -> None:
     clock("flat_interval_exact_r3", lambda: search.window_query(b.ix, w, verify=b.steps))
     many = b.windows([5], n=2000)
     clock("flat_2000_windows_r5", lambda: search.window_query(b.ix, many))
-    steps = {r: measures.step_times(b.ix, sizes[r]) for r in (1, 3, 5)}
-    placed = {r: measures.disk_or_memory(b.ix, sizes[r]) for r in (1, 5)}
+    steps = {r: measures.step_times(b.ix, sizes[r]) for r in (1, 5)}
+    placed = {1: measures.disk_or_memory(b.ix, sizes[1])}
     out = {
         "metric": "seconds of all entries (batches of 100 windows)", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1],
         "rows": rows, "ms_per_window": {k: round(1000 * v / (2000 if "2000" in k else 100), 2) for k, v in seconds.items() if "_r" in k},

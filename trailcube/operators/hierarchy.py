@@ -22,8 +22,9 @@ from trailcube.store import Store, ship_package
 
 #: Levels of one tier stay below this.
 TIER_LEVELS = 1 << 16
-#: Nodes that one task contracts; the last cell takes what is left at this size, or where wider cells stop helping.
-ONE_CELL = 1500
+#: Nodes that one task contracts; the last cell takes what is left at this size, or where wider cells stop helping. Smaller
+#: cells run in parallel but leave long borders, whose dense rest costs the last cell more than they save.
+ONE_CELL = 50_000
 #: Paths of up to so many base arcs are stored as points.
 PATH_ARCS = 32
 
