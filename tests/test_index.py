@@ -253,3 +253,28 @@ def test_unknown_compression_modes_are_refused():
 
     with pytest.raises(ValueError):
         compress.compress_trips(None, None, mode="cells")
+
+
+def test_pauses_inside_a_shortcut_are_no_answers(spark):
+    """A trip that rests for two days between two arcs of one shortcut is nowhere in that time (answers_by_constraint)."""
+    from trailcube.schemas import WINDOWS
+
+    b = registry.built(spark, SF)
+    arc = b.h.arcs.filter("depth = 1").orderBy("arc_id").first()
+    steps = spark.sql(f"""SELECT * FROM VALUES
+        (1L, 0, {arc.left_arc}L, TIMESTAMP'2024-01-01 12:00:00', TIMESTAMP'2024-01-01 12:01:00'),
+        (1L, 1, {arc.right_arc}L, TIMESTAMP'2024-01-03 12:00:00', TIMESTAMP'2024-01-03 12:01:00') t(trip_id, pos, arc_id, t_in, t_out)""")
+    packed = compress.compress_trips(steps, b.h)
+    assert packed.count() == 1
+    ix = index.TripIndex.build(b.h, packed)
+    tuesday, wednesday = temporal.weekday_mask(1), temporal.weekday_mask(2)
+    rest = ("2024-01-02 00:00:00", "2024-01-02 10:00:00")
+    end = ("2024-01-03 12:00:30", "2024-01-03 13:00:00")
+    asks = [(rest, None), (None, tuesday), (rest, tuesday), (end, tuesday), (end, None), (None, wednesday), (end, wednesday)]
+    box = b.h.nodes.agg(F.min("x"), F.min("y"), F.max("x"), F.max("y")).first()
+    w = spark.createDataFrame([(k, 0, *box, None, None, slots) for k, (_, slots) in enumerate(asks)], WINDOWS)
+    times = F.array(*(F.array(*(F.lit(x).cast("timestamp") for x in when or (None, None))) for when, _ in asks))
+    w = w.withColumns({c: F.element_at(F.element_at(times, F.col("qid") + 1), k + 1) for k, c in enumerate(("t0", "t1"))})
+    exact = {r.qid for r in baselines.inverted_base(steps, b.net[0], b.net[1], w).collect()}
+    assert exact == {4, 5, 6}
+    assert {r.qid for r in search.window_query(ix, w, verify=steps).collect()} == exact
