@@ -278,3 +278,11 @@ def test_pauses_inside_a_shortcut_are_no_answers(spark):
     exact = {r.qid for r in baselines.inverted_base(steps, b.net[0], b.net[1], w).collect()}
     assert exact == {4, 5, 6}
     assert {r.qid for r in search.window_query(ix, w, verify=steps).collect()} == exact
+
+
+def test_steps_and_windows_need_no_hierarchy(spark):
+    """event_steps, flow_by_slot, asof_positions, inverted_base and arcs_in_windows read the tables alone."""
+    b = registry.Built(spark, SF)
+    b.windows([3], True)
+    assert b.steps.limit(1).count() and b.order_steps.limit(1).count()
+    assert "h" not in b.parts
