@@ -286,3 +286,16 @@ def test_steps_and_windows_need_no_hierarchy(spark):
     b.windows([3], True)
     assert b.steps.limit(1).count() and b.order_steps.limit(1).count()
     assert "h" not in b.parts
+
+
+def test_order_steps_are_neither_dealt_nor_sorted(spark):
+    """Orders meet the legs; behind the expansion into steps there is no join, sort or exchange (order_steps)."""
+    from trailcube.sources import trips
+
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    try:
+        plan = trips.order_trips(spark, SF)._jdf.queryExecution().executedPlan().toString()
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", "true")
+    above = plan.split("Generate explode")[0]
+    assert not any(x in above for x in ("Join", "Sort", "Exchange"))
