@@ -299,3 +299,36 @@ def test_order_steps_are_neither_dealt_nor_sorted(spark):
         spark.conf.set("spark.sql.adaptive.enabled", "true")
     above = plan.split("Generate explode")[0]
     assert not any(x in above for x in ("Join", "Sort", "Exchange"))
+
+
+def test_tiers_of_cells_leave_no_dense_borders(spark):
+    """Cells stop at a share of their nodes, so a network in tiers has about as many arcs as in one cell; contracted up to their
+    borders, these cells made them dense. The witness search finds the shortcuts of a plain one."""
+    side = 24
+    pts = [(100 * (k % side), 100 * (k // side)) for k in range(side * side)]
+    cost = lambda u, v: 10 + (7 * u + 13 * v) % 23
+    arcs = both_ways([(k, k + 1, cost(k, k + 1)) for k in range(side * side) if k % side < side - 1] + [(k, k + side, cost(k, k + side)) for k in range(side * (side - 1))])
+    nodes, base = network(spark, pts, arcs)
+    h = hierarchy.build_hierarchy(spark, nodes, base, cells=[600, 1200])
+    assert all(r.n == 0 for r in hierarchy.lemma_violations(h).collect())
+    pairs = spark.createDataFrame([(301, v) for v in range(0, len(pts), 5)], "src long, dst long")
+    got, want = {r.dst: r.dist for r in routing.hierarchy_distance(h, pairs).collect()}, dijkstra(arcs, 301)
+    assert got == {v: want[v] for v in range(0, len(pts), 5)}
+
+    class Plain(hierarchy._Cell):
+        def _unmet(self, src, without, costs):
+            dist = dijkstra([(u, v, self.cost[a]) for u in list(self.out) if u not in without for v, a in self.out[u].items() if v not in without], src)
+            return {w for w, most in costs.items() if dist.get(w, most + 1) > most}
+
+    def whole(kind, n):
+        cell = kind("edge_difference", "exact", 2)
+        for k in range(n):
+            cell.cone[k] = [*pts[k], *pts[k]]
+        for a, (u, v, c) in enumerate(arcs):
+            if u < n and v < n:
+                cell.add(a, u, v, c, 0, (*pts[min(u, v)], *pts[max(u, v)]))
+        return cell.contract(set(range(n)), 1 << 56)
+
+    assert whole(hierarchy._Cell, 96) == whole(Plain, 96)
+    one = len(arcs) + len(whole(hierarchy._Cell, len(pts))[1])
+    assert h.arcs.count() <= 1.15 * one
