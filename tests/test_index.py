@@ -332,3 +332,29 @@ def test_tiers_of_cells_leave_no_dense_borders(spark):
     assert whole(hierarchy._Cell, 96) == whole(Plain, 96)
     one = len(arcs) + len(whole(hierarchy._Cell, len(pts))[1])
     assert h.arcs.count() <= 1.15 * one
+
+
+def test_priorities_search_a_pair_of_arcs_once(spark):
+    """A node's priority is computed often, but what was found for an arc into it and one out of it is kept."""
+    side = 20
+
+    class Counting(hierarchy._Cell):
+        asked, pairs = 0, set()
+
+        def _unmet(self, src, without, costs):
+            self.asked += len(costs)
+            return super()._unmet(src, without, costs)
+
+        def priority(self, v):
+            self.pairs |= {(a, b) for a in self.into[v].values() for b in self.out[v].values()}
+            return super().priority(v)
+
+    cell, k = Counting("edge_difference", "exact", 2), 0
+    for v in range(side * side):
+        cell.cone[v] = [v % side, v // side] * 2
+        for w in ([v + 1] if v % side < side - 1 else []) + ([v + side] if v < side * side - side else []):
+            for a, b in ((v, w), (w, v)):
+                cell.add(k, a, b, 10 + (7 * v + 13 * w) % 23, 0, (0, 0, 0, 0))
+                k += 1
+    cell.contract(set(range(side * side)), 1 << 56)
+    assert cell.asked <= 2 * len(cell.pairs)  # once for a priority, once for the shortcuts themselves
