@@ -358,3 +358,24 @@ def test_priorities_search_a_pair_of_arcs_once(spark):
                 k += 1
     cell.contract(set(range(side * side)), 1 << 56)
     assert cell.asked <= 2 * len(cell.pairs)  # once for a priority, once for the shortcuts themselves
+
+
+def test_unpacking_in_tasks_equals_that_by_joins(spark, monkeypatch):
+    """Steps and points from arrays held by tasks and from rounds of joins, which larger networks take (compressed_*, delete_compact_query,
+    insert_load_query); no round is written where the arrays fit."""
+    from dataclasses import replace
+
+    from trailcube.store import Store
+
+    b = registry.built(spark, SF)
+    assert b.compressed.count()
+    written, put = [], Store.put
+    monkeypatch.setattr(Store, "put", lambda self, df, name, *a: written.append(name) or put(self, df, name, *a))
+    steps, points = compress.expand_trips(b.compressed, b.h), hierarchy.path_points(b.h, Store(spark, "t"))
+    assert not written
+    monkeypatch.setattr(hierarchy, "UNPACK_BYTES", 0)
+    far = replace(b.h, held={})
+    for got, want in ((steps, compress.expand_trips(b.compressed, far)), (points, hierarchy.path_points(far, Store(spark, "t")))):
+        assert got.count() == want.count() > 0 and got.exceptAll(want).count() == 0
+    assert written
+    assert steps.exceptAll(b.steps.select("trip_id", "pos", "arc_id")).count() == 0
