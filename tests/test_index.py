@@ -379,3 +379,23 @@ def test_unpacking_in_tasks_equals_that_by_joins(spark, monkeypatch):
         assert got.count() == want.count() > 0 and got.exceptAll(want).count() == 0
     assert written
     assert steps.exceptAll(b.steps.select("trip_id", "pos", "arc_id")).count() == 0
+
+
+def test_queries_that_delete_leave_the_shared_index(spark):
+    """delete_then_query and delete_compact_query change a branch; the stored index is loaded with all trips."""
+    b = registry.built(spark, SF)
+    ix, w = index.TripIndex.build(b.h, b.compressed), b.windows([3])
+    left = ix.branch().delete(b.compressed.filter("trip_id % 3 = 0").select("trip_id"))
+    want = search.window_query(ix, w)
+    kept = want.filter("trip_id % 3 <> 0")
+    assert 0 < kept.count() < want.count()
+    for x in (left, left.compact(), index.TripIndex.load(spark, left.store.root, ix.hierarchy.store.root)):
+        got = search.window_query(x, w)
+        assert got.exceptAll(kept).count() == 0 and kept.exceptAll(got).count() == 0
+    again = index.TripIndex.load(spark, ix.store.root, ix.hierarchy.store.root)
+    assert again.generation == 0 and search.window_query(again, w).exceptAll(want).count() == 0
+    assert search.window_query(again, w).count() == want.count()
+    held = b.ix
+    for name in ("delete_then_query", "delete_compact_query"):
+        registry.queries()[name](spark, SF)
+    assert index.TripIndex.load(spark, held.store.root, b.h.store.root).generation == 0
