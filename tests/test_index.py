@@ -399,3 +399,16 @@ def test_queries_that_delete_leave_the_shared_index(spark):
     for name in ("delete_then_query", "delete_compact_query"):
         registry.queries()[name](spark, SF)
     assert index.TripIndex.load(spark, held.store.root, b.h.store.root).generation == 0
+
+
+def test_sizes_of_a_kind_are_one_batch(spark, monkeypatch):
+    """answers_by_constraint asks once for each kind, not once for each kind and size, and counts what single sizes give."""
+    from trailcube.operators import measures
+
+    b, asked = registry.built(spark, SF), []
+    sizes = {"interval": {r: b.windows([r], True) for r in (1, 3, 5)}}
+    want = {r: search.window_query(b.ix, w, verify=b.steps).count() for r, w in sizes["interval"].items()}
+    query = measures.window_query
+    monkeypatch.setattr(measures, "window_query", lambda *a, **k: asked.append(1) or query(*a, **k))
+    got = {r.r: r.n for r in measures.answers_by_kind(b.ix, b.steps, sizes).collect()}
+    assert len(asked) == 1 and got == {r: n for r, n in want.items() if n}
