@@ -357,7 +357,8 @@ def test_priorities_search_a_pair_of_arcs_once(spark):
                 cell.add(k, a, b, 10 + (7 * v + 13 * w) % 23, 0, (0, 0, 0, 0))
                 k += 1
     cell.contract(set(range(side * side)), 1 << 56)
-    assert cell.asked <= 2 * len(cell.pairs)  # once for a priority, once for the shortcuts themselves
+    # once for a priority, and those that need no shortcut once more when the node goes; 1.70 a pair before
+    assert cell.asked <= 1.25 * len(cell.pairs)
 
 
 def test_unpacking_in_tasks_equals_that_by_joins(spark, monkeypatch):
