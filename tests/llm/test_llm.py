@@ -107,6 +107,53 @@ def test_near_copies_of_one_text_in_large_groups(spark):
     assert got == brute_classes(rows)
 
 
+def test_chance_meetings_send_no_sets(spark, monkeypatch):
+    """Pairs of near copies that also share single phrases with other pairs: each set is sent to its own pair's task only."""
+    from trailcube.llm import ngram_join
+
+    rng = np.random.default_rng(5)
+    n = 60
+    words = [[f"w{d}-{k}" for k in range(300)] for d in range(n)]
+    rows = [(2 * d, " ".join(words[d])) for d in range(n)]
+    put = [[] for _ in range(n)]
+    for k in range(2 * n):  # a phrase is in two texts, each of another pair
+        for d in rng.choice(n, 2, replace=False):
+            put[d].append(" ".join(f"p{k}-{j}" for j in range(5)))
+    for d in range(n):
+        w = list(words[d])
+        for phrase, at in zip(put[d], rng.choice(300, len(put[d]), replace=False), strict=True):
+            w[at] += " " + phrase
+        rows.append((2 * d + 1, " ".join(w)))
+    sent = []
+    old = ngram_join.first_tasks
+    monkeypatch.setattr(ngram_join, "first_tasks", lambda members: sent.append(members.count()) or old(members))
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_classes(rows)
+    assert sent[0] <= 2 * n
+
+
+def test_partner_filter_keeps_what_partners_share():
+    """The colours of mates lose no bucket of a pair that shares as many as asked, in groups of any size."""
+    from trailcube.llm import ngram_join
+
+    rng = np.random.default_rng(6)
+    for many in (2, 5, 200):
+        bucket, sid = np.divmod(np.unique(rng.integers(0, 300 * many, 90 * many)), many)  # sids 0 .. many - 1 in 300 buckets
+        sid = ngram_join.mix(sid.astype(np.uint64)).view(np.int64)
+        first = np.flatnonzero(np.diff(bucket, prepend=-1))
+        seen = ngram_join.mates(first, sid, 1)
+        order = np.argsort(sid, kind="stable")
+        opens = np.flatnonzero(np.concatenate(([True], np.diff(sid[order]) != 0)))
+        ask = np.full(len(sid), 20, np.uint8)
+        keep = np.zeros(len(sid), bool)
+        keep[order] = ngram_join.useful(opens, ask, seen[order])
+        of = {s: set(bucket[sid == s].tolist()) for s in set(sid.tolist())}
+        for s in of:
+            for t in of:
+                if s != t and len(of[s] & of[t]) >= 20:
+                    assert of[s] & of[t] <= set(bucket[keep & (sid == s)].tolist())
+
+
 def test_line_dedup(spark, docs):
     from trailcube.llm import line_dedup
 

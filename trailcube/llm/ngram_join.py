@@ -1,10 +1,17 @@
 """N-gram Jaccard join over prefix trees.
 
 Every document is the set of its distinct five-word shingles. Equal sets collapse to one class first. All sets share
-one global order: shingles that are frequent in a bounded sample come last, the rest stand by hash (any order is
-right; this one keeps prefixes selective). Two sets that reach the threshold share one of their first
+one global order: shingles that are frequent in a bounded sample come last, the rest stand by how common their words are
+in that sample, those of rare words first, then by hash (any order is right; this one keeps prefixes selective: by hash
+alone, shingles of common words meet by chance in a share of the prefixes that grows with the corpus, and every set is
+sent to ever more others). Two sets that reach the threshold share one of their first
 ``n - need + 1`` shingles, so sets are dealt to buckets by the shingles of that prefix, packed as arrays.
 
+A set leaves the buckets in which it can have no partner: partners share as many buckets as the set asks for, so every
+set counts in how many of its buckets there is a mate of each of 64 colours (a hash of the mate), and a bucket without a
+mate of a colour that reaches the asked number is no use to it. That is linear in the rows of the buckets, drops no link,
+and takes away what meets by chance, which grows faster than the corpus; a second round has other colours.
+
 Buckets are gathered around their leader, the class of the bucket that meets most others, into communities; a pair of
 bucket mates is together in one community at least. In communities of more than CHUNK sets every member is first held
 against the leader alone; buckets that are one component then are done, and only members outside the leader's component
@@ -28,8 +35,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trailcube.llm.common import Scratch, arrow_rows, components, hot_split, table, tidy
-from trailcube.llm.textscan import GRAM_BITS, mix, set_marks, shingle_sets, slices, text_buffers
+from trailcube.llm.common import Scratch, arrow_rows, components, free_shuffles, hot_split, table, tidy
+from trailcube.llm.textscan import GRADE_BITS, GRADED_DOCS, GRAM_BITS, GRAM_MASK, WORD_BITS, lower_ascii, mix, set_marks, shingle_sets, slices, span_hashes, text_buffers, word_cells, word_spans
 
 WIDTH = 5
 #: Threshold: NUM / DEN.
@@ -43,28 +50,33 @@ STRETCH = 10
 #: Sets of one chunk of a community, and of one part that is held against the leader; below FEW the trie alone decides.
 CHUNK, STAR, FEW = 1024, 256, 6
 FILTER_BITS = 24
+#: Common shingles that a set asks for fit into a short.
+MOST_ASKED = (1 << 15) - 1
 
 
-def set_rows(docs: DataFrame) -> DataFrame:
+def set_rows(docs: DataFrame, levels: np.ndarray) -> DataFrame:
     """(doc_id, n, sid): set size and class mark of every document."""
     import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw, offsets = text_buffers(batch.column(1))
-            for lo, hi in slices(offsets):
-                grams, at = shingle_sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], WIDTH)
-                cols = [batch.column(0).slice(lo, hi - lo), pa.array(np.diff(at), pa.int64()), pa.array(set_marks(grams, at).view(np.int64))]
+            for lo, hi in slices(offsets, most=GRADED_DOCS):
+                grams, at = shingle_sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo], WIDTH, levels)
+                cols = [batch.column(0).slice(lo, hi - lo), pa.array(np.diff(at), pa.int64()), pa.array(set_marks(grams & GRAM_MASK, at).view(np.int64))]
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "n", "sid"])
 
     return docs.select("doc_id", "text").mapInArrow(tidy(run), "doc_id long, n long, sid long")
 
 
-def frequent_shingles(docs: DataFrame, n_docs: int) -> np.ndarray:
-    """Shingles of SAMPLE_HITS or more sampled documents (sorted); MOST_FREQUENT at most."""
-    import pyarrow as pa
-
+def sampled(docs: DataFrame, n_docs: int) -> DataFrame:
     every = max(1, n_docs // SAMPLE_DOCS)
+    return docs.filter(F.pmod(F.xxhash64(F.lit(11), "doc_id"), F.lit(every)) == 0).select("text")
+
+
+def frequent_shingles(some: DataFrame) -> np.ndarray:
+    """Shingles of SAMPLE_HITS or more of the documents (sorted); MOST_FREQUENT at most."""
+    import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -74,16 +86,35 @@ def frequent_shingles(docs: DataFrame, n_docs: int) -> np.ndarray:
                 seen, hits = np.unique(grams, return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(seen.astype(np.int64)), pa.array(hits)], names=["gram", "hits"])
 
-    some = docs.filter(F.pmod(F.xxhash64(F.lit(11), "doc_id"), F.lit(every)) == 0).select("text")
     counts = some.mapInArrow(tidy(run), "gram long, hits long").groupBy("gram").agg(F.sum("hits").alias("hits")).filter(F.col("hits") >= SAMPLE_HITS)
     rows = counts.orderBy(F.desc("hits"), "gram").limit(MOST_FREQUENT).select("gram").toPandas()
     return np.sort(rows["gram"].to_numpy(np.int64))
 
 
+def word_levels(some: DataFrame) -> np.ndarray:
+    """How common the words of each cell are in the documents: 0 for fewer than four occurrences, then one more for each doubling."""
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            raw, offsets = text_buffers(batch.column(0))
+            for lo, hi in slices(offsets):
+                part = lower_ascii(raw[offsets[lo] : offsets[hi]])
+                starts, ends, _ = word_spans(part, offsets[lo : hi + 1] - offsets[lo])
+                cells, hits = np.unique(word_cells(span_hashes(part, starts, ends)), return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(cells), pa.array(hits)], names=["cell", "hits"])
+
+    counts = some.mapInArrow(tidy(run), "cell long, hits long").groupBy("cell").agg(F.sum("hits").alias("hits")).filter("hits >= 4").toPandas()
+    out = np.zeros(1 << WORD_BITS, np.uint8)
+    out[counts["cell"].to_numpy(np.int64)] = np.minimum(16, np.log2(counts["hits"].to_numpy(np.float64)).astype(np.int64) - 1)
+    return out
+
+
 class GlobalOrder:
-    """The order of shingles: by hash, frequent ones last."""
+    """The order of shingles: frequent ones last, those of rare words first, then by hash."""
 
-    def __init__(self, frequent: np.ndarray):
+    def __init__(self, frequent: np.ndarray, levels: np.ndarray):
+        self.levels = levels
         self.frequent = frequent.astype(np.uint64)
         self.sieve = np.zeros(1 << 22, bool)
         self.sieve[(self.frequent & np.uint64((1 << 22) - 1)).astype(np.int64)] = True
@@ -97,13 +128,16 @@ class GlobalOrder:
         return out
 
     def sets(self, raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Marks, order keys (ascending in each set) and offsets of the documents' sets."""
-        grams, at = shingle_sets(raw, offsets, WIDTH)
+        """Marks, order keys (ascending in each set) and offsets of the sets of up to GRADED_DOCS documents."""
+        graded, at = shingle_sets(raw, offsets, WIDTH, self.levels)
+        grams = graded & GRAM_MASK
         sid = set_marks(grams, at).view(np.int64)
-        doc = np.repeat(np.arange(len(at) - 1, dtype=np.uint64), np.diff(at))
-        late = self.is_frequent(grams).astype(np.uint64)
-        keys = np.sort(doc << np.uint64(GRAM_BITS + 1) | late << np.uint64(GRAM_BITS) | grams)
-        return sid, (keys & np.uint64((1 << GRAM_BITS + 1) - 1)).astype(np.int64), at
+        late = self.is_frequent(grams)
+        if late.any():
+            bits = np.uint64(GRAM_BITS + GRADE_BITS)
+            doc = np.repeat(np.arange(len(at) - 1, dtype=np.uint64), np.diff(at))
+            graded = np.sort(doc << (bits + np.uint64(1)) | late.astype(np.uint64) << bits | graded) & np.uint64((1 << GRAM_BITS + GRADE_BITS + 1) - 1)
+        return sid, graded.astype(np.int64), at
 
 
 def need(n: np.ndarray) -> np.ndarray:
@@ -116,39 +150,132 @@ def stretch(n: np.ndarray) -> np.ndarray:
     return np.maximum(1, n // STRETCH)
 
 
-def bucket_rows(docs: DataFrame, frequent: np.ndarray, n_groups: int) -> DataFrame:
-    """(bucket, sid) for every prefix shingle that two or more classes share."""
+def asked(n: np.ndarray) -> np.ndarray:
+    """Common prefix shingles that any partner of a set of n asks for at least; MOST_ASKED stands for more, too."""
+    return np.minimum(np.maximum(1, need(n) // STRETCH), MOST_ASKED).astype(np.uint16)
+
+
+def mates(first: np.ndarray, sids: np.ndarray, seed: int) -> np.ndarray:
+    """The colours of the other sets of its bucket, as bits, for every row; first: where buckets open."""
+    colour = mix(sids.view(np.uint64) + np.uint64(seed)) >> np.uint64(58)
+    bit = np.uint64(1) << colour
+    every = np.bitwise_or.reduceat(bit, first)
+    bucket = np.repeat(np.arange(len(first)), np.diff(np.append(first, len(sids))))
+    _, at, count = np.unique(bucket * 64 + colour.astype(np.int64), return_inverse=True, return_counts=True)
+    return np.where(count[at] > 1, every[bucket], every[bucket] & ~bit).view(np.int64)
+
+
+def useful(first: np.ndarray, ask: np.ndarray, mates: np.ndarray) -> np.ndarray:
+    """Whether a set may have a partner in its bucket, for every row; first: where sets open."""
+    bits = np.unpackbits(mates.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    reached = np.add.reduceat(bits, first, axis=0, dtype=np.int64) >= ask[first][:, None]
+    colours = np.packbits(reached, axis=1, bitorder="little").view(np.int64).ravel()
+    return (mates & np.repeat(colours, np.diff(np.append(first, len(mates))))) != 0
+
+
+def whole_groups(batches: Iterator, key: int) -> Iterator[tuple[np.ndarray, list[np.ndarray]]]:
+    """Columns of batches that are sorted by one of them, cut so that no key is torn, and where the keys open."""
+    held: list[list[np.ndarray]] = []
+
+    def joined() -> tuple[np.ndarray, list[np.ndarray]]:
+        cols = [np.concatenate(x) for x in zip(*held, strict=True)]
+        return np.flatnonzero(np.concatenate(([True], cols[key][1:] != cols[key][:-1]))), cols
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        now = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+        k = now[key]
+        if held and k[-1] == held[0][key][0]:
+            held.append(now)
+            continue
+        cut = int(np.flatnonzero(k != k[-1])[-1]) + 1 if k[0] != k[-1] else 0
+        if cut:
+            held.append([c[:cut] for c in now])
+        if held:
+            yield joined()
+        held = [[c[cut:] for c in now]]
+    if held:
+        yield joined()
+
+
+def with_partners(rows: DataFrame) -> DataFrame:
+    """(bucket, sid, ask, hits) without the rows of no use; hits: rows that the set keeps. rows: (bucket, sid, ask, mates)."""
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for first, (bucket, sid, ask, seen) in whole_groups(batches, 1):
+            keep = useful(first, ask, seen)
+            hits = np.repeat(np.add.reduceat(keep, first, dtype=np.int64), np.diff(np.append(first, len(sid))))
+            yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in (bucket, sid, ask, hits)], names=["bucket", "sid", "ask", "hits"])
+
+    return rows.repartition("sid").sortWithinPartitions("sid").mapInArrow(tidy(run), "bucket long, sid long, ask short, hits long")
+
+
+def met_again(rows: DataFrame, seed: int) -> DataFrame:
+    """(bucket, sid, ask, mates) of the buckets that still have two classes; rows: with_partners."""
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for first, (bucket, sid, ask) in whole_groups(batches, 0):
+            seen = mates(first, sid, seed)
+            keep = np.repeat(np.diff(np.append(first, len(sid))) > 1, np.diff(np.append(first, len(sid))))
+            yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in (bucket, sid, ask, seen)], names=["bucket", "sid", "ask", "mates"])
+
+    rows = rows.select("bucket", "sid", "ask").repartition("bucket").sortWithinPartitions("bucket")
+    return rows.mapInArrow(tidy(run), "bucket long, sid long, ask short, mates long")
+
+
+def led(rows: DataFrame) -> DataFrame:
+    """(bucket, sid, leader) of the buckets that still have two classes. The leader of a bucket is its class with the most hits."""
+    import pyarrow as pa
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for first, (bucket, sid, hits) in whole_groups(batches, 0):
+            size = np.diff(np.append(first, len(sid)))
+            at = np.repeat(np.arange(len(first)), size)
+            leader = np.repeat(sid[np.lexsort((sid, hits, at))[first + size - 1]], size)
+            keep = np.repeat(size > 1, size)
+            yield pa.RecordBatch.from_arrays([pa.array(c[keep]) for c in (bucket, sid, leader)], names=["bucket", "sid", "leader"])
+
+    rows = rows.select("bucket", "sid", "hits").repartition("bucket").sortWithinPartitions("bucket")
+    return rows.mapInArrow(tidy(run), "bucket long, sid long, leader long")
+
+
+def bucket_rows(docs: DataFrame, frequent: np.ndarray, levels: np.ndarray, n_groups: int) -> DataFrame:
+    """(bucket, sid, ask, mates) for every prefix shingle that two or more classes share."""
     import pyarrow as pa
 
     def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple[np.ndarray, np.ndarray]] = []
+        held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         count = 0
 
         def flush() -> pa.RecordBatch:
-            tokens, sids = (np.concatenate(x) for x in zip(*held, strict=True))
+            tokens, sids, asks = (np.concatenate(x) for x in zip(*held, strict=True))
             spread = mix(tokens.astype(np.uint64))
             group = ((spread >> np.uint64(32)) % np.uint64(n_groups)).astype(np.uint16 if n_groups < 1 << 16 else np.uint32)
             order = np.argsort(group, kind="stable")
-            group, short, sids = group[order], spread[order].astype(np.uint32), sids[order]
+            group, short, sids, asks = group[order], spread[order].astype(np.uint32), sids[order], asks[order]
             lo = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1])))
             cuts = [*lo.tolist(), len(group)]
             cols = [
                 pa.array(group[lo].astype(np.int64)),
                 pa.array([short[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], pa.binary()),
                 pa.array([sids[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], pa.binary()),
+                pa.array([asks[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], pa.binary()),
             ]
-            return pa.RecordBatch.from_arrays(cols, names=["grp", "tokens", "sids"])
+            return pa.RecordBatch.from_arrays(cols, names=["grp", "tokens", "sids", "asks"])
 
-        order_of = GlobalOrder(frequent)
+        order_of = GlobalOrder(frequent, levels)
         for batch in batches:
             raw, offsets = text_buffers(batch.column(0))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, most=GRADED_DOCS):
                 sid, keys, at = order_of.sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                 _, one = np.unique(sid, return_index=True)
                 n = np.diff(at)[one]
                 size = prefix_sizes(n)
                 at_token = np.repeat(at[:-1][one] - np.cumsum(size) + size, size) + np.arange(size.sum())
-                held.append((keys[at_token], np.repeat(sid[one], size)))
+                held.append((keys[at_token], np.repeat(sid[one], size), np.repeat(asked(n), size)))
                 count += len(at_token)
                 if count >= FLUSH_TOKENS:
                     yield flush()
@@ -160,21 +287,22 @@ def bucket_rows(docs: DataFrame, frequent: np.ndarray, n_groups: int) -> DataFra
         group = rows.column("grp")[0].as_py()
         tokens = np.concatenate([np.frombuffer(x.as_py(), np.uint32) for x in rows.column("tokens")])
         sids = np.concatenate([np.frombuffer(x.as_py(), np.int64) for x in rows.column("sids")])
+        asks = np.concatenate([np.frombuffer(x.as_py(), np.uint16) for x in rows.column("asks")])
         order = np.lexsort((sids, tokens))
-        tokens, sids = tokens[order], sids[order]
+        tokens, sids, asks = tokens[order], sids[order], asks[order]
         new = np.ones(len(tokens), bool)
         new[1:] = (tokens[1:] != tokens[:-1]) | (sids[1:] != sids[:-1])
-        tokens, sids = tokens[new], sids[new]
-        opens = np.ones(len(tokens), bool)
-        opens[1:] = tokens[1:] != tokens[:-1]
-        first = np.flatnonzero(opens)
-        size = np.diff(np.append(first, len(tokens)))
-        shared = np.repeat(size > 1, size)
+        tokens, sids, asks = tokens[new], sids[new], asks[new]
+        alone = np.ones(len(tokens) + 1, bool)
+        alone[1:-1] = tokens[1:] != tokens[:-1]
+        shared = ~(alone[:-1] & alone[1:])
+        first = np.flatnonzero(alone[:-1][shared])
+        tokens, sids, asks = tokens[shared], sids[shared], asks[shared]
         bucket = (np.int64(group) << np.int64(32)) | tokens.astype(np.int64)
-        return pa.table({"bucket": bucket[shared], "sid": sids[shared]})
+        return pa.table({"bucket": bucket, "sid": sids, "ask": asks.astype(np.int16), "mates": mates(first, sids, 0) if len(first) else sids})
 
-    packed = docs.select("text").mapInArrow(tidy(deal), "grp long, tokens binary, sids binary")
-    return packed.groupBy("grp").applyInArrow(meet, "bucket long, sid long")
+    packed = docs.select("text").mapInArrow(tidy(deal), "grp long, tokens binary, sids binary, asks binary")
+    return packed.groupBy("grp").applyInArrow(meet, "bucket long, sid long, ask short, mates long")
 
 
 def active_filter(sids: DataFrame) -> np.ndarray:
@@ -187,17 +315,17 @@ def active_filter(sids: DataFrame) -> np.ndarray:
     return out
 
 
-def set_table(docs: DataFrame, frequent: np.ndarray, wanted: np.ndarray) -> DataFrame:
+def set_table(docs: DataFrame, frequent: np.ndarray, levels: np.ndarray, wanted: np.ndarray) -> DataFrame:
     """(sid, keys): the ordered sets, packed, of the classes that the filter lets through, one row for each task and
     class."""
     import pyarrow as pa
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
-        order_of = GlobalOrder(frequent)
+        order_of = GlobalOrder(frequent, levels)
         for batch in batches:
             raw, offsets = text_buffers(batch.column(0))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, most=GRADED_DOCS):
                 sid, keys, at = order_of.sets(raw[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
                 place = sid.view(np.uint64) >> np.uint64(64 - FILTER_BITS)
                 on = (wanted[(place >> np.uint64(6)).astype(np.int64)].view(np.uint64) >> (place & np.uint64(63))) & np.uint64(1)
@@ -396,43 +524,36 @@ def later_tasks(buckets: DataFrame, members: DataFrame, roots: DataFrame) -> Dat
     return lefts.unionAll(rights)
 
 
-def enough(n: str) -> F.Column:
-    """Common prefix shingles that any partner of a set of n asks for at least."""
-    return F.greatest(F.lit(1), F.floor(F.ceil(F.col(n) * NUM / DEN) / STRETCH))
-
-
-def prune(buckets: DataFrame, sizes: DataFrame) -> DataFrame:
-    """Without the classes whose prefix shares too few shingles with all others together, and without the buckets that
-    then have one class only. The leader of a bucket is its class with the most hits."""
-    counts = buckets.groupBy("sid").agg(F.count("*").alias("hits")).join(sizes, "sid").filter(F.col("hits") >= enough("n")).select("sid", "hits")
-    left = buckets.select("bucket", "sid").join(counts, "sid")
-    shared = left.groupBy("bucket").agg(F.min("sid").alias("lo"), F.max("sid").alias("hi"), F.max(F.struct("hits", "sid")).alias("top")).filter("lo < hi")
-    return left.join(shared.select("bucket", F.col("top.sid").alias("leader")), "bucket").select("bucket", "sid", "leader")
-
-
 def jaccard_classes(docs: DataFrame) -> DataFrame:
     """Rows (doc_id, n_shingles, component_id, class_id): class_id is the least doc_id with an equal set."""
     spark = docs.sparkSession
     arrow_rows(spark)
     scratch = Scratch(spark, "ngram-join")
-    marks = scratch.put(set_rows(docs), "marks", rebalance=True)
+    n_docs = docs.count()
+    some = sampled(docs, n_docs)
+    levels = word_levels(some)
+    marks = scratch.put(set_rows(docs, levels), "marks", rebalance=True)
     classes = scratch.put(marks.filter("n > 0").groupBy("sid").agg(F.min("doc_id").alias("class_id"), F.max("n").alias("n"), F.count("*").alias("copies")), "classes")
-    total = marks.agg(F.count("*"), F.sum("n")).first()
-    n_docs, n_grams = total[0] or 0, total[1] or 0
+    n_grams = marks.agg(F.sum("n")).first()[0] or 0
     links = None
     if n_grams:
-        frequent = frequent_shingles(docs, n_docs)
+        frequent = frequent_shingles(some)
         n_groups = max(8, int(n_grams * (DEN - NUM) / DEN / GROUP_TOKENS) + 1)
-        sizes = classes.select("sid", "n")
-        buckets = scratch.put(bucket_rows(docs, frequent, n_groups), "buckets-0", rebalance=True)
-        for k in (1, 2):
-            buckets = scratch.put(prune(buckets, sizes), f"buckets-{k}")
-            scratch.drop(f"buckets-{k - 1}")
-        sets = set_table(docs, frequent, active_filter(buckets.select("sid").distinct()))
+        buckets = scratch.put(with_partners(bucket_rows(docs, frequent, levels, n_groups)), "buckets-0")
+        free_shuffles(spark)
+        buckets = scratch.put(with_partners(met_again(buckets, 1)), "buckets-1")
+        scratch.drop("buckets-0")
+        free_shuffles(spark)
+        buckets = scratch.put(led(buckets), "buckets-2")
+        scratch.drop("buckets-1")
+        free_shuffles(spark)
+        sets = set_table(docs, frequent, levels, active_filter(buckets.select("sid").distinct()))
         sets = scratch.put(sets.groupBy("sid").agg(F.first("keys").alias("keys")), "sets")
+        free_shuffles(spark)
         members = buckets.select("leader", "sid").distinct()
         members = scratch.put(members.join(members.groupBy("leader").agg(F.count("*").alias("n")), "leader"), "members")
         links = scratch.put(community_links(dealt(first_tasks(members), sets)), "links", rebalance=True)
+        free_shuffles(spark)
         if members.filter(F.col("n") > CHUNK).limit(1).count():
             linked = components(spark, links, scratch, "stars")
             later = scratch.put(later_tasks(buckets, members, linked), "later")

@@ -116,12 +116,22 @@ def long_span_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray, step
 
 GRAM_BITS = 48
 GRAM_MASK = U((1 << GRAM_BITS) - 1)
+#: Bits of a shingle's grade, and documents of one call with grades: doc, grade, one bit to spare and the hash share 64 bits.
+GRADE_BITS, GRADED_DOCS = 5, 1 << 10
+#: Words are told apart by so many bits where their levels are looked up.
+WORD_BITS = 20
 
 
-def shingle_sets(raw: np.ndarray, offsets: np.ndarray, width: int = 5) -> tuple[np.ndarray, np.ndarray]:
+def word_cells(words: np.ndarray) -> np.ndarray:
+    """Where the levels of hashed words stand."""
+    return (words >> U(64 - WORD_BITS)).astype(np.int64)
+
+
+def shingle_sets(raw: np.ndarray, offsets: np.ndarray, width: int = 5, levels: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Distinct word shingles of each document (at most 2**15 of them), as sorted hashes of GRAM_BITS bits, and the
     offsets of the documents' sets. A document of fewer words has one shingle, all of them; one without words has
-    none."""
+    none. levels: one of each word cell, up to 16; then the hashes stand behind a grade, which grows with the levels of the
+    words, and at most GRADED_DOCS documents are taken."""
     raw = lower_ascii(raw)
     starts, ends, first = word_spans(raw, offsets)
     words = span_hashes(raw, starts, ends)
@@ -138,11 +148,18 @@ def shingle_sets(raw: np.ndarray, offsets: np.ndarray, width: int = 5) -> tuple[
             grams[on] += words[at[on] + k] * U(0x9FB21C651E98DF25 + 2 * k * 0x100000001B3)
         else:
             grams += words[at + k] * U(0x9FB21C651E98DF25 + 2 * k * 0x100000001B3)
-    keyed = np.sort(doc.astype(np.uint64) << U(GRAM_BITS) | mix(grams) >> U(64 - GRAM_BITS))
+    keyed = mix(grams) >> U(64 - GRAM_BITS)
+    bits = GRAM_BITS
+    if levels is not None:
+        bits += GRADE_BITS
+        upto = np.concatenate(([0], np.cumsum(levels[word_cells(words)], dtype=np.int64)))
+        grade = (upto[at + np.minimum(n_words, width)[doc]] - upto[at]) * 3 // 8
+        keyed |= np.minimum(grade, (1 << GRADE_BITS) - 1).astype(np.uint64) << U(GRAM_BITS)
+    keyed = np.sort(doc.astype(np.uint64) << U(bits) | keyed)
     new = np.ones(total, bool)
     new[1:] = keyed[1:] != keyed[:-1]
     keyed = keyed[new]
-    return keyed & GRAM_MASK, np.searchsorted(keyed, np.arange(len(n_words) + 1).astype(np.uint64) << U(GRAM_BITS))
+    return keyed & U((1 << bits) - 1), np.searchsorted(keyed, np.arange(len(n_words) + 1).astype(np.uint64) << U(bits))
 
 
 def set_marks(grams: np.ndarray, offsets: np.ndarray) -> np.ndarray:
