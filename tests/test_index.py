@@ -413,3 +413,25 @@ def test_sizes_of_a_kind_are_one_batch(spark, monkeypatch):
     monkeypatch.setattr(measures, "window_query", lambda *a, **k: asked.append(1) or query(*a, **k))
     got = {r.r: r.n for r in measures.answers_by_kind(b.ix, b.steps, sizes).collect()}
     assert len(asked) == 1 and got == {r: n for r, n in want.items() if n}
+
+
+def test_merge_map_is_counted_as_arrays(spark, monkeypatch):
+    b = registry.built(spark, SF)
+    want = {tuple(r) for r in compress.compress_trips(b.steps, b.h, mode="rounds").collect()}
+
+    def refused(*_):
+        raise AssertionError("24 bytes a pair fit, so no rounds of joins")
+
+    monkeypatch.setattr(compress, "_rounds", refused)
+    monkeypatch.setattr(compress, "MAP_BYTES", 24 * b.h.merge_pairs().count())
+    monkeypatch.setattr(compress, "TASK_STEPS", 7)
+    b.h.held.clear()
+    assert {tuple(r) for r in compress.compress_trips(b.steps, b.h).collect()} == want
+
+
+def test_steps_merge_inside_their_trip_and_piece():
+    table = {"left_arc": np.array([1, 1, 9]), "right_arc": np.array([2, 3, 4]), "arc_id": np.array([8, 9, 10])}
+    arcs, first, last = compress.merge_steps(table, np.array([5, 5, 5, 6, 6, 7, 7]), np.array([0, 0, 0, 0, 0, 0, 1]), np.array([1, 3, 4, 1, 2, 1, 2]))
+    assert (arcs.tolist(), first.tolist(), last.tolist()) == ([10, 8, 1, 2], [0, 3, 5, 6], [2, 4, 5, 6])
+    none = {c: np.array([], np.int64) for c in table}
+    assert compress.merge_steps(none, np.array([5, 5]), np.array([0, 0]), np.array([1, 3]))[0].tolist() == [1, 3]
