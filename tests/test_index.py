@@ -435,3 +435,53 @@ def test_steps_merge_inside_their_trip_and_piece():
     assert (arcs.tolist(), first.tolist(), last.tolist()) == ([10, 8, 1, 2], [0, 3, 5, 6], [2, 4, 5, 6])
     none = {c: np.array([], np.int64) for c in table}
     assert compress.merge_steps(none, np.array([5, 5]), np.array([0, 0]), np.array([1, 3]))[0].tolist() == [1, 3]
+
+
+def _built_by_hand(spark):
+    """A row of 5 nodes with steps of two trips along it, and its index."""
+    nodes, base = network(spark, [(100 * k, 0) for k in range(5)], both_ways([(k, k + 1, 1) for k in range(4)]))
+    h = hierarchy.build_hierarchy(spark, nodes, base)
+    steps = spark.createDataFrame([(1, 0, 0), (1, 1, 2), (1, 2, 4), (2, 0, 6)], "trip_id long, pos int, arc_id long").withColumns({"t_in": F.timestamp_seconds(F.col("pos") * 10), "t_out": F.timestamp_seconds(F.col("pos") * 10 + 10)})
+    return index.TripIndex.build(h, compress.compress_trips(steps, h)), steps
+
+
+def _row_windows(spark, boxes, times=None):
+    from trailcube.schemas import WINDOWS
+
+    rows = [(k, 0, *box, None, None, None) for k, box in enumerate(boxes)]
+    w = spark.createDataFrame(rows, WINDOWS)
+    return w if times is None else w.withColumns({c: F.timestamp_seconds(F.lit(t)) for c, t in zip(("t0", "t1"), times, strict=True)})
+
+
+def test_windows_of_all_sizes_are_one_batch(spark, monkeypatch):
+    ix, steps = _built_by_hand(spark)
+    sizes = {1: _row_windows(spark, [(0, -5, 400, 5), (0, -5, 50, 5)]), 2: _row_windows(spark, [(390, -5, 400, 5)]), 3: _row_windows(spark, [(900, 900, 950, 950)])}
+    from trailcube.operators import measures
+
+    asked = []
+    real = measures.window_query
+    monkeypatch.setattr(measures, "window_query", lambda *a, **k: asked.append(1) or real(*a, **k))
+    for most in (0, search.BROADCAST_ROWS):
+        monkeypatch.setattr(search, "BROADCAST_ROWS", most)
+        asked.clear()
+        assert sorted(map(tuple, measures.answer_sizes(ix, sizes).collect())) == [(1, 3), (2, 1), (3, 0)]
+        assert len(asked) == 1
+        assert {r.r: r.mean_arcs for r in measures.answered_lengths(ix, steps, sizes).collect()} == {1: round(7 / 3, 4), 2: 1.0, 3: None}
+        assert len(asked) == 2
+
+
+@pytest.mark.parametrize("times", [None, (0, 5)])
+def test_many_rows_are_never_broadcast(spark, monkeypatch, times):
+    """Files of confirmed arcs are small in bytes for their rows, which must not send them to the driver."""
+    ix, steps = _built_by_hand(spark)
+    w = _row_windows(spark, [(0, -5, 400, 5), (0, -5, 50, 5)], times)
+    monkeypatch.setattr(search, "BROADCAST_ROWS", 0)
+    got = search.window_query(ix, w, verify=None if times is None else steps)
+    want = baselines.linear_scan(steps, ix.hierarchy.nodes, ix.hierarchy.base_arcs(), w)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    from pyspark.sql import DataFrame
+
+    hits = search._with_postings(ix, search.flat_confirmed(ix, w))
+    assert isinstance(hits, DataFrame)
+    plan = hits._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan and "SortMergeJoin" in plan
