@@ -442,6 +442,7 @@ def _built_by_hand(spark):
     nodes, base = network(spark, [(100 * k, 0) for k in range(5)], both_ways([(k, k + 1, 1) for k in range(4)]))
     h = hierarchy.build_hierarchy(spark, nodes, base)
     steps = spark.createDataFrame([(1, 0, 0), (1, 1, 2), (1, 2, 4), (2, 0, 6)], "trip_id long, pos int, arc_id long").withColumns({"t_in": F.timestamp_seconds(F.col("pos") * 10), "t_out": F.timestamp_seconds(F.col("pos") * 10 + 10)})
+    steps = h.store.put(steps, "steps")
     return index.TripIndex.build(h, compress.compress_trips(steps, h)), steps
 
 
@@ -474,7 +475,7 @@ def test_windows_of_all_sizes_are_one_batch(spark, monkeypatch):
 def test_many_rows_are_never_broadcast(spark, monkeypatch, times):
     """Files of confirmed arcs are small in bytes for their rows, which must not send them to the driver."""
     ix, steps = _built_by_hand(spark)
-    w = _row_windows(spark, [(0, -5, 400, 5), (0, -5, 50, 5)], times)
+    w = ix.store.put(_row_windows(spark, [(0, -5, 400, 5), (0, -5, 50, 5)], times), "windows")
     monkeypatch.setattr(search, "BROADCAST_ROWS", 0)
     got = search.window_query(ix, w, verify=None if times is None else steps)
     want = baselines.linear_scan(steps, ix.hierarchy.nodes, ix.hierarchy.base_arcs(), w)
